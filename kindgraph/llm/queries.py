@@ -2,12 +2,14 @@
 
 from __future__ import annotations
 
-from . import bpe, elias_fano, simhash, tsmedia
+from . import bpe, elias_fano, quality, simhash, tsmedia, warc
 
 QUERIES = {
     "op1_simhash_pigeonring": simhash.query,
     "op4_elias_fano_ids": elias_fano.query,
+    "op5_warc_revisits": warc.query,
     "op7_transport_stream": tsmedia.query,
+    "op8_mcd_outliers": quality.query,
     "op10_overlapping_bpe": bpe.query,
 }
-SQL: dict[str, str] = {}
+SQL: dict[str, str] = {"op5_warc_revisits": warc.SQL}
