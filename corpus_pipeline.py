@@ -1,15 +1,65 @@
-"""A corpus pipeline: quality rules, near-duplicates, source weights, byte-level BPE."""
+"""A corpus pipeline: quality rules, near-duplicates, source weights, byte-level BPE.
+
+Every stage works on all rows that the one before kept, and returns the columns of documents, but for the last,
+which returns the ids of each text and what they decode to. Null texts fail the quality rules; the stages' modules say what else
+they do with nulls, empty tables, repeated rows and further columns.
+"""
 
 from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import functions as F
+
+from kindgraph.llm import bpe, common, mixing, quality, simhash
+
+
+def _stored(spark: SparkSession, docs: DataFrame, key: str) -> DataFrame:
+    """docs with a row number, as a table: decisions are joined to rows by it, so repeated ids do no harm."""
+    return common.saved(docs.withColumn(key, F.monotonically_increasing_id()), "rows")
+
+
+def quality_rules(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Documents that pass the base rules and are no outliers of their language and source."""
+    (key,) = common.fresh(docs, "row")
+    rows = _stored(spark, docs, key)
+    kept = quality.judged(rows, id_col=key).where("kept").select(F.col("doc_id").alias(key))
+    return rows.join(kept, key, "left_semi").drop(key)
+
+
+def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """One document of each group of texts with 0.8 or more of their five-word shingles in common."""
+    return simhash.one_of_each(docs)
+
+
+def source_weights(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """Documents by the budgets of domains, languages and sources; a document that is taken more than once is there as often."""
+    key, copies = common.fresh(docs, "row", "copies")
+    rows = _stored(spark, docs, key)
+    taken = mixing.mixed(rows, mixing.domain_of(F.coalesce(F.col("source"), F.lit(""))), share_percent=80, epochs=1, weights=mixing.WEIGHTS, id_col=key).select(F.col("doc_id").alias(key), F.col("copies").alias(copies))
+    return rows.join(taken, key).withColumn(copies, F.explode(F.array_repeat(F.lit(1), F.col(copies)))).drop(key, copies)
+
+
+def byte_bpe(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
+    """(doc_id, n_tokens, ids_sha256, decoded_sha256) of every text."""
+    from kindgraph import _tokenizer_assets as P
+
+    return bpe.digests(docs, P.path("byte_bpe_50k.tiktoken"), P.PATTERN)
+
 
-STAGES: list = []
+STAGES = [
+    ("quality rules", quality_rules),
+    ("SimHash near-dedup", near_duplicates),
+    ("mixing sources to target weights", source_weights),
+    ("byte-level BPE", byte_bpe),
+]
+#: Outliers, similarity links and BPE are beyond SQL; tests hold the stages against brute force.
 ORACLE_SQL = None
 
 
 def run(spark: SparkSession, sf_dir: str) -> DataFrame:
     docs = spark.read.parquet(f"{sf_dir}/documents.parquet")
-    for _, stage in STAGES:
+    for name, stage in STAGES:
         docs = stage(spark, docs, sf_dir)
+        if stage is not byte_bpe:
+            docs = common.saved(docs, "stage")
     return docs

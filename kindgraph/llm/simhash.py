@@ -19,12 +19,15 @@ fingerprint and takes the component of its links; a component with null ids alon
 
 from __future__ import annotations
 
+from collections import Counter
+
 import numpy as np
 import pandas as pd
+import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import arrow_rows, read_table, saved, two, utf8
+from .common import arrow_rows, fresh, read_table, saved, two, utf8
 from .components import components
 
 BITS, SEED = 64, 42
@@ -109,13 +112,21 @@ class Ring:
         return out
 
 
-def forest(a: np.ndarray, b: np.ndarray, tau: int) -> tuple[np.ndarray, np.ndarray]:
-    """Edges that connect what links between a and b connect: each fingerprint and the smallest it reaches."""
-    nodes, at = np.unique(np.concatenate([a, b]), return_inverse=True)
+def forest(a: np.ndarray, b: np.ndarray, tau: int, node_a: np.ndarray | None = None, node_b: np.ndarray | None = None, sig_a: np.ndarray | None = None, sig_b: np.ndarray | None = None, least: float = 0.0) -> tuple[np.ndarray, np.ndarray]:
+    """Edges that connect what links between a and b connect: each node and the smallest it reaches. Without nodes, fingerprints are the nodes."""
+    node_a, node_b = (a, b) if node_a is None else (node_a, node_b)
+    nodes, at = np.unique(np.concatenate([node_a, node_b]), return_inverse=True)
     x, y = at[:len(a)], at[len(a):]
-    near = [np.nonzero(np.bitwise_count(a[i:i + 256, None] ^ b[None, :]) <= tau) for i in range(0, len(a), 256)]
-    u = x[np.concatenate([p + 256 * i for i, (p, _) in enumerate(near)])] if near else np.empty(0, int)
-    v = y[np.concatenate([q for _, q in near])] if near else np.empty(0, int)
+    us, vs = [], []
+    for i in range(0, len(a), 256):
+        p, q = np.nonzero(np.bitwise_count(a[i:i + 256, None] ^ b[None, :]) <= tau)
+        p += i
+        if sig_a is not None:
+            ok = np.concatenate([(sig_a[p[k:k + 65536]] == sig_b[q[k:k + 65536]]).mean(axis=1) >= least for k in range(0, len(p), 65536)]) if len(p) else np.empty(0, bool)
+            p, q = p[ok], q[ok]
+        us.append(x[p])
+        vs.append(y[q])
+    u, v = (np.concatenate(z) if z else np.empty(0, int) for z in (us, vs))
     label = np.arange(len(nodes))
     while len(u):
         low = np.minimum(label[u], label[v])
@@ -130,31 +141,56 @@ def forest(a: np.ndarray, b: np.ndarray, tau: int) -> tuple[np.ndarray, np.ndarr
     return nodes[moved], nodes[label[moved]]
 
 
-def links(prints: DataFrame, tau: int, m: int, dense: int, block: int) -> DataFrame:
-    """Edges (a, b) between different fingerprints that have the same components as all links of at most tau bits."""
+def links(prints: DataFrame, tau: int, m: int, dense: int, block: int, signatures: DataFrame | None = None, least: float = 0.0) -> DataFrame:
+    """Edges (a, b) between different nodes of prints (node, fp) that have the same components as all links of at most tau bits.
+
+    With signatures (node, sig), a link must also agree in `least` of their 16-bit places.
+    """
     ring = Ring(tau, m)
-    homes = prints.select("fp", F.explode(ring.homes(F.col("fp"))).alias("key"))
-    visits = prints.select("fp", F.explode(ring.visits(F.col("fp"))).alias("key"))
+    homes = prints.select("node", "fp", F.explode(ring.homes(F.col("fp"))).alias("key"))
+    visits = prints.select("node", "fp", F.explode(ring.visits(F.col("fp"))).alias("key"))
     crowded = saved(homes.groupBy("key").agg(F.count("*").alias("n")).where(F.col("n") > dense), "dense-keys")
     any_dense = not crowded.isEmpty()
     sparse = homes.join(crowded.select("key"), "key", "left_anti") if any_dense else homes
-    right = sparse.select(F.col("fp").alias("b"), "key")
-    probe = sparse.select(F.col("fp").alias("a"), "key", F.lit(True).alias("home")).unionByName(visits.select(F.col("fp").alias("a"), "key", F.lit(False).alias("home")))
-    a, b = F.col("a"), F.col("b")
-    met = probe.join(right, "key").where((~F.col("home") | (a < b)) & ring.chained(a, b) & (F.bit_count(a.bitwiseXOR(b)) <= tau)).select("a", "b")
-    return met.unionByName(_dense_links(homes, visits, crowded, tau, block)) if any_dense else met
+    right = sparse.select(F.col("node").alias("b"), F.col("fp").alias("fb"), "key")
+    left = lambda df, home: df.select(F.col("node").alias("a"), F.col("fp").alias("fa"), "key", F.lit(home).alias("home"))
+    a, b = F.col("fa"), F.col("fb")
+    met = left(sparse, True).unionByName(left(visits, False)).join(right, "key").where((~F.col("home") | (F.col("a") < F.col("b"))) & ring.chained(a, b) & (F.bit_count(a.bitwiseXOR(b)) <= tau)).select("a", "b")
+    if signatures is not None:
+        met = _agreeing(met.distinct(), signatures, least)
+    return met.unionByName(_dense_links(homes, visits, crowded, tau, block, signatures, least)) if any_dense else met
+
+
+def _agreeing(pairs: DataFrame, signatures: DataFrame, least: float) -> DataFrame:
+    side = lambda n: signatures.select(F.col("node").alias(n), F.col("sig").alias("sig_" + n))
+
+    def run(batches):
+        for x in batches:
+            same = [(np.frombuffer(p, "<u2") == np.frombuffer(q, "<u2")).mean() >= least for p, q in zip(x.column(2).to_pylist(), x.column(3).to_pylist())]
+            keep = np.flatnonzero(same)
+            yield {"a": x.column(0).take(pa.array(keep)), "b": x.column(1).take(pa.array(keep))}
 
+    return arrow_rows(pairs.join(side("a"), "a").join(side("b"), "b").select("a", "b", "sig_a", "sig_b"), run, "a long, b long")
 
-def _dense_links(homes: DataFrame, visits: DataFrame, crowded: DataFrame, tau: int, block: int) -> DataFrame:
+
+def _dense_links(homes: DataFrame, visits: DataFrame, crowded: DataFrame, tau: int, block: int, signatures: DataFrame | None, least: float) -> DataFrame:
     guests = visits.join(crowded.select("key"), "key", "left_semi")
     guests = guests.unionByName(homes.join(crowded.select("key"), "key", "left_semi"))
     sizes = crowded.join(guests.groupBy("key").agg(F.count("*").alias("g")), "key").select("key", F.ceil(F.col("n") / block).cast("int").alias("p"), F.ceil(F.col("g") / block).cast("int").alias("q"))
-    deal = lambda df, own, other, x, y, tag: df.join(sizes, "key").select("key", "fp", F.pmod(F.xxhash64("fp"), F.col(own)).cast("int").alias(x), F.explode(F.sequence(F.lit(0), F.col(other) - 1)).alias(y), F.lit(tag).alias("home"))
+
+    def deal(df, own, other, x, y, home):
+        if signatures is not None:
+            df = df.join(signatures, "node")
+        part = F.pmod(F.xxhash64("node"), F.col(own)).cast("int")
+        return df.join(sizes, "key").select("key", "node", "fp", *(["sig"] if signatures is not None else []), part.alias(x), F.explode(F.sequence(F.lit(0), F.col(other) - 1)).alias(y), F.lit(home).alias("home"))
+
     both = deal(homes, "p", "q", "x", "y", True).unionByName(deal(guests, "q", "p", "y", "x", False))
+    signed = signatures is not None
 
     def compare(pdf: pd.DataFrame) -> pd.DataFrame:
-        fp, home = pdf["fp"].to_numpy(np.int64), pdf["home"].to_numpy(bool)
-        u, v = forest(fp[home], fp[~home], tau)
+        fp, node, home = pdf["fp"].to_numpy(np.int64), pdf["node"].to_numpy(np.int64), pdf["home"].to_numpy(bool)
+        sig = np.frombuffer(b"".join(pdf["sig"]), "<u2").reshape(len(pdf), -1) if signed and len(pdf) else None
+        u, v = forest(fp[home], fp[~home], tau, node[home], node[~home], *((None, None) if sig is None else (sig[home], sig[~home])), least)
         return pd.DataFrame({"a": u, "b": v})
 
     return both.groupBy("key", "x", "y").applyInPandas(compare, "a long, b long")
@@ -164,7 +200,7 @@ def near_duplicates(docs: DataFrame, tau: int = 4, words_per_shingle: int = 5, m
     """(doc_id, fp, component_id): component_id is the smallest id reachable over links of at most tau bits."""
     prints = saved(fingerprints(docs, words_per_shingle, id_col, text_col), "fingerprints")
     distinct = saved(prints.groupBy("fp").agg(F.min("doc_id").alias("least")), "distinct-fingerprints")
-    labels = saved(components(links(distinct.select("fp"), tau, m or tau + 1, dense, block)), "labels")
+    labels = saved(components(links(distinct.select(F.col("fp").alias("node"), "fp"), tau, m or tau + 1, dense, block)), "labels")
     linked = labels.join(distinct, labels.node == distinct.fp).select("fp", "label", "least")
     least = linked.groupBy("label").agg(F.min("least").alias("component_id"))
     known = linked.join(least, "label").select("fp", "component_id")
@@ -172,6 +208,68 @@ def near_duplicates(docs: DataFrame, tau: int = 4, words_per_shingle: int = 5, m
     return prints.join(table, "fp").select("doc_id", "fp", "component_id")
 
 
+def word_fingerprint(words: list[bytes], seed: int) -> int:
+    """A fingerprint of the words themselves, each weighed by 1 + log of its count: a few changed words move few bits, unrelated texts stay far apart."""
+    import xxhash
+
+    if not words:
+        return 0
+    count = Counter(words)
+    h = np.fromiter((xxhash.xxh64_intdigest(w, seed) for w in count), np.uint64, len(count))
+    weight = 1 + np.log(np.fromiter(count.values(), np.float64, len(count)))
+    total = np.zeros(BITS)
+    for i in range(0, len(h), 65536):
+        total += weight[i:i + 65536] @ np.unpackbits(h[i:i + 65536].view(np.uint8).reshape(-1, 8), axis=1, bitorder="little")
+    return int(np.packbits(2 * total > weight.sum(), bitorder="little").view("<i8")[0])
+
+
+def min_hashes(words: list[bytes], k: int, size: int) -> bytes:
+    """`size` 16-bit places of min-wise hashes of the k-word shingles: two sets agree in as large a share of places as their Jaccard coefficient, nearly."""
+    import xxhash
+
+    n = max(1, len(words) - k + 1)
+    shingles = {xxhash.xxh64_intdigest(b" ".join(words[i:i + k]), SEED) for i in range(n)} if words else {0}
+    h = np.fromiter(shingles, np.uint64, len(shingles))
+    rng = np.random.default_rng(SEED)
+    odd, add = rng.integers(1, 1 << 63, size, np.uint64) * np.uint64(2) + np.uint64(1), rng.integers(0, 1 << 63, size, np.uint64)
+    low = np.full(size, np.iinfo(np.uint64).max, np.uint64)
+    with np.errstate(over="ignore"):
+        for i in range(0, len(h), 4096):
+            x = h[i:i + 4096, None] * odd + add
+            low = np.minimum(low, (x ^ (x >> np.uint64(29))).min(axis=0))
+    return ((low * np.uint64(0x9E3779B97F4A7C15)) >> np.uint64(48)).astype("<u2").tobytes()
+
+
+def one_of_each(docs: DataFrame, similarity: float = 0.8, words_per_shingle: int = 5, tables: int = 4, tau: int = 4, places: int = 256, margin: float = 0.02, dense: int = 64, block: int = 2048, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+    """docs without all but one row of each group of near copies, with the same columns.
+
+    Equal texts are one group at once. Different texts are candidates if one of `tables` word fingerprints, of different seeds, differs in at most tau bits, found by pigeonring filtering; they link if their shingle sets' min-wise hashes
+    agree in `similarity` - margin of the places. Of each component the row with the smallest id stays; of rows with that id, one. A null id is larger than any other.
+    """
+    uid, digest = fresh(docs, "row", "text_digest")
+    rows = saved(docs.withColumn(uid, F.monotonically_increasing_id()).withColumn(digest, F.sha2(F.coalesce(F.col(f"`{text_col}`"), F.lit("")), 256)), "rows")
+    rank = F.struct(F.col(f"`{id_col}`").isNull().alias("none"), F.col(f"`{id_col}`").alias("id"), F.col(uid).alias("node"))
+    texts = saved(rows.groupBy(digest).agg(F.min(rank).alias("r")).select("r.node", "r.none", "r.id"), "texts")
+    lead = rows.select(F.col(uid).alias("node"), F.coalesce(F.col(f"`{text_col}`"), F.lit("")).alias("text")).join(texts.select("node"), "node", "left_semi")
+
+    def run(batches):
+        for b in batches:
+            words = [t.lower().split() for t in utf8(b.column(1))]
+            yield {"node": b.column(0), "sig": [min_hashes(w, words_per_shingle, places) for w in words]} | {f"f{i}": [word_fingerprint(w, SEED + i) for w in words] for i in range(tables)}
+
+    prints = saved(arrow_rows(lead, run, "node long, sig binary, " + ", ".join(f"f{i} long" for i in range(tables))), "word-fingerprints", compression="zstd")
+    signatures = prints.select("node", "sig")
+    edges = None
+    for i in range(tables):
+        found = saved(links(prints.select("node", F.col(f"f{i}").alias("fp")), tau, tau + 1, dense, block, signatures, similarity - margin), "links")
+        edges = found if edges is None else edges.unionByName(found)
+    labels = saved(components(edges), "labels")
+    best = labels.join(texts, "node").groupBy("label").agg(F.min(F.struct("none", "id", "node")).alias("r")).select(F.col("r.node").alias("node"))
+    gone = labels.select("node").join(best, "node", "left_anti")
+    stay = texts.select("node").join(gone, "node", "left_anti").select(F.col("node").alias(uid))
+    return rows.join(stay, uid, "left_semi").drop(uid, digest)
+
+
 def query(spark: SparkSession, sf_dir: str) -> DataFrame:
     found = near_duplicates(read_table(spark, sf_dir, "documents"), tau=4, words_per_shingle=4)
     return found.select("doc_id", F.lpad(F.lower(F.hex("fp")), 16, "0").alias("fingerprint"), "component_id")
