@@ -19,6 +19,7 @@ import hashlib
 from bisect import bisect_left
 from functools import lru_cache
 
+import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -112,6 +113,20 @@ def encode_text(text: str, path: str, pattern: str, chunk: int = 32768, overlap:
     return out
 
 
+def id_lists(lists) -> pa.Array:
+    """Lists of ids as an Arrow array, four bytes an id."""
+    parts = [np.array(x, np.int32) for x in lists]
+    at = np.concatenate([[0], np.cumsum([len(x) for x in parts])]).astype(np.int32)
+    return pa.ListArray.from_arrays(pa.array(at), pa.array(np.concatenate(parts) if parts else np.empty(0, np.int32)))
+
+
+def each(column: pa.Array):
+    """The lists of such an array, one at a time; null is empty."""
+    values = column.values.to_numpy()
+    for a, b in zip(at := column.offsets.to_pylist(), at[1:]):
+        yield values[a:b].tolist()
+
+
 def encode(docs: DataFrame, path: str, pattern: str, id_col: str = "doc_id", text_col: str = "text", chunk: int = 32768, overlap: int = 256) -> DataFrame:
     """(doc_id, ids): the ids of every whole text. Texts over `chunk` characters are spread over tasks as chunks."""
     rows = two(docs, id_col, text_col).select("doc_id", F.coalesce("text", F.lit("")).alias("text"))
@@ -119,8 +134,7 @@ def encode(docs: DataFrame, path: str, pattern: str, id_col: str = "doc_id", tex
     def short(batches):
         encoding, _ = codec(path, pattern)
         for b in batches:
-            ids = [encoding.encode_ordinary(t) for t in b.column(1).to_pylist()]
-            yield {"doc_id": b.column(0), "ids": ids}
+            yield {"doc_id": b.column(0), "ids": id_lists(encoding.encode_ordinary(t) for t in b.column(1).to_pylist())}
 
     long = rows.where(F.length("text") > chunk).withColumn("row", F.monotonically_increasing_id())
     begin = F.explode(F.sequence(F.lit(0), F.length("text") - 1, F.lit(chunk))).alias("base")
@@ -147,7 +161,7 @@ def encode(docs: DataFrame, path: str, pattern: str, id_col: str = "doc_id", tex
     def pieces_ids(batches):
         encoding, _ = codec(path, pattern)
         for b in batches:
-            yield {"row": b.column(0), "doc_id": b.column(1), "base": b.column(2), "ids": [encoding.encode_ordinary(t) for t in b.column(3).to_pylist()]}
+            yield {"row": b.column(0), "doc_id": b.column(1), "base": b.column(2), "ids": id_lists(encoding.encode_ordinary(t) for t in b.column(3).to_pylist())}
 
     parts = arrow_rows(cut, pieces_ids, "row long, doc_id long, base int, ids array<int>")
     whole = parts.groupBy("row").agg(F.first("doc_id").alias("doc_id"), F.sort_array(F.collect_list(F.struct("base", "ids"))).alias("p")).select("doc_id", F.flatten("p.ids").alias("ids"))
@@ -174,7 +188,7 @@ def decode(encoded: DataFrame, path: str, pattern: str) -> DataFrame:
     def run(batches):
         _, table = codec(path, pattern)
         for b in batches:
-            yield {"doc_id": b.column(0), "ids": b.column(1), "raw": [b"".join(map(table.__getitem__, ids or ())) for ids in b.column(1).to_pylist()]}
+            yield {"doc_id": b.column(0), "ids": b.column(1), "raw": [b"".join(map(table.__getitem__, ids)) for ids in each(b.column(1))]}
 
     return arrow_rows(encoded.select("doc_id", "ids"), run, "doc_id long, ids array<int>, raw binary")
 
@@ -186,13 +200,12 @@ def digests(docs: DataFrame, path: str, pattern: str, **how) -> DataFrame:
         _, table = codec(path, pattern)
         names = [str(i) for i in range(len(table))]
         for b in batches:
-            all_ids = [x or [] for x in b.column(1).to_pylist()]
-            yield {
-                "doc_id": b.column(0),
-                "n_tokens": [len(x) for x in all_ids],
-                "ids_sha256": [hashlib.sha256(" ".join(map(names.__getitem__, x)).encode()).hexdigest() for x in all_ids],
-                "decoded_sha256": [hashlib.sha256(b"".join(map(table.__getitem__, x))).hexdigest() for x in all_ids],
-            }
+            out = {"doc_id": b.column(0), "n_tokens": [], "ids_sha256": [], "decoded_sha256": []}
+            for ids in each(b.column(1)):
+                out["n_tokens"].append(len(ids))
+                out["ids_sha256"].append(hashlib.sha256(" ".join(map(names.__getitem__, ids)).encode()).hexdigest())
+                out["decoded_sha256"].append(hashlib.sha256(b"".join(map(table.__getitem__, ids))).hexdigest())
+            yield out
 
     return arrow_rows(encode(docs, path, pattern, **how), run, "doc_id long, n_tokens long, ids_sha256 string, decoded_sha256 string")
 

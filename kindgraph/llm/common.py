@@ -65,18 +65,26 @@ def fresh(df: DataFrame, *names: str) -> list[str]:
 
 
 def arrow_rows(df: DataFrame, fn: Callable[[Iterator[pa.RecordBatch]], Iterator[dict]], schema: str | StructType) -> DataFrame:
-    """mapInArrow where fn yields a dict of Python lists or Arrow arrays for each batch it wants to send."""
+    """mapInArrow where fn yields a dict of Python lists or Arrow arrays for each batch it wants to send. fn gets batches of a few MB, so what it makes of one stays small too."""
     if isinstance(schema, str):
         schema = StructType.fromDDL(schema)
     arrow = to_arrow_schema(schema)
 
     def run(batches):
-        for out in fn(batches):
+        for out in fn(small(batches)):
             yield pa.RecordBatch.from_arrays([x if isinstance(x, pa.Array) else pa.array(x, t) for x, t in zip((out[f.name] for f in arrow), arrow.types)], schema=arrow)
 
     return df.mapInArrow(run, schema)
 
 
+def small(batches: Iterator[pa.RecordBatch], most: int = 4 << 20) -> Iterator[pa.RecordBatch]:
+    """The same rows in batches of about `most` bytes, each of one row at least."""
+    for b in batches:
+        n = max(1, int(b.num_rows * most / max(b.nbytes, most)))
+        for i in range(0, b.num_rows, n):
+            yield b.slice(i, n)
+
+
 def utf8(column: pa.Array) -> list[bytes]:
     """Texts as UTF-8 bytes; null is empty."""
     if isinstance(column, pa.ChunkedArray):
