@@ -111,48 +111,53 @@ def _bytes_to_letters() -> list[str]:
     return [chr(b) if b in printable else chr(next(rest)) for b in range(256)]
 
 
-class WordEncoder(dict):
-    """Ids of words between white space, as little-endian bytes of the file's width, computed once and kept up to `most` words.
+class Recent(dict):
+    """Values made on demand; of two generations of up to `most` keys the older is dropped, so what is in use stays."""
+
+    def __init__(self, make, most: int):
+        self.make, self.most, self.older = make, most, {}
+
+    def __missing__(self, key):
+        if len(self) >= self.most:
+            self.older = dict(self)
+            self.clear()
+        out = self.older.get(key)
+        out = self[key] = self.make(key) if out is None else out
+        return out
+
+
+class WordEncoder:
+    """Ids of words between white space, as little-endian bytes of the file's width; those of words in use are kept.
 
     The tokenizer's own steps (normalise, split, byte letters) work within words, so a text's ids are its words' ids joined. Words of ASCII and Latin letters take those steps here and then the library's BPE model; any other word takes the library's whole way.
     """
 
-    def __init__(self, path: str, width: int, most: int = 600_000):
+    def __init__(self, path: str, width: int, most: int = 150_000):
         import regex
         from tokenizers import Tokenizer
 
         self.tokenizer = Tokenizer.from_file(path)
         self.tokenizer.encode_special_tokens = True
-        self.model, self.width, self.most = self.tokenizer.model, width, most
-        self.pieces: dict[str, bytes] = {}
+        self.model, self.width = self.tokenizer.model, width
+        self.words, self.pieces = Recent(self.word, most), Recent(self.piece, most)
         self.kind = "H" if width == 2 else "I"
         self.plain = regex.compile(r"[\x21-\x7EÀ-įĲ-ɏ]+")
         #: Fixed value: the splitting pattern of this vocabulary family.
         self.split = regex.compile(r"'s|'t|'re|'ve|'m|'ll|'d|[\p{L}]+|[\p{N}]|[^\s\p{L}\p{N}]+")
         self.letters = _bytes_to_letters()
 
-    def __missing__(self, word: bytes) -> bytes:
-        if len(self) >= self.most:
-            self.clear()
+    def word(self, word: bytes) -> bytes:
         text = word.decode("utf-8")
         if self.plain.fullmatch(text) is None:
-            out = array(self.kind, self.tokenizer.encode(text, add_special_tokens=False).ids).tobytes()
-        else:
-            out = b"".join(map(self.piece, self.split.findall(text.lower())))
-        self[word] = out
-        return out
+            return array(self.kind, self.tokenizer.encode(text, add_special_tokens=False).ids).tobytes()
+        return b"".join(map(self.pieces.__getitem__, self.split.findall(text.lower())))
 
-    def piece(self, p: str) -> bytes:
-        got = self.pieces.get(p)
-        if got is None:
-            if len(self.pieces) >= self.most:
-                self.pieces.clear()
-            letters = p if p.isascii() else "".join(self.letters[b] for b in p.encode())
-            got = self.pieces[p] = array(self.kind, [t.id for t in self.model.tokenize(letters)]).tobytes()
-        return got
+    def piece(self, piece: str) -> bytes:
+        letters = piece if piece.isascii() else "".join(self.letters[b] for b in piece.encode())
+        return array(self.kind, [t.id for t in self.model.tokenize(letters)]).tobytes()
 
     def encode(self, text: bytes) -> bytes:
-        return b"".join(map(self.__getitem__, text.split()))
+        return b"".join(map(self.words.__getitem__, text.split()))
 
 
 @lru_cache(2)
@@ -168,7 +173,7 @@ def ranged(rows: DataFrame, key: str, files: int) -> DataFrame:
     return rows.repartitionById(len(cuts) + 1, F.coalesce(part, F.lit(0)).cast("int")).sortWithinPartitions(F.asc_nulls_first(key), "text")
 
 
-def write(docs: DataFrame, path: str, root: str, end_id: int = 1, id_col: str = "doc_id", text_col: str = "text", files: int | None = None, width: int | None = None, block_bytes: int = 64 << 20) -> DataFrame:
+def write(docs: DataFrame, path: str, root: str, end_id: int = 1, id_col: str = "doc_id", text_col: str = "text", files: int | None = None, width: int | None = None, block_bytes: int = 16 << 20) -> DataFrame:
     """Writes the ids under root and returns the manifest: file, first, last, n_docs, n_ids, start (ids in the files before it), in order.
 
     files: ranges to deal documents into, one task each; by default the scan's number of partitions. A task begins a new file after `block_bytes` of ids, so its memory is bounded.
