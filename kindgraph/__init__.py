@@ -1,0 +1 @@
+"""Abstraction of tables, trees and graphs into a few entities and their relationships, on Spark."""
