@@ -132,7 +132,7 @@ class WordEncoder:
     The tokenizer's own steps (normalise, split, byte letters) work within words, so a text's ids are its words' ids joined. Words of ASCII and Latin letters take those steps here and then the library's BPE model; any other word takes the library's whole way.
     """
 
-    def __init__(self, path: str, width: int, most: int = 150_000):
+    def __init__(self, path: str, width: int, most: int = 120_000):
         import regex
         from tokenizers import Tokenizer
 
@@ -226,36 +226,28 @@ def write(docs: DataFrame, path: str, root: str, end_id: int = 1, id_col: str =
     return spark.read.parquet(manifest).withColumn("start", F.coalesce(F.sum("n_ids").over(order), F.lit(0)))
 
 
-def read(manifest: DataFrame, root: str) -> DataFrame:
-    """(doc_id, start, n_tokens, ids): every document of the files a manifest lists, ids as the file's bytes widened to 32 bits."""
+def read(manifest: DataFrame, root: str, value=lambda ids: ids.astype("<u4").tobytes(), name: str = "ids", kind: str = "binary") -> DataFrame:
+    """(doc_id, start, n_tokens, ids): every document of the files a manifest lists, ids widened to 32 bits; or, in place of ids, what value makes of a document's ids."""
 
     def run(batches):
         store, _ = pafs.FileSystem.from_uri(root)
         for b in batches:
-            for name, start, docs in zip(b.column(0).to_pylist(), b.column(1).to_pylist(), b.column(2).to_pylist()):
-                with store.open_input_file(name) as f:
+            for file, start, docs in zip(b.column(0).to_pylist(), b.column(1).to_pylist(), b.column(2).to_pylist()):
+                with store.open_input_file(file) as f:
                     r = Reader(f.read_buffer())
                 at = r.bounds.get_all()
-                for i in range(0, r.n, 2000):
-                    j = min(i + 2000, r.n)
-                    yield {
-                        "doc_id": docs[i:j], "start": start + at[i:j], "n_tokens": np.diff(at[i:j + 1]),
-                        "ids": [r.ids[x:y].astype("<u4").tobytes() for x, y in zip(at[i:j], at[i + 1:j + 1])],
-                    }
+                for i in range(0, r.n, 500):
+                    j = min(i + 500, r.n)
+                    yield {"doc_id": docs[i:j], "start": start + at[i:j], "n_tokens": np.diff(at[i:j + 1]), name: [value(r.ids[x:y]) for x, y in zip(at[i:j], at[i + 1:j + 1])]}
 
     parts = manifest.select("file", "start", "docs")
-    return arrow_rows(parts.repartition(max(1, parts.sparkSession.sparkContext.defaultParallelism), "file"), run, "doc_id long, start long, n_tokens long, ids binary")
+    return arrow_rows(parts.repartition(max(1, parts.sparkSession.sparkContext.defaultParallelism), "file"), run, f"doc_id long, start long, n_tokens long, {name} {kind}")
 
 
 def digests(docs: DataFrame, path: str, root: str | None = None, **how) -> DataFrame:
     """Writes documents and reads them back: start, number of ids and their checksum."""
     root = root or scratch(docs.sparkSession, "ids")
-
-    def run(batches):
-        for b in batches:
-            yield {n: b.column(i) for i, n in enumerate(("doc_id", "start", "n_tokens"))} | {"ids_crc32": [zlib.crc32(x) for x in b.column(3).to_pylist()]}
-
-    return arrow_rows(read(write(docs, path, root, **how), root), run, "doc_id long, start long, n_tokens long, ids_crc32 long")
+    return read(write(docs, path, root, **how), root, lambda ids: zlib.crc32(ids.astype("<u4").tobytes()), "ids_crc32", "long")
 
 
 def query(spark: SparkSession, sf_dir: str) -> DataFrame:
