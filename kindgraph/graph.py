@@ -13,6 +13,7 @@ their counts follow from the edges' and they are only made by `normalized`, for
 
 from __future__ import annotations
 
+import uuid
 from dataclasses import dataclass, replace
 
 from pyspark.sql import Column, DataFrame, SparkSession
@@ -37,6 +38,22 @@ class Graph:
         return F.when(label.startswith("@"), F.concat(coll, label)).otherwise(F.concat_ws(".", coll, label))
 
 
+def written(df: DataFrame, what: str) -> DataFrame:
+    """df as a table in the folder that spark.checkpoint.dir names, or where that is unset, as a local persisted table (tests)."""
+    spark = df.sparkSession
+    root = spark.sparkContext.getConf().get("spark.checkpoint.dir")
+    if not root:
+        return df.persist()
+    path = f"{root.rstrip('/')}/kindgraph/{what}-{uuid.uuid4().hex}"
+    df.write.parquet(path)
+    return spark.read.schema(df.schema).parquet(path)
+
+
+def stored(g: Graph) -> Graph:
+    """The graph's tables written once, for the methods that read them several times."""
+    return replace(g, nodes=written(g.nodes, "nodes"), edges=written(g.edges, "edges"))
+
+
 def empty_nodes(spark: SparkSession) -> DataFrame:
     return spark.createDataFrame([], NODES)
 
@@ -77,16 +94,24 @@ def normalized(g: Graph) -> tuple[DataFrame, DataFrame]:
     return nodes, edges
 
 
-def closure(pairs: DataFrame, low: str = "sub", high: str = "super") -> DataFrame:
-    """Transitive closure of a small acyclic or cyclic order, by doubling; equal ends are left out."""
-    now = pairs.select(F.col(low).alias("a"), F.col(high).alias("b")).where("a <> b").distinct().cache()
-    n = now.count()
-    while True:
-        new = now.unionByName(now.alias("x").join(now.alias("y"), F.col("x.b") == F.col("y.a")).select(F.col("x.a").alias("a"), F.col("y.b").alias("b")).where("a <> b")).distinct().cache()
-        m = new.count()
-        if m == n:
-            return new.select(F.col("a").alias(low), F.col("b").alias(high))
-        now, n = new, m
+def closure(pairs: DataFrame, low: str = "sub", high: str = "super", most: int = 1_000_000) -> DataFrame:
+    """Transitive closure of the order of classes, which is of schema size and bounded by `most`; equal ends are left out."""
+    rows = pairs.select(low, high).distinct().limit(most + 1).collect()
+    if len(rows) > most:
+        raise ValueError(f"over {most} pairs: this is no order of classes")
+    up: dict[str, set[str]] = {}
+    for a, b in rows:
+        up.setdefault(a, set()).add(b)
+    out = []
+    for a in sorted(up):
+        found, todo = set(), list(up[a])
+        while todo:
+            b = todo.pop()
+            if b not in found:
+                found.add(b)
+                todo += up.get(b, ())
+        out += [(a, b) for b in sorted(found - {a})]
+    return pairs.sparkSession.createDataFrame(out, f"{low} string, {high} string")
 
 
 def saturate_types(g: Graph, dag: DataFrame) -> Graph:

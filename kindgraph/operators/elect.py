@@ -8,13 +8,12 @@ reached is known before the last round is masked, so that round's joins are save
 
 from __future__ import annotations
 
-import uuid
 from dataclasses import dataclass, field
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from ..graph import Graph
+from ..graph import Graph, written
 from . import lift
 from .boundary import BOUNDERS, PAIRS
 from .lift import CollectionGraph, lifted, statistics
@@ -46,17 +45,6 @@ class Result:
         return spark.createDataFrame([(e.rank, e.root, e.size, round(e.coverage, 6)) for e in self.entities], "rank int, root string, size long, coverage double")
 
 
-def written(df: DataFrame, what: str) -> DataFrame:
-    """df as a table in the folder that spark.checkpoint.dir names, or where that is unset, as a local persisted table (tests)."""
-    spark = df.sparkSession
-    root = spark.sparkContext.getConf().get("spark.checkpoint.dir")
-    if not root:
-        return df.persist()
-    path = f"{root.rstrip('/')}/kindgraph/{what}-{uuid.uuid4().hex}"
-    df.write.parquet(path)
-    return spark.read.schema(df.schema).parquet(path)
-
-
 def coverage(cg: CollectionGraph, owned: set[str], denominator: str = "own_weight") -> float:
     """Own weight of the leaf collections in owned, by that of all (or by the number of leaves)."""
     total = sum(cg.own_weight.values()) if denominator == "own_weight" else cg.n_leaves()

@@ -71,21 +71,25 @@ def label_sets(g: Graph, out: bool = True, generic: tuple[str, ...] = ()) -> Dat
     return e.groupBy("node_id").agg(F.array_sort(F.collect_set("label")).alias("labels"))
 
 
-def label_cliques(sets: DataFrame) -> DataFrame:
+def label_cliques(sets: DataFrame, most: int = 1_000_000) -> DataFrame:
     """(label, clique): labels that some set holds together, transitively; a clique is named by its smallest label.
 
-    Only distinct sets matter, and the iteration is over labels, which are as few as a schema has.
+    Only distinct sets matter; each is reduced to its labels paired with its smallest one, which are as few as a schema has and bounded by `most`.
     """
-    pairs = sets.select("labels").distinct().select(F.explode("labels").alias("label"), F.array_min("labels").alias("least"))
-    now = pairs.groupBy("label").agg(F.min("least").alias("clique")).cache()
-    edges = pairs.select(F.col("label").alias("a"), F.col("least").alias("b"))
-    edges = edges.unionByName(edges.select(F.col("b").alias("a"), F.col("a").alias("b"))).distinct().cache()
-    while True:
-        low = edges.join(now.select(F.col("label").alias("b"), "clique"), "b").groupBy(F.col("a").alias("label")).agg(F.min("clique").alias("low"))
-        new = now.join(low, "label", "left").select("label", F.least("clique", F.coalesce("low", "clique")).alias("clique")).cache()
-        if new.join(now.withColumnRenamed("clique", "old"), "label").where("clique <> old").isEmpty():
-            return new
-        now = new
+    pairs = sets.select("labels").distinct().select(F.explode("labels").alias("label"), F.array_min("labels").alias("least")).distinct().limit(most + 1).collect()
+    if len(pairs) > most:
+        raise ValueError(f"over {most} pairs of labels: this is no schema")
+    parent: dict[str, str] = {}
+
+    def find(x: str) -> str:
+        while parent.setdefault(x, x) != x:
+            parent[x] = x = parent[parent[x]]
+        return x
+
+    for r in pairs:
+        a, b = find(r.label), find(r.least)
+        parent[max(a, b)] = min(a, b)
+    return sets.sparkSession.createDataFrame([(x, find(x)) for x in sorted(parent)], "label string, clique string")
 
 
 def cliques(g: Graph, generic: tuple[str, ...] = ()) -> DataFrame:
@@ -93,13 +97,14 @@ def cliques(g: Graph, generic: tuple[str, ...] = ()) -> DataFrame:
     return label_cliques(label_sets(g, True, generic)).select(F.lit("out").alias("direction"), "label", "clique").unionByName(label_cliques(label_sets(g, False, generic)).select(F.lit("in").alias("direction"), "label", "clique"))
 
 
-def clique_classes(g: Graph, generic: tuple[str, ...] = ()) -> DataFrame:
-    """(node_id, coll) of all nodes that are no literals: the pair of their outgoing and incoming clique, either may be empty."""
+def clique_classes(g: Graph, generic: tuple[str, ...] = (), only: DataFrame | None = None) -> DataFrame:
+    """(node_id, coll) of all nodes that are no literals, or of `only` (node_id): the pair of their outgoing and incoming clique, either may be empty. With only, no other node's labels count."""
+    nodes = g.nodes.where("not is_leaf").select("node_id") if only is None else only
     side = {}
     for name, out in (("o", True), ("i", False)):
-        sets = label_sets(g, out, generic)
+        sets = label_sets(g, out, generic).join(nodes, "node_id", "left_semi")
         side[name] = sets.select("node_id", F.element_at("labels", 1).alias("label")).join(F.broadcast(label_cliques(sets)), "label").select("node_id", F.col("clique").alias(name))
-    x = g.nodes.where("not is_leaf").select("node_id").join(side["o"], "node_id", "left").join(side["i"], "node_id", "left")
+    x = nodes.join(side["o"], "node_id", "left").join(side["i"], "node_id", "left")
     return x.select("node_id", F.concat(F.lit("out:"), F.coalesce("o", F.lit("")), F.lit("/in:"), F.coalesce("i", F.lit(""))).alias("coll"))
 
 
@@ -110,9 +115,8 @@ def by_cliques(g: Graph, generic: tuple[str, ...] = ()) -> DataFrame:
 def typed_cliques(g: Graph, dag: DataFrame | None = None, level: str = "top", generic: tuple[str, ...] = (), ignore: tuple[str, ...] = ()) -> DataFrame:
     """Typed nodes by their types, the rest by cliques among themselves."""
     kinds = top_kinds(g, dag, level, ignore)
-    untyped = kinds.where(F.size("kinds") == 0).select("node_id")
-    sub = Graph(g.nodes.join(untyped, "node_id", "left_semi"), g.edges.join(untyped, g.edges.src == untyped.node_id, "left_semi").unionByName(g.edges.join(untyped, g.edges.dst == untyped.node_id, "left_semi")).distinct(), g.links)
-    rest = clique_classes(sub, generic)
+    untyped = kinds.where(F.size("kinds") == 0).select("node_id").join(g.nodes.where("not is_leaf").select("node_id"), "node_id", "left_semi")
+    rest = clique_classes(g, generic, untyped)
     typed = kinds.where(F.size("kinds") > 0).select("node_id", _set_name(F.col("kinds")).alias("coll"))
     return with_literals(g, typed.unionByName(rest))
 

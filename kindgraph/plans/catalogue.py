@@ -8,7 +8,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..functions import similarity, text
-from ..graph import closure, normalized, saturate_types, sizes
+from ..graph import closure, normalized, saturate_types, sizes, stored
 from ..operators import boundary, classify, elect, lift, measure, partition, relate, report, score, semantics
 from ..sources import tables, trees, triples
 from ..streaming import windows
@@ -94,7 +94,7 @@ def _(spark, d):
 def _(spark, d):
     g, m = W.auction_graph(spark, d)
     _, e = lift.lifted(g, m)
-    return e.where("link is not null").groupBy(F.col("src_coll").alias("src"), F.element_at(F.split("link", "@"), -1).alias("label"), F.col("dst_coll").alias("dst")).agg(F.count("*").alias("n"))
+    return e.where("link is not null").groupBy(F.col("src_coll").alias("src"), F.regexp_extract("link", "([^.@]+)$", 1).alias("label"), F.col("dst_coll").alias("dst")).agg(F.count("*").alias("n"))
 
 
 def _inclusion_sql() -> str:
@@ -161,7 +161,7 @@ def _(spark, d):
 
 
 def _saturated(spark, d):
-    return saturate_types(triples.from_triples(W.star_triples(spark, d)), W.type_order(spark, d))
+    return stored(saturate_types(triples.from_triples(W.star_triples(spark, d)), W.type_order(spark, d)))
 
 
 KINDS = O.triples() + f"k AS (SELECT DISTINCT s, o FROM t WHERE p = 'rdf:type'), a AS (SELECT s, o FROM k UNION SELECT s, {UP} FROM k) "
@@ -199,14 +199,14 @@ TOP = "SELECT class, count(*) AS n FROM (SELECT s, max(CASE WHEN o LIKE 'Part~_%
 
 @query("p10_typed_cliques", O.triples().rstrip(",\n") + f" {TOP} UNION ALL SELECT 'out:lang/in:', count(*) FROM documents")
 def _(spark, d):
-    g = triples.from_triples(W.star_triples(spark, d).unionByName(W.document_triples(spark, d)))
+    g = stored(triples.from_triples(W.star_triples(spark, d).unionByName(W.document_triples(spark, d))))
     m = partition.typed_cliques(g, None, "all").join(g.nodes.where("not is_leaf").select("node_id"), "node_id", "left_semi")
     return m.groupBy(F.col("coll").alias("class")).agg(F.count("*").alias("n"))
 
 
 @query("p11_pg_label_sets", "SELECT * FROM (SELECT 'Customer+Party' AS labels, count(*) AS n FROM customer UNION ALL SELECT 'Party+Supplier', count(*) FROM supplier UNION ALL SELECT 'Part', count(*) FROM part UNION ALL SELECT 'Order', count(*) FROM orders UNION ALL SELECT 'Nation', count(*) FROM nation UNION ALL SELECT 'lineitem', count(*) FROM lineitem UNION ALL SELECT 'placed_by', count(*) FROM orders UNION ALL SELECT 'supplied_by', count(*) FROM (SELECT DISTINCT l_partkey, l_suppkey FROM lineitem))")
 def _(spark, d):
-    m = partition.by_label_set(triples.from_property_graph(*W.property_graph(spark, d)))
+    m = partition.by_label_set(stored(triples.from_property_graph(*W.property_graph(spark, d))))
     return m.groupBy(F.col("coll").alias("labels")).agg(F.count("*").alias("n"))
 
 
@@ -307,7 +307,7 @@ def _(spark, d):
     return lift.as_frames(spark, lift.collection_graph(*W.page_graph(spark, d)))[0].where("eligible").select(F.col("coll_id").alias("collection"))
 
 
-@query("c10_depth", "SELECT 'map' AS root, 10 AS depth")
+@query("c10_depth", "SELECT 'map' AS root, 8 AS depth")
 def _(spark, d):
     cg = lift.collection_graph(*W.json_graph(W.order_documents(spark, d), False))
     return rows(spark, [("map", measure.depth(cg, "map", set(cg.size)))], "root string, depth int")
@@ -374,7 +374,7 @@ def _(spark, d):
     return planner.abstraction(W.star(spark, d)).frame(spark)
 
 
-for _name, _make in (("json", lambda s, d: W.json_graph(W.order_documents(s, d))), ("pages", W.page_graph), ("auction", W.auction_graph), ("rdf", lambda s, d: (lambda g: (g, partition.by_types(g, W.type_order(s, d))))(saturate_types(triples.from_triples(W.star_triples(s, d)), W.type_order(s, d)))), ("pg", lambda s, d: (lambda g: (g, partition.by_label_set(g)))(triples.from_property_graph(*W.property_graph(s, d)))), ("conversations", lambda s, d: W.json_graph(W.conversation_documents(s, d))), ("keyed", lambda s, d: W.json_graph(W.keyed_documents(s, d)))):
+for _name, _make in (("json", lambda s, d: W.json_graph(W.order_documents(s, d))), ("pages", W.page_graph), ("auction", W.auction_graph), ("rdf", lambda s, d: (lambda g: (g, partition.by_types(g, W.type_order(s, d))))(_saturated(s, d))), ("pg", lambda s, d: (lambda g: (g, partition.by_label_set(g)))(stored(triples.from_property_graph(*W.property_graph(s, d))))), ("conversations", lambda s, d: W.json_graph(W.conversation_documents(s, d))), ("keyed", lambda s, d: W.json_graph(W.keyed_documents(s, d)))):
 
     @query(f"e1_greedy_{_name}")
     def _(spark, d, make=_make):
@@ -424,8 +424,8 @@ def _(spark, d):
 
 @query("r2_self_relation")
 def _(spark, d):
-    cg = lift.collection_graph(*W.json_graph(W.order_documents(spark, d, peers=True)))
-    r, _ = relate.paths(cg, ["map"])
+    g = trees.from_json(W.order_documents(spark, d, peers=True), "k", "doc")
+    r, _ = relate.paths(lift.collection_graph(g, partition.by_path_fused(g, 0.7)), ["map"])
     return rows(spark, [(x.src, x.dst, x.label) for x in r], "src string, dst string, label string")
 
 

@@ -82,10 +82,10 @@ SELECT root, coll AS collection FROM g UNION SELECT root, root FROM r"""
 def relations(roots: list[str], most: int = 12) -> str:
     names = ", ".join(map(_q, roots))
     show = "regexp_replace(d, '^.*[.]', '')"
-    return star(True) + f"""p AS (SELECT ce.src AS src, ce.dst AS at, CASE WHEN ce.dst IN ({names}) THEN []::VARCHAR[] ELSE [ce.dst] END AS inner_ FROM ce WHERE ce.src IN ({names})
-  UNION ALL SELECT p.src, ce.dst, CASE WHEN ce.dst IN ({names}) THEN p.inner_ ELSE list_append(p.inner_, ce.dst) END FROM p JOIN ce ON ce.src = p.at
-  WHERE p.at NOT IN ({names}) AND len(p.inner_) < {most} AND NOT list_contains(p.inner_, ce.dst))
-SELECT src, at AS dst, array_to_string(list_transform(inner_, lambda d: {show}), '.') AS label FROM p WHERE at IN ({names}) AND at <> src"""
+    return star(True) + f"""p AS (SELECT ce.src AS src, ce.dst AS here, CASE WHEN ce.dst IN ({names}) THEN []::VARCHAR[] ELSE [ce.dst] END AS inner_ FROM ce WHERE ce.src IN ({names})
+  UNION ALL SELECT p.src, ce.dst, CASE WHEN ce.dst IN ({names}) THEN p.inner_ ELSE list_append(p.inner_, ce.dst) END FROM p JOIN ce ON ce.src = p.here
+  WHERE p.here NOT IN ({names}) AND len(p.inner_) < {most} AND NOT list_contains(p.inner_, ce.dst))
+SELECT src, here AS dst, array_to_string(list_transform(inner_, lambda d: {show}), '.') AS label FROM p WHERE here IN ({names}) AND here <> src"""
 
 
 def triples() -> str:
