@@ -120,10 +120,10 @@ def order_paths(fused: bool) -> str:
     top = items if fused else f"{i}.top_items.array"
     return f"""WITH k AS (SELECT l_orderkey, count(*) AS n FROM lineitem JOIN orders ON o_orderkey = l_orderkey GROUP BY 1), p AS (
 SELECT '{base}' AS path, count(*) AS n FROM customer
-UNION ALL SELECT '{o}', count(DISTINCT o_custkey) FROM orders JOIN customer ON c_custkey = o_custkey
+UNION ALL SELECT '{o}', count(*) FROM customer
 UNION ALL SELECT '{i}', count(*) FROM orders
-UNION ALL SELECT '{items}', count(*) FROM k
-UNION ALL SELECT '{i}.top_items.array', count(*) FROM k
+UNION ALL SELECT '{items}', count(*) FROM orders
+UNION ALL SELECT '{i}.top_items.array', count(*) FROM orders
 UNION ALL SELECT '{items}.map', sum(n) FROM k
 UNION ALL SELECT '{top}.map', sum(least(n, 2)) FROM k)
 SELECT path AS path_class, CAST(sum(n) AS BIGINT) AS n FROM p GROUP BY 1"""

@@ -47,7 +47,8 @@ def order_documents(spark: SparkSession, sf_dir: str, peers: bool = False) -> Da
     item = F.struct(*[F.col(c) for c in STAR["lineitem"] if c != "l_orderkey"])
     rank = F.row_number().over(Window.partitionBy("l_orderkey").orderBy(F.desc("l_extendedprice"), "l_partkey", "l_suppkey", "l_linenumber"))
     items = li.withColumn("r", rank).groupBy("l_orderkey").agg(F.collect_list(item).alias("items"), F.array_compact(F.collect_list(F.when(F.col("r") <= 2, item))).alias("top_items"))
-    orders = table(spark, sf_dir, "orders").join(items, F.col("o_orderkey") == F.col("l_orderkey"), "left")
+    none = F.array().cast(items.schema["items"].dataType)
+    orders = table(spark, sf_dir, "orders").join(items, F.col("o_orderkey") == F.col("l_orderkey"), "left").withColumns({c: F.coalesce(c, none) for c in ("items", "top_items")})
     per = orders.groupBy("o_custkey").agg(F.collect_list(F.struct("o_orderkey", "o_orderstatus", "o_totalprice", "o_orderdate", "o_orderpriority", "items", "top_items")).alias("orders"))
     c = table(spark, sf_dir, "customer").select(*STAR["customer"])
     own = [F.col(x) for x in STAR["customer"]]
@@ -56,6 +57,7 @@ def order_documents(spark: SparkSession, sf_dir: str, peers: bool = False) -> Da
         near = c.select((F.col("c_custkey") + 1).alias("o"), F.array(F.struct(*own)).alias("peers"))
         x = x.join(near, F.col("c_custkey") == F.col("o"), "left")
         own = [*own, F.col("peers")]
+    x = x.withColumn("orders", F.coalesce("orders", F.array().cast(per.schema["orders"].dataType)))
     return x.select(F.col("c_custkey").cast("string").alias("k"), F.to_json(F.struct(*own, "orders")).alias("doc"))
 
 
