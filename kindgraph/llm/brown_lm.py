@@ -9,7 +9,7 @@ the transitions and one count more for each word, and for words never seen, of a
 Exchange: the state is a class for each unit, bounded by units + suffixes. A row for each unit lists the units it
 follows and precedes with their counts over all training texts. In each round the rows are read once for the
 class-to-class counts and once to move units, every second one in turn, to the class in which the likelihood of the
-class bigrams is largest; a round that lowers it ends the search. Nothing else comes to the driver.
+class bigrams is largest, all else as it was; a round whose moves together lower it is undone, and fewer units move at a time after it. Nothing else comes to the driver.
 
 Word counts are a table of any size. Its `head` most frequent rows go to every task; counts of the other words of
 a text are joined to it by word, so neither a frequent word makes a hot join key nor a rare one needs memory.
@@ -156,7 +156,7 @@ def best_class(own: int, after: np.ndarray, before: np.ndarray, loop: float, joi
     n[own] -= after
     n[:, own] -= before
     n[own, own] -= loop
-    row, col = n.sum(1), n.sum(0)
+    row, col = n.sum(1) + before, n.sum(0) + after  # what leads to the unit, or from it, stays with its class
     out, into = after.sum() + loop, before.sum() + loop
     i = np.arange(k)
     gain = (xlogx(n + after) - xlogx(n)).sum(1) + (xlogx(n.T + before) - xlogx(n.T)).sum(1)
@@ -176,13 +176,14 @@ def exchange(table: DataFrame, units: int, classes: int, rounds: int) -> tuple[n
     of = (np.arange(units) % classes).astype(np.int32)
     joint = class_counts(table, of, classes)
     trace = [likelihood(joint)]
+    parts, quiet = 2, 0
     for r in range(rounds):
 
-        def run(batches, of=of, joint=joint, turn=r % 2):
+        def run(batches, of=of, joint=joint, parts=parts, turn=r):
             for b in batches:
                 got, new = [], []
                 for i, u in enumerate(b.column(0).to_pylist()):
-                    if u % 2 != turn:
+                    if u % parts != turn % parts:
                         continue
                     after, before, loop = np.zeros(classes), np.zeros(classes), 0.0
                     for ids, n, out in ((b.column(1)[i], b.column(2)[i], after), (b.column(3)[i], b.column(4)[i], before)):
@@ -201,16 +202,18 @@ def exchange(table: DataFrame, units: int, classes: int, rounds: int) -> tuple[n
 
         moves = arrow_rows(table, run, "unit int, class int").collect()  # at most one for each unit
         if not moves:
-            if r % 2:
+            quiet += 1
+            if quiet == parts:
                 break
             continue
         new = of.copy()
         for u, k in moves:
             new[u] = k
         new_joint = class_counts(table, new, classes)
-        if likelihood(new_joint) < trace[-1]:
-            break
-        of, joint = new, new_joint
+        if likelihood(new_joint) <= trace[-1]:
+            parts = min(2 * parts, 64)
+            continue
+        of, joint, quiet = new, new_joint, 0
         trace.append(likelihood(joint))
     return of, joint, trace
 
@@ -220,7 +223,7 @@ def train(rows: DataFrame, units: int = 8192, suffixes: int = 1024, head: int =
     spark = rows.sparkSession
     counts = saved(word_counts(rows), "word-counts")
     n, v = counts.agg(F.coalesce(F.sum("c"), F.lit(0)), F.count("*")).first()
-    top = counts.orderBy(F.desc("c"), "word").limit(head).toArrow()
+    top = counts.orderBy((F.col("word") == F.lit(END)).desc(), F.desc("c"), "word").limit(head).toArrow()
     words = [w or b"" for w in top["word"].to_pylist()]
     lexicon = spark.sparkContext.broadcast(Lexicon(words, np.array(top["c"].to_pylist(), np.int64), units, suffixes))
     x = lexicon.value
