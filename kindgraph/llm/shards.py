@@ -7,9 +7,9 @@ read and the commit tried again. Readers see the newest complete manifest and no
 task or writer are never read.
 
 Arrivals are appended as they come, many small shards each. Compaction puts shards into tiers by size, each
-`fan_in` times the one before. A tier with `fan_in` shards or more is merged: Spark's file scan packs its shards, largest first, into
-partitions of the target size and each partition writes one file. No row is shuffled. Shards that
-have reached the target are left alone. After a commit, shards that no kept version lists can be deleted.
+`fan_in` times the one before. A tier with `fan_in` shards or more is merged, in one job for up to `files_a_job` of them: the partitions
+of their scan are put together into as many as make target-sized files, and each writes one. No row is shuffled. Shards over
+half the target are left alone, so a merge at least halves the number of shards it takes and compaction ends. After a commit, shards that no kept version lists can be deleted.
 
 Everything runs as DataFrame operations; rows keep all their columns, names and values as they came. An empty
 arrival is an arrival with no shards.
@@ -61,11 +61,9 @@ class ShardStore:
             raise Conflict(f"version {base + 1} is already there")
         return base + 1
 
-    def listed(self, folder: str, arrival) -> DataFrame:
+    def listed(self, folder: str, arrival, schema) -> DataFrame:
         """The manifest rows of the shards in a folder, from file metadata and row counts; reads no column."""
-        if not self.fs.exists(self.path(folder)):
-            return self.spark.createDataFrame([], MANIFEST)
-        rows = self.spark.read.option("recursiveFileLookup", "true").parquet(folder).select(F.col("_metadata.file_path").alias("file"), F.col("_metadata.file_size").alias("n_bytes"))
+        rows = self.spark.read.schema(schema).option("recursiveFileLookup", "true").parquet(folder).select(F.col("_metadata.file_path").alias("file"), F.col("_metadata.file_size").alias("n_bytes"))
         tier = F.when(F.col("n_bytes") <= self.least, 0).otherwise(1 + F.floor(F.log(F.col("n_bytes") / self.least) / log(self.fan_in)))
         return rows.groupBy("file").agg(F.count("*").alias("n_rows"), F.max("n_bytes").alias("n_bytes")).select("file", arrival.cast("int").alias("arrival"), tier.cast("int").alias("tier"), "n_rows", "n_bytes")
 
@@ -76,7 +74,7 @@ class ShardStore:
         while column.lower() in {c.lower() for c in arrivals.columns}:
             column = "_" + column
         arrivals.withColumn(column, F.col(f"`{arrival}`")).write.partitionBy(column).parquet(folder)
-        new = self.listed(folder, F.regexp_extract("file", column + r"=(\d+)", 1))
+        new = self.listed(folder, F.regexp_extract("file", column + r"=(\d+)", 1), arrivals.schema)
         return self._retry(lambda base: self.manifest(base).unionByName(new), tries)
 
     def _retry(self, make, tries: int) -> int:
@@ -97,34 +95,29 @@ class ShardStore:
         merged = []
         for (tier,) in due.select("tier").orderBy("tier").collect():  # as many as a logarithm of the sizes
             files: list[str] = []
-            for row in now.where((F.col("tier") == tier) & (F.col("n_bytes") < self.target / 2)).select("file").orderBy("n_bytes", "file").toLocalIterator():
+            size = 0
+            for row in now.where((F.col("tier") == tier) & (F.col("n_bytes") < self.target / 2)).select("file", "n_bytes").orderBy("n_bytes", "file").toLocalIterator():
                 files.append(row.file)
+                size += row.n_bytes
                 if len(files) == self.files_a_job:
-                    merged.append((files, self._merge(files)))
-                    files = []
+                    merged.append((files, self._merge(files, size)))
+                    files, size = [], 0
             if len(files) > 1:
-                merged.append((files, self._merge(files)))
+                merged.append((files, self._merge(files, size)))
         if not merged:
             return None
         new = self.spark.createDataFrame([], MANIFEST)
-        for _, folder in merged:
-            new = new.unionByName(self.listed(folder, F.lit(None)))
+        for _, (folder, schema) in merged:
+            new = new.unionByName(self.listed(folder, F.lit(None), schema))
         gone = self.spark.createDataFrame([(f,) for files, _ in merged for f in files], "file string")
         return self._retry(lambda b: self.manifest(b).join(gone, "file", "left_anti").unionByName(new), 5)
 
-    def _merge(self, files: list[str]) -> str:
-        """One job: the scan packs files into partitions of the target size, and each writes one shard."""
+    def _merge(self, files: list[str], n_bytes: int):
+        """One job: the scan's partitions are put together, without a shuffle, into as many as there are target-sized shards in the files."""
         folder = f"{self.root}/shards/{uuid.uuid4().hex}"
-        how = {"spark.sql.files.maxPartitionBytes": str(self.target), "spark.sql.files.openCostInBytes": "0", "spark.sql.files.minPartitionNum": "1"}
-        old = {k: self.spark.conf.get(k, None) for k in how}
-        try:
-            for k, v in how.items():
-                self.spark.conf.set(k, v)
-            self.spark.read.parquet(*files).write.parquet(folder)
-        finally:
-            for k, v in old.items():
-                self.spark.conf.unset(k) if v is None else self.spark.conf.set(k, v)
-        return folder
+        rows = self.spark.read.parquet(*files)
+        rows.coalesce(max(1, -(-n_bytes // self.target))).write.parquet(folder)
+        return folder, rows.schema
 
     def vacuum(self, keep: int = 1) -> int:
         """Deletes manifests before the last `keep` and the shards that only they list; the number of shards deleted."""
