@@ -5,6 +5,8 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from .. import ship
+
 #: Patterns of the types that have one; fixed values.
 PATTERNS = {
     "Email": r"[A-Za-z0-9._%+-]+@[A-Za-z0-9-]+(?:\.[A-Za-z0-9-]+)+",
@@ -51,6 +53,8 @@ def mentions(df: DataFrame, key: str, col: str, types: dict[str, str]) -> DataFr
     """
     import pyarrow as pa
 
+    ship(df.sparkSession)
+
     def run(batches):
         import re
 

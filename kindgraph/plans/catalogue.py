@@ -12,6 +12,7 @@ from ..graph import closure, normalized, saturate_types, sizes, stored
 from ..operators import boundary, classify, elect, lift, measure, partition, relate, report, score, semantics
 from ..sources import tables, trees, triples
 from ..streaming import windows
+from . import experiments
 from . import oracles as O
 from . import planner
 from . import workloads as W
@@ -582,6 +583,16 @@ def _(spark, d):
     return measure.compactness(spark, r.graph, len(r.entities), len(relate.paths(r.graph, [e.root for e in r.entities], include_self=False)[0]))
 
 
+@query("m4_workloads")
+def _(spark, d):
+    return experiments.compactness(spark, d, ["order documents", "conversations", "pages", "auction", "untyped triples"], e_max=3)
+
+
+@query("m7_stage_seconds")
+def _(spark, d):
+    return experiments.scaling(spark, [d], ["auction"])
+
+
 @query("m5_rank_table", "WITH r(evaluator, dataset, method, rank) AS (VALUES (1, 'json', 'a', 1), (1, 'json', 'b', 2), (2, 'json', 'a', 4), (2, 'json', 'b', 1), (1, 'xml', 'a', 3), (1, 'xml', 'b', 5)) SELECT coalesce(dataset, 'total') AS dataset, method, count(*) FILTER (rank = 1) AS first, count(*) FILTER (rank <= 3) AS top3 FROM r GROUP BY GROUPING SETS ((method, dataset), (method))")
 def _(spark, d):
     return measure.rank_table(rows(spark, [(1, "json", "a", 1), (1, "json", "b", 2), (2, "json", "a", 4), (2, "json", "b", 1), (1, "xml", "a", 3), (1, "xml", "b", 5)], "evaluator int, dataset string, method string, rank int"))

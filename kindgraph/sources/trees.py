@@ -14,6 +14,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from .. import ship
 from ..graph import Graph
 
 #: Elements that have no end tag, and those whose content is raw text.
@@ -102,6 +103,7 @@ def _graph(df: DataFrame, key: str, col: str, walk) -> Graph:
     from pyspark.sql.pandas.types import to_arrow_schema
     from pyspark.sql.types import StructType
 
+    ship(df.sparkSession)
     schema = StructType.fromDDL(_SCHEMA)
     arrow = to_arrow_schema(schema)
 
@@ -152,6 +154,7 @@ def link_ids(g: Graph, refs: list[tuple[str, str, str, str]], values: DataFrame)
 
 def attribute_values(df: DataFrame, key: str, col: str, names: tuple[str, ...]) -> DataFrame:
     """(node_id, attr, value) of the named attributes, numbered as from_markup does."""
+    ship(df.sparkSession)
 
     def run(batches):
         for b in batches:
