@@ -12,6 +12,8 @@ from pyspark.sql import functions as F
 from pyspark.sql.pandas.types import to_arrow_schema
 from pyspark.sql.types import StructType
 
+from kindgraph import ship
+
 #: Upper-case and lower-case ASCII letters, for lower-casing A-Z alone.
 UPPER, LOWER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"
 #: White space that separates words, as a Java and RE2 character class.
@@ -66,6 +68,7 @@ def fresh(df: DataFrame, *names: str) -> list[str]:
 
 def arrow_rows(df: DataFrame, fn: Callable[[Iterator[pa.RecordBatch]], Iterator[dict]], schema: str | StructType) -> DataFrame:
     """mapInArrow where fn yields a dict of Python lists or Arrow arrays for each batch it wants to send. fn gets batches of a few MB, so what it makes of one stays small too."""
+    ship(df.sparkSession)
     if isinstance(schema, str):
         schema = StructType.fromDDL(schema)
     arrow = to_arrow_schema(schema)
