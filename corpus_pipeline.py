@@ -13,15 +13,15 @@ from pyspark.sql import functions as F
 from kindgraph.llm import bpe, common, mixing, quality, simhash
 
 
-def _stored(spark: SparkSession, docs: DataFrame, key: str) -> DataFrame:
-    """docs with a row number, as a table: decisions are joined to rows by it, so repeated ids do no harm."""
-    return common.saved(docs.withColumn(key, F.monotonically_increasing_id()), "rows")
+def _numbered(docs: DataFrame, key: str) -> DataFrame:
+    """docs with a row number: decisions are joined to rows by it, so repeated ids do no harm. Stages read written tables, whose scans number rows alike."""
+    return docs.withColumn(key, F.monotonically_increasing_id())
 
 
 def quality_rules(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents that pass the base rules and are no outliers of their language and source."""
     (key,) = common.fresh(docs, "row")
-    rows = _stored(spark, docs, key)
+    rows = _numbered(docs, key)
     kept = quality.judged(rows, id_col=key).where("kept").select(F.col("doc_id").alias(key))
     return rows.join(kept, key, "left_semi").drop(key)
 
@@ -34,7 +34,7 @@ def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFr
 def source_weights(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents by the budgets of domains, languages and sources; a document that is taken more than once is there as often."""
     key, copies = common.fresh(docs, "row", "copies")
-    rows = _stored(spark, docs, key)
+    rows = _numbered(docs, key)
     taken = mixing.mixed(rows, mixing.domain_of(F.coalesce(F.col("source"), F.lit(""))), share_percent=80, epochs=1, weights=mixing.WEIGHTS, id_col=key).select(F.col("doc_id").alias(key), F.col("copies").alias(copies))
     return rows.join(taken, key).withColumn(copies, F.explode(F.array_repeat(F.lit(1), F.col(copies)))).drop(key, copies)
 

@@ -9,7 +9,7 @@ What meets is held to the budgets of the longer chains and only then to the full
 
 Equal fingerprints are merged before, so exact copies make no pairs at all. A key that more than `dense`
 different fingerprints share (many near copies of one text) is taken out of the join: its
-fingerprints are compared in blocks of `block`, each pair of blocks a task of its own, and a block pair returns a
+fingerprints meet instead in groups by whole segments, compared in blocks of `block`, each two blocks a task of its own, which returns a
 spanning forest of the links it found, not the links. No link between different fingerprints is lost to it, and no
 task holds more than two blocks.
 
@@ -112,88 +112,94 @@ class Ring:
         return out
 
 
-def forest(a: np.ndarray, b: np.ndarray, tau: int, node_a: np.ndarray | None = None, node_b: np.ndarray | None = None, sig_a: np.ndarray | None = None, sig_b: np.ndarray | None = None, least: float = 0.0) -> tuple[np.ndarray, np.ndarray]:
-    """Edges that connect what links between a and b connect: each node and the smallest it reaches. Without nodes, fingerprints are the nodes."""
-    node_a, node_b = (a, b) if node_a is None else (node_a, node_b)
-    nodes, at = np.unique(np.concatenate([node_a, node_b]), return_inverse=True)
-    x, y = at[:len(a)], at[len(a):]
-    us, vs = [], []
-    for i in range(0, len(a), 256):
-        p, q = np.nonzero(np.bitwise_count(a[i:i + 256, None] ^ b[None, :]) <= tau)
+def forest(fp: np.ndarray, node: np.ndarray, tau: int, sig: np.ndarray | None = None, least: float = 0.0) -> tuple[np.ndarray, np.ndarray]:
+    """Edges that connect what the links between nodes connect: each node and the smallest it reaches. Pairs that are connected already are not held to their signatures any more."""
+    order = np.argsort(node, kind="stable")
+    fp, node = fp[order], node[order]
+    sig = None if sig is None else sig[order]
+    n = len(node)
+    label = np.arange(n)
+    i, step = 0, 16
+    while i < n:
+        p, q = np.nonzero(np.bitwise_count(fp[i:i + step, None] ^ fp[None, :]) <= tau)
         p += i
-        if sig_a is not None:
-            ok = np.concatenate([(sig_a[p[k:k + 65536]] == sig_b[q[k:k + 65536]]).mean(axis=1) >= least for k in range(0, len(p), 65536)]) if len(p) else np.empty(0, bool)
-            p, q = p[ok], q[ok]
-        us.append(x[p])
-        vs.append(y[q])
-    u, v = (np.concatenate(z) if z else np.empty(0, int) for z in (us, vs))
-    label = np.arange(len(nodes))
-    while len(u):
-        low = np.minimum(label[u], label[v])
-        new = label.copy()
-        np.minimum.at(new, u, low)
-        np.minimum.at(new, v, low)
-        new = new[new]
-        if (new == label).all():
-            break
-        label = new
-    moved = np.flatnonzero(label != np.arange(len(nodes)))
-    return nodes[moved], nodes[label[moved]]
-
-
-def links(prints: DataFrame, tau: int, m: int, dense: int, block: int, signatures: DataFrame | None = None, least: float = 0.0) -> DataFrame:
-    """Edges (a, b) between different nodes of prints (node, fp) that have the same components as all links of at most tau bits.
-
-    With signatures (node, sig), a link must also agree in `least` of their 16-bit places.
-    """
+        far = label[p] != label[q]
+        p, q = p[far], q[far]
+        for k in range(0, len(p), 32768):
+            u, v = p[k:k + 32768], q[k:k + 32768]
+            far = label[u] != label[v]
+            u, v = u[far], v[far]
+            if sig is not None and len(u):
+                ok = (sig[u] == sig[v]).mean(axis=1) >= least
+                u, v = u[ok], v[ok]
+            while len(u):
+                x, y = label[u], label[v]
+                new = np.arange(n)
+                np.minimum.at(new, np.maximum(x, y), np.minimum(x, y))
+                if (x == y).all():
+                    break
+                while (new[new] != new).any():
+                    new = new[new]
+                label = new[label]
+        i, step = i + step, min(2 * step, 256)
+    moved = np.flatnonzero(label != np.arange(n))
+    return node[moved], node[label[moved]]
+
+
+def candidates(prints: DataFrame, tau: int, m: int, dense: int) -> tuple[DataFrame, DataFrame]:
+    """(a, b) of different nodes of prints (node, fp) that differ in at most tau bits, found by chains; and the nodes that meet others in a key of more than `dense` nodes, whose pairs are not listed."""
     ring = Ring(tau, m)
     homes = prints.select("node", "fp", F.explode(ring.homes(F.col("fp"))).alias("key"))
     visits = prints.select("node", "fp", F.explode(ring.visits(F.col("fp"))).alias("key"))
-    crowded = saved(homes.groupBy("key").agg(F.count("*").alias("n")).where(F.col("n") > dense), "dense-keys")
-    any_dense = not crowded.isEmpty()
-    sparse = homes.join(crowded.select("key"), "key", "left_anti") if any_dense else homes
+    crowded = saved(homes.groupBy("key").agg(F.count("*").alias("n")).where(F.col("n") > dense).select("key"), "dense-keys")
+    sparse = homes.join(crowded, "key", "left_anti")
     right = sparse.select(F.col("node").alias("b"), F.col("fp").alias("fb"), "key")
     left = lambda df, home: df.select(F.col("node").alias("a"), F.col("fp").alias("fa"), "key", F.lit(home).alias("home"))
     a, b = F.col("fa"), F.col("fb")
-    met = left(sparse, True).unionByName(left(visits, False)).join(right, "key").where((~F.col("home") | (F.col("a") < F.col("b"))) & ring.chained(a, b) & (F.bit_count(a.bitwiseXOR(b)) <= tau)).select("a", "b")
-    if signatures is not None:
-        met = _agreeing(met.distinct(), signatures, least)
-    return met.unionByName(_dense_links(homes, visits, crowded, tau, block, signatures, least)) if any_dense else met
+    met = left(sparse, True).unionByName(left(visits, False)).join(right, "key").where((~F.col("home") | (F.col("a") < F.col("b"))) & ring.chained(a, b) & (F.bit_count(a.bitwiseXOR(b)) <= tau)).select("a", "b").distinct()
+    if crowded.isEmpty():
+        return met, prints.select("node").limit(0)
+    return met, saved(homes.select("node", "key").unionByName(visits.select("node", "key")).join(crowded, "key", "left_semi").select("node").distinct(), "dense-nodes")
 
 
-def _agreeing(pairs: DataFrame, signatures: DataFrame, least: float) -> DataFrame:
-    side = lambda n: signatures.select(F.col("node").alias(n), F.col("sig").alias("sig_" + n))
+def dense_links(prints: DataFrame, nodes: DataFrame, tau: int, m: int, block: int, signatures: DataFrame | None = None, least: float = 0.0) -> DataFrame:
+    """Edges that connect as all links among nodes do. Two of them that link share a whole segment, so they meet in one of m groups; a large group is dealt into blocks, and each two blocks are a task."""
+    ring = Ring(tau, m)
+    own = prints.join(nodes, "node", "left_semi").select("node", "fp")
+    if signatures is not None:
+        own = own.join(signatures, "node")
+    keys = [F.lit(i).cast("long") * (1 << 32) + ring.segment(F.col("fp"), i) for i in range(m)]
+    rows = own.withColumn("key", F.explode(F.array(*keys)))
+    sizes = own.select(F.explode(F.array(*keys)).alias("key")).groupBy("key").agg(F.count("*").alias("n")).where("n > 1").select("key", F.ceil(F.col("n") / block).cast("int").alias("p"))
+    dealt = rows.join(sizes, "key").withColumn("h", F.pmod(F.xxhash64("node"), F.col("p")).cast("int")).withColumn("o", F.explode(F.sequence(F.lit(0), F.col("p") - 1)))
+    dealt = dealt.withColumn("x", F.least("h", "o")).withColumn("y", F.greatest("h", "o")).drop("h", "o", "p")
+    signed = signatures is not None
 
-    def run(batches):
-        for x in batches:
-            same = [(np.frombuffer(p, "<u2") == np.frombuffer(q, "<u2")).mean() >= least for p, q in zip(x.column(2).to_pylist(), x.column(3).to_pylist())]
-            keep = np.flatnonzero(same)
-            yield {"a": x.column(0).take(pa.array(keep)), "b": x.column(1).take(pa.array(keep))}
+    def compare(pdf: pd.DataFrame) -> pd.DataFrame:
+        sig = np.frombuffer(b"".join(pdf["sig"]), "<u2").reshape(len(pdf), -1) if signed and len(pdf) else None
+        u, v = forest(pdf["fp"].to_numpy(np.int64), pdf["node"].to_numpy(np.int64), tau, sig, least)
+        return pd.DataFrame({"a": u, "b": v})
 
-    return arrow_rows(pairs.join(side("a"), "a").join(side("b"), "b").select("a", "b", "sig_a", "sig_b"), run, "a long, b long")
+    return dealt.groupBy("key", "x", "y").applyInPandas(compare, "a long, b long")
 
 
-def _dense_links(homes: DataFrame, visits: DataFrame, crowded: DataFrame, tau: int, block: int, signatures: DataFrame | None, least: float) -> DataFrame:
-    guests = visits.join(crowded.select("key"), "key", "left_semi")
-    guests = guests.unionByName(homes.join(crowded.select("key"), "key", "left_semi"))
-    sizes = crowded.join(guests.groupBy("key").agg(F.count("*").alias("g")), "key").select("key", F.ceil(F.col("n") / block).cast("int").alias("p"), F.ceil(F.col("g") / block).cast("int").alias("q"))
+def links(prints: DataFrame, tau: int, m: int, dense: int, block: int) -> DataFrame:
+    """Edges (a, b) between different nodes of prints (node, fp) that have the same components as all links of at most tau bits."""
+    met, nodes = candidates(prints, tau, m, dense)
+    return met if nodes.isEmpty() else met.unionByName(dense_links(prints, nodes, tau, m, block))
 
-    def deal(df, own, other, x, y, home):
-        if signatures is not None:
-            df = df.join(signatures, "node")
-        part = F.pmod(F.xxhash64("node"), F.col(own)).cast("int")
-        return df.join(sizes, "key").select("key", "node", "fp", *(["sig"] if signatures is not None else []), part.alias(x), F.explode(F.sequence(F.lit(0), F.col(other) - 1)).alias(y), F.lit(home).alias("home"))
 
-    both = deal(homes, "p", "q", "x", "y", True).unionByName(deal(guests, "q", "p", "y", "x", False))
-    signed = signatures is not None
+def agreeing(pairs: DataFrame, signatures: DataFrame, least: float) -> DataFrame:
+    """The pairs whose signatures (node, sig) agree in `least` of their 16-bit places."""
+    side = lambda n: signatures.select(F.col("node").alias(n), F.col("sig").alias("sig_" + n))
 
-    def compare(pdf: pd.DataFrame) -> pd.DataFrame:
-        fp, node, home = pdf["fp"].to_numpy(np.int64), pdf["node"].to_numpy(np.int64), pdf["home"].to_numpy(bool)
-        sig = np.frombuffer(b"".join(pdf["sig"]), "<u2").reshape(len(pdf), -1) if signed and len(pdf) else None
-        u, v = forest(fp[home], fp[~home], tau, node[home], node[~home], *((None, None) if sig is None else (sig[home], sig[~home])), least)
-        return pd.DataFrame({"a": u, "b": v})
+    def run(batches):
+        for x in batches:
+            same = [(np.frombuffer(p, "<u2") == np.frombuffer(q, "<u2")).mean() >= least for p, q in zip(x.column(2).to_pylist(), x.column(3).to_pylist())]
+            keep = pa.array(np.flatnonzero(same))
+            yield {"a": x.column(0).take(keep), "b": x.column(1).take(keep)}
 
-    return both.groupBy("key", "x", "y").applyInPandas(compare, "a long, b long")
+    return arrow_rows(pairs.join(side("a"), "a").join(side("b"), "b").select("a", "b", "sig_a", "sig_b"), run, "a long, b long")
 
 
 def near_duplicates(docs: DataFrame, tau: int = 4, words_per_shingle: int = 5, m: int | None = None, dense: int = 64, block: int = 2048, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
@@ -244,30 +250,41 @@ def one_of_each(docs: DataFrame, similarity: float = 0.8, words_per_shingle: int
     """docs without all but one row of each group of near copies, with the same columns.
 
     Equal texts are one group at once. Different texts are candidates if one of `tables` word fingerprints, of different seeds, differs in at most tau bits, found by pigeonring filtering; they link if their shingle sets' min-wise hashes
-    agree in `similarity` - margin of the places. Of each component the row with the smallest id stays; of rows with that id, one. A null id is larger than any other.
+    agree in `similarity` - margin of the places. Of each component the row with the smallest id stays; of rows with that id, one. A null id is larger than any other. docs is a written table, whose scans number rows alike.
     """
     uid, digest = fresh(docs, "row", "text_digest")
-    rows = saved(docs.withColumn(uid, F.monotonically_increasing_id()).withColumn(digest, F.sha2(F.coalesce(F.col(f"`{text_col}`"), F.lit("")), 256)), "rows")
+    text = F.coalesce(F.col(f"`{text_col}`"), F.lit(""))
+    rows = docs.withColumn(uid, F.monotonically_increasing_id())  # the same in every scan of a written table
     rank = F.struct(F.col(f"`{id_col}`").isNull().alias("none"), F.col(f"`{id_col}`").alias("id"), F.col(uid).alias("node"))
-    texts = saved(rows.groupBy(digest).agg(F.min(rank).alias("r")).select("r.node", "r.none", "r.id"), "texts")
-    lead = rows.select(F.col(uid).alias("node"), F.coalesce(F.col(f"`{text_col}`"), F.lit("")).alias("text")).join(texts.select("node"), "node", "left_semi")
+    texts = saved(rows.groupBy(F.unhex(F.sha2(text, 256)).alias(digest)).agg(F.min(rank).alias("r")).select("r.node", "r.none", "r.id"), "texts")
 
     def run(batches):
         for b in batches:
             words = [t.lower().split() for t in utf8(b.column(1))]
             yield {"node": b.column(0), "sig": [min_hashes(w, words_per_shingle, places) for w in words]} | {f"f{i}": [word_fingerprint(w, SEED + i) for w in words] for i in range(tables)}
 
-    prints = saved(arrow_rows(lead, run, "node long, sig binary, " + ", ".join(f"f{i} long" for i in range(tables))), "word-fingerprints", compression="zstd")
-    signatures = prints.select("node", "sig")
-    edges = None
+    every = arrow_rows(rows.select(F.col(uid).alias("node"), text.alias("text")), run, "node long, sig binary, " + ", ".join(f"f{i} long" for i in range(tables)))
+    prints = saved(every.join(texts.select("node"), "node", "left_semi"), "word-fingerprints", compression="zstd")
+    met = involved = None
+    crowds = []
     for i in range(tables):
-        found = saved(links(prints.select("node", F.col(f"f{i}").alias("fp")), tau, tau + 1, dense, block, signatures, similarity - margin), "links")
-        edges = found if edges is None else edges.unionByName(found)
+        own = prints.select("node", F.col(f"f{i}").alias("fp"))
+        pairs, nodes = candidates(own, tau, tau + 1, dense)
+        pairs = saved(pairs, "candidates")
+        crowds.append((own, nodes))
+        met = pairs if met is None else met.unionByName(pairs)
+        of = pairs.select(F.explode(F.array("a", "b")).alias("node")).unionByName(nodes)
+        involved = of if involved is None else involved.unionByName(of)
+    signatures = saved(prints.select("node", "sig").join(involved.distinct(), "node", "left_semi"), "signatures", compression="zstd")
+    edges = agreeing(met.distinct(), signatures, similarity - margin)
+    for own, nodes in crowds:
+        if not nodes.isEmpty():
+            edges = edges.unionByName(dense_links(own, nodes, tau, tau + 1, block, signatures, similarity - margin))
     labels = saved(components(edges), "labels")
     best = labels.join(texts, "node").groupBy("label").agg(F.min(F.struct("none", "id", "node")).alias("r")).select(F.col("r.node").alias("node"))
     gone = labels.select("node").join(best, "node", "left_anti")
     stay = texts.select("node").join(gone, "node", "left_anti").select(F.col("node").alias(uid))
-    return rows.join(stay, uid, "left_semi").drop(uid, digest)
+    return rows.join(stay, uid, "left_semi").drop(uid)
 
 
 def query(spark: SparkSession, sf_dir: str) -> DataFrame:
