@@ -169,11 +169,15 @@ def dense_links(prints: DataFrame, nodes: DataFrame, tau: int, m: int, block: in
     if signatures is not None:
         own = own.join(signatures, "node")
     keys = [F.lit(i).cast("long") * (1 << 32) + ring.segment(F.col("fp"), i) for i in range(m)]
-    rows = own.withColumn("key", F.explode(F.array(*keys)))
-    sizes = own.select(F.explode(F.array(*keys)).alias("key")).groupBy("key").agg(F.count("*").alias("n")).where("n > 1").select("key", F.ceil(F.col("n") / block).cast("int").alias("p"))
+    sizes = own.select(F.explode(F.array(*keys)).alias("key")).groupBy("key").agg(F.count("*").alias("n"))
+    return in_blocks(own.withColumn("key", F.explode(F.array(*keys))), sizes, tau, block, least, signatures is not None)
+
+
+def in_blocks(rows: DataFrame, sizes: DataFrame, tau: int, block: int, least: float, signed: bool) -> DataFrame:
+    """Edges that connect as all links do between rows (node, fp, perhaps sig, key) of one key. sizes: (key, n), how many rows a key has; a large group is dealt into blocks, and each two blocks are a task."""
+    sizes = sizes.where("n > 1").select("key", F.ceil(F.col("n") / block).cast("int").alias("p"))
     dealt = rows.join(sizes, "key").withColumn("h", F.pmod(F.xxhash64("node"), F.col("p")).cast("int")).withColumn("o", F.explode(F.sequence(F.lit(0), F.col("p") - 1)))
     dealt = dealt.withColumn("x", F.least("h", "o")).withColumn("y", F.greatest("h", "o")).drop("h", "o", "p")
-    signed = signatures is not None
 
     def compare(pdf: pd.DataFrame) -> pd.DataFrame:
         sig = np.frombuffer(b"".join(pdf["sig"]), "<u2").reshape(len(pdf), -1) if signed and len(pdf) else None
@@ -246,11 +250,65 @@ def min_hashes(words: list[bytes], k: int, size: int) -> bytes:
     return ((low * np.uint64(0x9E3779B97F4A7C15)) >> np.uint64(48)).astype("<u2").tobytes()
 
 
-def one_of_each(docs: DataFrame, similarity: float = 0.8, words_per_shingle: int = 5, tables: int = 4, tau: int = 4, places: int = 256, margin: float = 0.02, dense: int = 64, block: int = 2048, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+def shingle_set(words: list[bytes], k: int) -> np.ndarray:
+    """The sorted hashes of the k-word shingles; a text without words has one of its own."""
+    import xxhash
+
+    n = max(1, len(words) - k + 1)
+    return np.array(sorted({xxhash.xxh64_intdigest(b" ".join(words[i:i + k]), SEED) for i in range(n)} if words else {0}), "<u8")
+
+
+def banded(signatures: DataFrame, bands: int, width: int, crowd: int) -> tuple[DataFrame, DataFrame, DataFrame]:
+    """Of signatures (node, sig), nodes that agree in all `width` places of one of `bands` bands: pairs (a, b) from groups of at most `crowd` nodes, and (node, key) and (key, n) of the larger groups."""
+    keys = [F.xxhash64(F.lit(i), F.substring("sig", 1 + 2 * width * i, 2 * width)) for i in range(bands)]
+    keyed = signatures.select("node", F.explode(F.array(*keys)).alias("key"))
+    sizes = saved(keyed.groupBy("key").agg(F.count("*").alias("n")).where("n > 1"), "band-sizes")
+    few = keyed.join(sizes.where(F.col("n") <= crowd), "key").groupBy("key").agg(F.sort_array(F.collect_list("node")).alias("all"))
+    pairs = F.flatten(F.transform("all", lambda x, i: F.transform(F.slice("all", i + 2, crowd), lambda y: F.struct(x.alias("a"), y.alias("b")))))
+    crowded = sizes.where(F.col("n") > crowd)
+    return few.select(pairs.alias("p")).distinct().select(F.explode("p").alias("p")).select("p.a", "p.b").distinct(), keyed.join(crowded, "key").select("node", "key"), crowded
+
+
+def sets_of(rows: DataFrame, nodes: DataFrame, k: int) -> DataFrame:
+    """(node, shingles) of those rows (node, text) whose node is in nodes. Which are is sent to the scan as a bit for each row, so no text is shuffled."""
+    bucket, place = F.bitmap_bucket_number("node"), F.bitmap_bit_position("node")
+    bits = nodes.groupBy(bucket.alias("bucket")).agg(F.bitmap_construct_agg(place).alias("bits"))
+    byte = F.conv(F.hex(F.substr("bits", (F.floor(place / 8) + 1).cast("int"), F.lit(1))), 16, 10).cast("int")
+    known = rows.join(F.broadcast(bits), bucket == F.col("bucket")).where(F.getbit(byte, (place % 8).cast("int")) == 1).select("node", "text")
+
+    def run(batches):
+        for b in batches:
+            yield {"node": b.column(0), "shingles": [shingle_set(t.lower().split(), k).tobytes() for t in utf8(b.column(1))]}
+
+    return arrow_rows(known, run, "node long, shingles binary")
+
+
+def alike(pairs: DataFrame, sets: DataFrame, similarity: float) -> DataFrame:
+    """The pairs (a, b) whose shingle sets (node, shingles) have a Jaccard coefficient of `similarity` or more."""
+    side = lambda n: sets.select(F.col("node").alias(n), F.col("shingles").alias("of_" + n))
+
+    def run(batches):
+        for x in batches:
+            keep = []
+            for i, (p, q) in enumerate(zip(x.column(2).to_pylist(), x.column(3).to_pylist())):
+                p, q = np.frombuffer(p, "<u8"), np.frombuffer(q, "<u8")
+                both = len(np.intersect1d(p, q, assume_unique=True))
+                if both >= similarity * (len(p) + len(q) - both) - 1e-9:
+                    keep.append(i)
+            keep = pa.array(keep, pa.int64())
+            yield {"a": x.column(0).take(keep), "b": x.column(1).take(keep)}
+
+    return arrow_rows(pairs.join(side("a"), "a").join(side("b"), "b").select("a", "b", "of_a", "of_b"), run, "a long, b long")
+
+
+def one_of_each(docs: DataFrame, similarity: float = 0.8, words_per_shingle: int = 5, tables: int = 4, tau: int = 4, places: int = 256, margin: float = 0.02, dense: int = 64, block: int = 2048, id_col: str = "doc_id", text_col: str = "text", band: int = 6, crowd: int = 8, doubt: float = 0.12) -> DataFrame:
     """docs without all but one row of each group of near copies, with the same columns.
 
-    Equal texts are one group at once. Different texts are candidates if one of `tables` word fingerprints, of different seeds, differs in at most tau bits, found by pigeonring filtering; they link if their shingle sets' min-wise hashes
-    agree in `similarity` - margin of the places. Of each component the row with the smallest id stays; of rows with that id, one. A null id is larger than any other. docs is a written table, whose scans number rows alike.
+    Equal texts are one group at once. Different texts are candidates if all `band` places of one of the places // band bands of their shingle sets' min-wise hashes agree, which
+    at a Jaccard coefficient of 0.8 fails for three pairs in a million; or if one of `tables` word fingerprints, of different seeds, differs in at most tau bits, found by pigeonring filtering.
+    A candidate whose min-wise hashes agree in `similarity` - doubt of the places links if the shingle sets themselves have a coefficient of `similarity`. In groups that more than
+    `crowd` texts share a band in, or `dense` a fingerprint's key, texts link if the min-wise hashes agree in `similarity` - margin.
+    Of each component the row with the smallest id stays; of rows with that id, one. A null id is larger than any other. docs is a written table, whose scans number rows alike.
     """
     uid, digest = fresh(docs, "row", "text_digest")
     text = F.coalesce(F.col(f"`{text_col}`"), F.lit(""))
@@ -263,20 +321,28 @@ def one_of_each(docs: DataFrame, similarity: float = 0.8, words_per_shingle: int
             words = [t.lower().split() for t in utf8(b.column(1))]
             yield {"node": b.column(0), "sig": [min_hashes(w, words_per_shingle, places) for w in words]} | {f"f{i}": [word_fingerprint(w, SEED + i) for w in words] for i in range(tables)}
 
-    every = arrow_rows(rows.select(F.col(uid).alias("node"), text.alias("text")), run, "node long, sig binary, " + ", ".join(f"f{i} long" for i in range(tables)))
+    numbered = rows.select(F.col(uid).alias("node"), text.alias("text"))
+    every = arrow_rows(numbered, run, "node long, sig binary, " + ", ".join(f"f{i} long" for i in range(tables)))
     prints = saved(every.join(texts.select("node"), "node", "left_semi"), "word-fingerprints", compression="zstd")
-    met = involved = None
+    pairs, shared, sizes = banded(prints.select("node", "sig"), places // band, band, crowd)
+    met = saved(pairs, "candidates")
+    shared = saved(shared, "crowds")
+    involved = met.select(F.explode(F.array("a", "b")).alias("node")).unionByName(shared.select("node"))
     crowds = []
     for i in range(tables):
         own = prints.select("node", F.col(f"f{i}").alias("fp"))
         pairs, nodes = candidates(own, tau, tau + 1, dense)
         pairs = saved(pairs, "candidates")
         crowds.append((own, nodes))
-        met = pairs if met is None else met.unionByName(pairs)
-        of = pairs.select(F.explode(F.array("a", "b")).alias("node")).unionByName(nodes)
-        involved = of if involved is None else involved.unionByName(of)
+        met = met.unionByName(pairs)
+        involved = involved.unionByName(pairs.select(F.explode(F.array("a", "b")).alias("node"))).unionByName(nodes)
     signatures = saved(prints.select("node", "sig").join(involved.distinct(), "node", "left_semi"), "signatures", compression="zstd")
-    edges = agreeing(met.distinct(), signatures, similarity - margin)
+    likely = saved(agreeing(met.distinct(), signatures, similarity - doubt), "likely")
+    sets = saved(sets_of(numbered, likely.select(F.explode(F.array("a", "b")).alias("node")), words_per_shingle), "shingles")
+    edges = alike(likely, sets, similarity)
+    if not shared.isEmpty():
+        signed = shared.join(signatures, "node").withColumn("fp", F.lit(0).cast("long"))
+        edges = edges.unionByName(in_blocks(signed, sizes, tau, block, similarity - margin, True))
     for own, nodes in crowds:
         if not nodes.isEmpty():
             edges = edges.unionByName(dense_links(own, nodes, tau, tau + 1, block, signatures, similarity - margin))

@@ -151,6 +151,39 @@ def test_one_of_each(spark):
     assert sorted(r.doc_id for r in out.collect()) == [100, 101, 102, 103, 104, 105, 111]
 
 
+def edited(rng, text, kind):
+    w = text.split()
+    n = len(w)
+    if kind.startswith("cut"):
+        return " ".join(w[:int(n * float(kind[4:]))])
+    if kind == "swap":
+        i = n * 9 // 10
+        return " ".join(w[i:] + w[:i])
+    if kind == "end":
+        return " ".join(w[:-n // 14] + words(rng, n // 14).split())
+    for i in rng.sample(range(n), max(1, n // 60)):
+        w[i] = "edit" + words(rng, 1)
+    return " ".join(w)
+
+
+@pytest.mark.parametrize("crowd", [8, 1])
+def test_one_of_each_finds_every_kind_of_edit(spark, crowd):
+    rng = random.Random(11)
+    kinds = ["cut 0.82", "cut 0.86", "cut 0.9", "cut 0.95", "swap", "end", "scattered"]
+    pairs = [(t, edited(rng, t, k), k) for k in kinds for t in (words(rng, rng.randint(60, 600)) for _ in range(30))]
+    jaccard = []
+    for a, b, _ in pairs:
+        x, y = (set(zip(*[w[i:] for i in range(5)])) for w in (a.split(), b.split()))
+        jaccard.append(len(x & y) / len(x | y))
+    df = common.saved(make(spark, [t for a, b, _ in pairs for t in (a, b)]), "test")
+    left = {r.doc_id for r in simhash.one_of_each(df, crowd=crowd).collect()}
+    slack = 0.0 if crowd > 1 else 0.1  # crowds are compared by min-wise hashes
+    missed = [(k, j) for i, ((_, _, k), j) in enumerate(zip(pairs, jaccard)) if j >= 0.8 + slack and 2 * i + 1 in left]
+    wrong = [(k, j) for i, ((_, _, k), j) in enumerate(zip(pairs, jaccard)) if j < 0.8 - slack and 2 * i + 1 not in left]
+    assert not missed and not wrong
+    assert {k for (_, _, k), j in zip(pairs, jaccard) if j >= 0.8} >= {*kinds} - {"cut 0.82"}
+
+
 def test_warc(spark, tmp_path):
     body = "é" * 600
     pages = spark.createDataFrame([(1, "http://a", body), (2, "http://b c\n", body), (3, None, body), (4, "u", "short"), (5, "u", "short"), (6, "u", None), (3, None, body), (None, "n", body), (7, "u", "y" * 1000)], "page_id long, url string, html string")
