@@ -130,6 +130,7 @@ class WordEncoder:
     """Ids of words between white space, as little-endian bytes of the file's width; those of words in use are kept.
 
     The tokenizer's own steps (normalise, split, byte letters) work within words, so a text's ids are its words' ids joined. Words of ASCII and Latin letters take those steps here and then the library's BPE model; any other word takes the library's whole way.
+    A text with the content of an added token, which the library finds before all else and may find across words, takes the library's way as a whole.
     """
 
     def __init__(self, path: str, width: int, most: int = 120_000):
@@ -137,7 +138,6 @@ class WordEncoder:
         from tokenizers import Tokenizer
 
         self.tokenizer = Tokenizer.from_file(path)
-        self.tokenizer.encode_special_tokens = True
         self.model, self.width = self.tokenizer.model, width
         self.words, self.pieces = Recent(self.word, most), Recent(self.piece, most)
         self.kind = "H" if width == 2 else "I"
@@ -145,6 +145,8 @@ class WordEncoder:
         #: Fixed value: the splitting pattern of this vocabulary family.
         self.split = regex.compile(r"'s|'t|'re|'ve|'m|'ll|'d|[\p{L}]+|[\p{N}]|[^\s\p{L}\p{N}]+")
         self.letters = _bytes_to_letters()
+        added = [t.content for t in self.tokenizer.get_added_tokens_decoder().values()]
+        self.added = regex.compile("|".join(map(regex.escape, added)), regex.IGNORECASE) if added else None
 
     def word(self, word: bytes) -> bytes:
         text = word.decode("utf-8")
@@ -157,6 +159,8 @@ class WordEncoder:
         return array(self.kind, [t.id for t in self.model.tokenize(letters)]).tobytes()
 
     def encode(self, text: bytes) -> bytes:
+        if self.added is not None and self.added.search(whole := text.decode("utf-8")):
+            return array(self.kind, self.tokenizer.encode(whole, add_special_tokens=False).ids).tobytes()
         return b"".join(map(self.words.__getitem__, text.split()))
 
 

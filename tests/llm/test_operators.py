@@ -67,6 +67,14 @@ def test_elias_fano_files(spark, odd, tmp_path):
     assert elias_fano.digests(make(spark, []), WORDS).count() == 0
 
 
+def test_elias_fano_added_tokens():
+    from tokenizers import Tokenizer
+
+    t, e = Tokenizer.from_file(WORDS), elias_fano.WordEncoder(WORDS, 2)
+    for x in ("a page with <|endoftext|> in it", "<|startoftext|><|endoftext|>", "one<|endoftext|>two  \n 日本", "<|EndOfText|> <|endof text|>", "plain"):
+        assert np.frombuffer(e.encode(x.encode()), "<u2").tolist() == t.encode(x, add_special_tokens=False).ids
+
+
 def test_elias_fano_boundaries():
     rng = np.random.default_rng(0)
     for n, most in ((1, 0), (5, 0), (1000, 3), (3000, 2000)):
