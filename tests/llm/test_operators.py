@@ -289,6 +289,18 @@ def test_licences(spark):
     assert licences.scanned(make(spark, [])).count() == 0 and licences.scanned(make(spark, texts), {}).where("size(matches) > 0").count() == 0
 
 
+def test_licences_in_full(spark):
+    """The ends of two texts, which shorter templates lack, belong to them."""
+    import textwrap
+
+    ends = {"BSD-2-Clause": "EVEN IF ADVISED OF THE POSSIBILITY OF SUCH DAMAGE.", "Unlicense": "please refer to <https://unlicense.org>"}
+    assert all(licences.TEMPLATES[k].endswith(v) for k, v in ends.items())
+    full = {k: v for k, v in licences.TEMPLATES.items() if not k.endswith(("-line", "-notice"))}
+    df = make(spark, [textwrap.fill(v, 72) for v in full.values()])
+    got = {r.doc_id: r.matches[0] for r in licences.scanned(df).collect()}
+    assert [(got[i].unit, got[i].licence, got[i].dice) for i in range(len(full))] == [(0, k, 1.0) for k in full]
+
+
 def test_shards(spark, tmp_path):
     df = make(spark, [f"text {i}" for i in range(400)]).withColumn("when", (F.col("doc_id") % 10).cast("int"))
     s = shards.ShardStore(spark, f"file://{tmp_path}/store", target_bytes=60_000, fan_in=3, least_bytes=2000)
