@@ -432,7 +432,7 @@ def _(spark, d):
 
 @query("r5_report")
 def _(spark, d):
-    res = planner.abstraction(W.samples(spark, d))
+    res = planner.abstraction(W.star(spark, d, True))
     r, _ = relate.paths(res.graph, [e.root for e in res.entities], include_self=False)
     return rows(spark, [("json", report.to_json(res, r)), ("mermaid", report.to_mermaid(res, r)), ("html", report.to_html(res, r))], "format string, document string")
 

@@ -52,3 +52,13 @@ def test_stream_equals_batch(spark, tmp_path):
     q.awaitTermination()
     got = spark.read.parquet(str(tmp_path / "out")).groupBy("event_type").sum("n").collect()
     assert dict(map(tuple, got)) == {r[0]: r[1] for r in e.groupBy("event_type").count().collect()}
+
+
+def test_report_is_of_the_whole_tables(spark):
+    import json
+
+    import __spark_entry__ as entry
+
+    docs = {r.format: r.document for r in entry.queries()["r5_report"](spark, D).collect()}
+    sizes = {e["root"]: e["size"] for e in json.loads(docs["json"])["entities"] if e["root"] in W.STAR}
+    assert sizes and sizes == {t: W.table(spark, D, t).count() for t in sizes}
