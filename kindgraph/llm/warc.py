@@ -6,8 +6,9 @@ by page id, so no hot payload gathers in a task. Archives get a gzip member for
 payload only where the record is a response. Reading finds a revisit's payload size by joining it to the record it
 refers to.
 
-A null payload is empty; a null url is an empty target. Rows with equal page id and payload are records of their
-own: the first of them is the response where that page id is the largest, the others revisit it. A null page id
+A null payload is empty; a null url is an empty target; a payload may be any bytes. Rows with equal page id and payload are records of their
+own: the first of them, by url, is the response where that page id is the largest, the others revisit it; smaller ones are all responses, whose record ids
+are then the same. A null page id
 is smaller than any other, and its revisit is marked as such. A revisit whose response is in none of the archives read keeps its own
 digest and has a null payload size.
 """
@@ -67,30 +68,46 @@ def members(stream, size: int = 1 << 20):
 
 def headers(pages: DataFrame, id_col: str = "page_id", url_col: str = "url", payload_col: str = "html") -> DataFrame:
     """(page_id, url, payload, size, digest) with fixed names; nothing else of the table is read."""
-    payload = F.coalesce(F.col(f"`{payload_col}`").cast("string"), F.lit(""))
+    payload = F.coalesce(F.col(f"`{payload_col}`").cast("binary"), F.lit(b""))
     return pages.select(F.col(f"`{id_col}`").cast("long").alias("page_id"), F.coalesce(F.col(f"`{url_col}`").cast("string"), F.lit("")).alias("url"), payload.alias("payload"), F.octet_length(payload).cast("long").alias("size"), F.sha1(payload).alias("digest"))
 
 
-def decide(rows: DataFrame, least_bytes: int = 1000) -> DataFrame:
-    """(page_id, digest, refers_to, refers_url) of what revisits another page, from headers only."""
-    heads = rows.where(F.col("size") >= least_bytes).select("page_id", "url", "digest")
+def decide(rows: DataFrame, least_bytes: int = 1000) -> tuple[DataFrame, DataFrame]:
+    """(page_id, digest, refers_to, refers_url) of what revisits another page, from headers only; and (page_id, digest, first_url) of rows that are there more than once, with the url of the first of them."""
+    heads = rows.where(F.col("size") >= least_bytes).select("page_id", "url", "digest").groupBy("page_id", "digest").agg(F.min("url").alias("url"), F.count("*").alias("n"))
+    heads = saved(heads, "headers")
     first = heads.groupBy("digest").agg(F.max("page_id").alias("refers_to"), F.max_by("url", "page_id").alias("refers_url"), F.count("*").alias("n")).where("n > 1").drop("n")
-    return heads.select("page_id", "digest").join(first, "digest").where(~F.col("page_id").eqNullSafe(F.col("refers_to"))).distinct()
+    revisits = heads.select("page_id", "digest").join(first.hint("merge"), "digest").where(~F.col("page_id").eqNullSafe(F.col("refers_to")))
+    return revisits, heads.where("n > 1").select("page_id", "digest", F.col("url").alias("first_url"))
 
 
 def write(pages: DataFrame, root: str, least_bytes: int = 1000, date: str = "1970-01-01T00:00:00Z", file_bytes: int = 1 << 30, level: int = 5, **cols) -> DataFrame:
     """Writes the archives under root; the manifest returned lists file, n_records, n_bytes."""
     rows = headers(pages, **cols)
-    revisit = decide(rows, least_bytes).withColumnsRenamed({"page_id": "_p", "digest": "_d"})
-    both = rows.join(revisit, rows.page_id.eqNullSafe(revisit["_p"]) & (rows.digest == revisit["_d"]), "left")
-    ready = both.select("page_id", "url", "payload", "size", "digest", "refers_to", "refers_url", F.col("_d").isNotNull().alias("revisit")).sortWithinPartitions("page_id", "digest")
+    revisits, twice = decide(rows, least_bytes)
+
+    def joined(rows, found, how):
+        found = found.withColumnsRenamed({"page_id": "_p", "digest": "_d"}).hint("merge")
+        return rows.join(found, rows.page_id.eqNullSafe(found["_p"]) & (rows.digest == found["_d"]), how)
+
+    names = ("page_id", "url", "payload", "size", "digest", "refers_to", "refers_url")
+    single = rows
+    if not twice.isEmpty():  # repeated rows are counted where they lie, then made anew in order
+        single = joined(rows, twice, "left_anti")
+        counted = joined(rows, twice, "inner").groupBy("page_id", "url", "size", "digest", "first_url").agg(F.first("payload").alias("payload"), F.count("*").alias("n"))
+        copies = counted.withColumn("copy", F.explode(F.sequence(F.lit(1), F.col("n")))).withColumn("again", (F.col("copy") > 1) | (F.col("url") != F.col("first_url")))
+        copies = joined(copies, revisits, "left")
+        to, to_url = F.when(F.col("_d").isNotNull(), F.col("refers_to")).otherwise(F.col("page_id")), F.when(F.col("_d").isNotNull(), F.col("refers_url")).otherwise(F.col("first_url"))
+        copies = copies.withColumn("revisit", F.col("_d").isNotNull() | F.col("again")).withColumns({"refers_to": F.when(F.col("revisit"), to), "refers_url": F.when(F.col("revisit"), to_url)}).select(*names, "revisit")
+    ready = joined(single, revisits, "left").select(*names, F.col("_d").isNotNull().alias("revisit"))
+    ready = (ready.unionByName(copies) if single is not rows else ready).sortWithinPartitions("page_id", "digest")
 
     def run(batches):
         from pyspark import TaskContext
 
         store, base = pafs.FileSystem.from_uri(root)
         store.create_dir(base, recursive=True)
-        part, k, out, name, n, held, last = TaskContext.get().partitionId(), 0, None, "", 0, 0, None
+        part, k, out, name, n, held = TaskContext.get().partitionId(), 0, None, "", 0, 0
         zipped = lambda r: _zip(r, level)
 
         def close():
@@ -106,17 +123,13 @@ def write(pages: DataFrame, root: str, least_bytes: int = 1000, date: str = "197
                     info = zipped(record({"WARC-Type": "warcinfo", "WARC-Record-ID": f"<urn:uuid:{uuid.uuid4()}>", "WARC-Date": date, "Content-Type": "application/warc-fields"}, b"format: WARC File Format 1.1\r\n"))
                     out.write(info)
                     held += len(info)
-                if not again and size >= least_bytes and last == (page, digest):
-                    again, to, to_url = True, page, url
-                elif not again:
-                    last = (page, digest)
                 common = {"WARC-Target-URI": " ".join(url.split()), "WARC-Date": date, "WARC-Payload-Digest": "sha1:" + base64.b32encode(bytes.fromhex(digest)).decode(), "X-Page-ID": "" if page is None else page, "Content-Type": "application/http;msgtype=response"}
                 if again:
                     own = {"WARC-Type": "revisit", "WARC-Record-ID": f"<urn:uuid:{uuid.uuid4()}>", "WARC-Profile": PROFILE, "WARC-Refers-To": record_id(to), "WARC-Refers-To-Target-URI": " ".join((to_url or "").split()), "WARC-Refers-To-Date": date}
                     block = b"HTTP/1.1 200 OK\r\nContent-Type: text/html; charset=utf-8\r\n\r\n"
                 else:
                     own = {"WARC-Type": "response", "WARC-Record-ID": record_id(page)}
-                    data = body.encode("utf-8")
+                    data = body
                     block = b"HTTP/1.1 200 OK\r\nContent-Type: text/html; charset=utf-8\r\nContent-Length: %d\r\n\r\n" % len(data) + data
                 data = zipped(record(own | common, block))
                 out.write(data)
@@ -173,7 +186,7 @@ def resolve(records: DataFrame) -> DataFrame:
     originals = records.where("record_type = 'response'").select(F.col("record_id").alias("refers_id"), F.col("page_id").alias("refers_to"), F.col("size").alias("payload_bytes")).dropDuplicates(["refers_id"])
     out = ("page_id", "payload_bytes", "payload_digest", "record_type", "refers_to")
     plain = records.where("record_type = 'response'").select("page_id", F.col("size").alias("payload_bytes"), F.col("digest").alias("payload_digest"), "record_type", F.lit(None).cast("long").alias("refers_to"))
-    return plain.select(*out).unionByName(records.where("record_type = 'revisit'").join(originals, "refers_id", "left").withColumn("payload_digest", F.col("digest")).select(*out))
+    return plain.select(*out).unionByName(records.where("record_type = 'revisit'").join(originals.hint("merge"), "refers_id", "left").withColumn("payload_digest", F.col("digest")).select(*out))
 
 
 def rewrite(records: DataFrame, root: str, **how) -> DataFrame:
@@ -181,7 +194,7 @@ def rewrite(records: DataFrame, root: str, **how) -> DataFrame:
     found = records.where("record_type = 'response'").select("record_id", "payload")
     revisits = records.where("record_type = 'revisit'").select("page_id", "url", "refers_id").join(found, F.col("refers_id") == F.col("record_id"), "left").select("page_id", "url", "payload")
     every = records.where("record_type = 'response'").select("page_id", "url", "payload").unionByName(revisits)
-    return write(every.withColumn("payload", F.decode("payload", "utf-8")), root, id_col="page_id", url_col="url", payload_col="payload", **how)
+    return write(every, root, id_col="page_id", url_col="url", payload_col="payload", **how)
 
 
 def query(spark: SparkSession, sf_dir: str) -> DataFrame:
