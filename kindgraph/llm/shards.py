@@ -1,10 +1,10 @@
 """Size-tiered compaction of immutable shards with versioned manifests (operator 2).
 
 A store is a folder with shards (Parquet files that never change) and manifests. A manifest is a small table that
-lists the shards of one version with their rows, bytes and arrival. A version becomes visible by one rename of its
-finished manifest to its number; the rename fails if another writer was first, and that writer's version is then
-read and the commit tried again. Readers see the newest complete manifest and nothing else, so files of a failed
-task or writer are never read.
+lists the shards of one version with their rows, bytes and arrival. A version becomes visible when a small file with its number, which names
+its manifest, comes to be: the file is made elsewhere and then linked or renamed to the number, which fails if the number is there.
+The writer that was later reads the version of the first and commits again. Readers see the newest version and nothing else, so files of a failed
+task or writer are never read. The file system has to offer a link or a rename that never replaces a file, as local ones and HDFS do.
 
 Arrivals are appended as they come, many small shards each. Compaction puts shards into tiers by size, each
 `fan_in` times the one before. A tier with `fan_in` shards or more is merged, in one job for up to `files_a_job` of them: the partitions
@@ -12,7 +12,7 @@ of their scan are put together into as many as make target-sized files, and each
 half the target are left alone, so a merge at least halves the number of shards it takes and compaction ends. After a commit, shards that no kept version lists can be deleted.
 
 Everything runs as DataFrame operations; rows keep all their columns, names and values as they came. An empty
-arrival is an arrival with no shards.
+arrival is an arrival with no shards. A null arrival is kept as null; it may be any whole number.
 """
 
 from __future__ import annotations
@@ -20,6 +20,7 @@ from __future__ import annotations
 import uuid
 from math import floor, log
 
+from py4j.protocol import Py4JJavaError
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -44,28 +45,58 @@ class ShardStore:
 
     def version(self) -> int:
         """The newest committed version; 0 is the empty store."""
-        folder = self.path(f"{self.root}/manifests")
+        folder = self.path(f"{self.root}/versions")
         names = [s.getPath().getName() for s in self.fs.listStatus(folder)] if self.fs.exists(folder) else []
         return max((int(x[1:]) for x in names if x.startswith("v")), default=0)
 
+    def named(self, version: int):
+        return self.path(f"{self.root}/versions/v{version:09d}")
+
+    def manifest_path(self, version: int) -> str:
+        stream = self.fs.open(self.named(version))
+        try:
+            return f"{self.root}/manifests/{self.spark._jvm.org.apache.commons.io.IOUtils.toString(stream, 'UTF-8')}"
+        finally:
+            stream.close()
+
     def manifest(self, version: int | None = None) -> DataFrame:
         v = self.version() if version is None else version
-        return self.spark.read.schema(MANIFEST).parquet(f"{self.root}/manifests/v{v:09d}") if v else self.spark.createDataFrame([], MANIFEST)
+        return self.spark.read.schema(MANIFEST).parquet(self.manifest_path(v)) if v else self.spark.createDataFrame([], MANIFEST)
 
     def commit(self, listed: DataFrame, base: int) -> int:
-        """listed as the version after base, or Conflict."""
-        hidden, last = f"{self.root}/manifests/_new-{uuid.uuid4().hex}", self.path(f"{self.root}/manifests/v{base + 1:09d}")
-        listed.coalesce(1).write.parquet(hidden)
-        if self.fs.exists(last) or not self.fs.rename(self.path(hidden), last):
-            self.fs.delete(self.path(hidden), True)
-            raise Conflict(f"version {base + 1} is already there")
+        """listed as the version after base, or Conflict. Of writers that commit the same number at once, one gets it."""
+        name = uuid.uuid4().hex
+        listed.coalesce(1).write.parquet(f"{self.root}/manifests/{name}")
+        ready = self.path(f"{self.root}/versions/_{name}")
+        stream = self.fs.create(ready, False)
+        stream.write(bytearray(name.encode()))
+        stream.close()
+        try:
+            self.claim(ready, self.named(base + 1))
+        except Py4JJavaError as e:
+            self.fs.delete(self.path(f"{self.root}/manifests/{name}"), True)
+            if "AlreadyExists" not in e.java_exception.getClass().getName():
+                raise
+            raise Conflict(f"version {base + 1} is already there") from None
+        finally:
+            self.fs.delete(ready, False)
         return base + 1
 
+    def claim(self, ready, final) -> None:
+        """Gives the finished file its final name, unless there is one of that name. Local renames replace files, so a hard link does it there."""
+        jvm, uri = self.spark._jvm, self.fs.makeQualified(final).toUri()
+        if uri.getScheme() == "file":
+            jvm.java.nio.file.Files.createLink(jvm.java.io.File(uri.getPath()).toPath(), jvm.java.io.File(ready.toUri().getPath()).toPath())
+        else:
+            context = jvm.org.apache.hadoop.fs.FileContext.getFileContext(uri, self.spark._jsc.hadoopConfiguration())
+            none = self.spark.sparkContext._gateway.new_array(getattr(jvm.org.apache.hadoop.fs, "Options$Rename"), 0)
+            context.rename(ready, final, none)
+
     def listed(self, folder: str, arrival, schema) -> DataFrame:
         """The manifest rows of the shards in a folder, from file metadata and row counts; reads no column."""
         rows = self.spark.read.schema(schema).option("recursiveFileLookup", "true").parquet(folder).select(F.col("_metadata.file_path").alias("file"), F.col("_metadata.file_size").alias("n_bytes"))
         tier = F.when(F.col("n_bytes") <= self.least, 0).otherwise(1 + F.floor(F.log(F.col("n_bytes") / self.least) / log(self.fan_in)))
-        return rows.groupBy("file").agg(F.count("*").alias("n_rows"), F.max("n_bytes").alias("n_bytes")).select("file", arrival.cast("int").alias("arrival"), tier.cast("int").alias("tier"), "n_rows", "n_bytes")
+        return rows.groupBy("file").agg(F.count("*").alias("n_rows"), F.max("n_bytes").alias("n_bytes")).select("file", arrival.try_cast("int").alias("arrival"), tier.cast("int").alias("tier"), "n_rows", "n_bytes")
 
     def append(self, arrivals: DataFrame, arrival: str, tries: int = 5) -> int:
         """Adds rows as one immutable shard for each task and value of the int column `arrival`, and commits them together. The column stays in the rows."""
@@ -74,7 +105,7 @@ class ShardStore:
         while column.lower() in {c.lower() for c in arrivals.columns}:
             column = "_" + column
         arrivals.withColumn(column, F.col(f"`{arrival}`")).write.partitionBy(column).parquet(folder)
-        new = self.listed(folder, F.regexp_extract("file", column + r"=(\d+)", 1), arrivals.schema)
+        new = self.listed(folder, F.regexp_extract("file", column + r"=(-?\d+|__HIVE_DEFAULT_PARTITION__)/", 1), arrivals.schema)
         return self._retry(lambda base: self.manifest(base).unionByName(new), tries)
 
     def _retry(self, make, tries: int) -> int:
@@ -122,7 +153,7 @@ class ShardStore:
     def vacuum(self, keep: int = 1) -> int:
         """Deletes manifests before the last `keep` and the shards that only they list; the number of shards deleted."""
         last = self.version()
-        old = [v for v in range(1, last - keep + 1) if self.fs.exists(self.path(f"{self.root}/manifests/v{v:09d}"))]
+        old = [v for v in range(1, last - keep + 1) if self.fs.exists(self.named(v))]
         if not old:
             return 0
         live = self.manifest(last).select("file")
@@ -135,7 +166,8 @@ class ShardStore:
         for row in dead.distinct().join(live.distinct(), "file", "left_anti").toLocalIterator():
             n += self.fs.delete(self.path(row.file), False)
         for v in old:
-            self.fs.delete(self.path(f"{self.root}/manifests/v{v:09d}"), True)
+            self.fs.delete(self.path(self.manifest_path(v)), True)
+            self.fs.delete(self.named(v), False)
         return n
 
     def read(self, version: int | None = None, schema=None) -> DataFrame:
