@@ -1,7 +1,8 @@
 """Licence scans by Dice coefficient over word bigrams (operator 6).
 
-A unit of text (the whole text, and each of its lines) is lower-cased, and whatever is no letter or digit
-separates its words. Its set of word bigrams A and a template's set B agree by 2 |A n B| / (|A| + |B|). A
+A unit of text (the whole text, each of its lines, and each run of lines) is lower-cased, and whatever is no letter or digit
+separates its words. A run is as many lines, one after another, as have half of their bigrams in templates, or are one word of them; lines without words
+neither end a run nor belong to it. So a notice that is wrapped, or a licence of several paragraphs, is one unit wherever in a text it stands. Its set of word bigrams A and a template's set B agree by 2 |A n B| / (|A| + |B|). A
 coefficient of t needs |A| between |B| t / (2 - t) and |B| (2 - t) / t, so a template is a candidate only
 within these bounds; and a unit needs at least the smallest overlap that any candidate could do with among bigrams of any template.
 Only then are sets compared. Whatever is compared lies in one row, so nothing is shuffled or joined, and a
@@ -57,7 +58,7 @@ def bigrams(words):
 
 
 def scanned(docs: DataFrame, templates: dict[str, str] | None = None, least: float = 0.8, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """(doc_id, matches) of all documents: matches is an array of (unit, licence, dice) with unit 0 for the whole text and 1, 2, ... for lines, best template of each unit that reaches `least`."""
+    """(doc_id, matches) of all documents: matches is an array of (unit, licence, dice) with unit 0 for the whole text, 1, 2, ... for lines, and numbers after those of lines for runs of two lines or more, best template of each unit that reaches `least`."""
     sets = {k: template_bigrams(v) for k, v in sorted((TEMPLATES if templates is None else templates).items())}
     if sum(map(len, sets.values())) > 200_000:
         raise ValueError("templates are a parameter of bounded size")
@@ -87,33 +88,56 @@ def scanned(docs: DataFrame, templates: dict[str, str] | None = None, least: flo
         found = F.filter(F.array(*scored), lambda s: s.isNotNull() & (s["dice"] >= least))
         return F.reduce(found, F.lit(None).cast("struct<dice:double,licence:string>"), lambda acc, s: F.when(acc.isNull() | (s["dice"] > acc["dice"]), s).otherwise(acc))
 
+    def touched(s):
+        """Whether a line with words belongs to a run."""
+        hits, n = F.size(s["own"]), F.size(s["words"])
+        one = F.get(s["words"], F.lit(0)).isin(common) if common else F.lit(False)
+        return ((hits >= 1) & (2 * hits >= n - 1)) | ((n == 1) & one)
+
     rows = docs.select(F.col(f"`{id_col}`").alias("doc_id"), F.transform(F.split(text, "\n"), words_of).alias("lines"))
-    units = F.concat(F.array(F.flatten("lines")), F.col("lines"))
-    rows = rows.select("doc_id", F.transform(units, lambda u, i: F.struct(i.alias("unit"), u.alias("words"), own(u).alias("own"))).alias("units"))
-    few = F.filter("units", lambda s: F.size(s["own"]) >= need)
-    few = F.transform(few, lambda s: F.struct(s["unit"].alias("unit"), s["own"].alias("own"), F.size(F.array_distinct(bigrams(s["words"]))).alias("size")))
-    rows = rows.select("doc_id", F.filter(few, lambda s: s["size"] <= most).alias("units"))
+    rows = rows.select("doc_id", F.transform("lines", lambda u, i: F.struct((i + 1).alias("unit"), u.alias("words"), own(u).alias("own"))).alias("lines"))
+    full = rows.select("doc_id", "lines", F.filter("lines", lambda s: F.size(s["words"]) > 0).alias("full"))
+    full = full.select("doc_id", "lines", "full", F.transform("full", touched).alias("on"))
+    edge = lambda step: F.array_compact(F.transform("on", lambda f, i: F.when(f & ~F.coalesce(F.get("on", i + step), F.lit(False)), i)))
+    full = full.select("doc_id", "lines", "full", F.zip_with(edge(-1), edge(1), lambda x, y: F.struct(x.alias("x"), y.alias("y"))).alias("runs"))
+    full = full.select("doc_id", "lines", F.transform(F.filter("runs", lambda r: r["y"] > r["x"]), lambda r: F.flatten(F.transform(F.slice("full", r["x"] + 1, r["y"] - r["x"] + 1), lambda s: s["words"]))).alias("runs"))
+    more = F.transform("runs", lambda u, i: F.struct((F.size("lines") + 1 + i).alias("unit"), u.alias("words"), own(u).alias("own")))
+    whole = F.flatten(F.transform("lines", lambda s: s["words"]))
+    rows = full.select("doc_id", "lines", whole.alias("whole"), more.alias("runs"))
+    units = F.concat(F.array(F.struct(F.lit(0).alias("unit"), F.col("whole").alias("words"), own(F.col("whole")).alias("own"))), F.col("lines"), F.col("runs"))
+    few = F.filter(units, lambda s: F.size(s["own"]) >= need)
+    rows = rows.select("doc_id", F.transform(few, lambda s: F.struct(s["unit"].alias("unit"), s["own"].alias("own"), F.size(F.array_distinct(bigrams(s["words"]))).alias("size"))).alias("units"))
+    rows = rows.select("doc_id", F.filter("units", lambda s: s["size"] <= most).alias("units"))
     # the few units left are compared with their candidates
     rows = rows.select("doc_id", F.transform("units", lambda s: F.struct(s["unit"].alias("unit"), best(s["own"], s["size"]).alias("b"))).alias("units"))
     return rows.select("doc_id", F.transform(F.filter("units", lambda s: s["b"].isNotNull()), lambda s: F.struct(s["unit"].alias("unit"), s["b"]["licence"].alias("licence"), s["b"]["dice"].alias("dice"))).alias("matches"))
 
 
-def query(spark: SparkSession, sf_dir: str) -> DataFrame:
-    rows = scanned(read_table(spark, sf_dir, "documents"))
+def best(rows: DataFrame) -> DataFrame:
+    """(doc_id, licence, dice, n_units): the best match of scanned's rows, the first by name of equals, and how many units match."""
     top = F.reduce("matches", F.lit(None).cast("struct<unit:int,licence:string,dice:double>"), lambda acc, m: F.when(acc.isNull() | (m["dice"] > acc["dice"]) | ((m["dice"] == acc["dice"]) & (m["licence"] < acc["licence"])), m).otherwise(acc))
     return rows.select("doc_id", top.alias("top"), F.size("matches").alias("n_units")).select("doc_id", F.col("top.licence").alias("licence"), F.round("top.dice", 9).alias("dice"), "n_units")
 
 
+def query(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return best(scanned(read_table(spark, sf_dir, "documents")))
+
+
 def sql(least: float = 0.8) -> str:
     """The same for DuckDB: every unit against every template."""
     quoted = ", ".join("('" + k.replace("'", "''") + "', '" + v.replace("'", "''") + "')" for k, v in sorted(TEMPLATES.items()))
     grams = r"list_distinct(list_transform(range(1, len(w)), lambda i: w[i] || ' ' || w[i + 1]))"
     words = r"list_filter(string_split_regex(lower({0}), '[^\p{{L}}\p{{N}}]+'), lambda x: x <> '')"
     return f"""
-WITH t AS (SELECT licence, {grams} AS g FROM (SELECT licence, {words.format('body')} AS w FROM (VALUES {quoted}) v(licence, body))),
-u AS (SELECT doc_id, unit - 1 AS unit, {grams} AS g FROM (
-  SELECT doc_id, unit, {words.format('x')} AS w FROM (
-    SELECT doc_id, unnest(l) AS x, generate_subscripts(l, 1) AS unit FROM (SELECT doc_id, list_concat([coalesce(text, '')], string_split(coalesce(text, ''), chr(10))) AS l FROM documents)))),
+WITH t AS (SELECT licence, {grams} AS g, w FROM (SELECT licence, {words.format('body')} AS w FROM (VALUES {quoted}) v(licence, body))),
+vg AS (SELECT DISTINCT unnest(g) AS gram FROM t), vw AS (SELECT DISTINCT unnest(w) AS word FROM t WHERE len(w) > 1),
+l AS (SELECT doc_id, unit, {words.format('x')} AS w FROM (
+    SELECT doc_id, unnest(l) AS x, generate_subscripts(l, 1) AS unit FROM (SELECT doc_id, string_split(coalesce(text, ''), chr(10)) AS l FROM documents))),
+h AS (SELECT doc_id, unit, count(*) AS hits FROM (SELECT doc_id, unit, unnest({grams}) AS gram FROM l) x SEMI JOIN vg ON x.gram = vg.gram GROUP BY 1, 2),
+o AS (SELECT l.doc_id, l.unit, w, row_number() OVER (PARTITION BY l.doc_id ORDER BY l.unit) AS k, coalesce(hits, 0) >= 1 AND 2 * hits >= len(w) - 1 OR len(w) = 1 AND w[1] IN (SELECT word FROM vw) AS touched
+  FROM l LEFT JOIN h ON l.doc_id = h.doc_id AND l.unit = h.unit WHERE len(w) > 0),
+r AS (SELECT doc_id, -min(unit) AS unit, flatten(list(w ORDER BY k)) AS w FROM (SELECT *, k - row_number() OVER (PARTITION BY doc_id ORDER BY k) AS run FROM o WHERE touched) GROUP BY doc_id, run HAVING count(*) > 1),
+u AS (SELECT doc_id, unit, {grams} AS g FROM (SELECT doc_id, unit, w FROM l UNION ALL SELECT * FROM r UNION ALL SELECT doc_id, 0, {words.format("coalesce(text, '')")} FROM documents)),
 c AS (SELECT doc_id, unit, licence, 2.0::DOUBLE * len(list_intersect(u.g, t.g)) / (len(u.g) + len(t.g)) AS dice FROM u JOIN t ON len(u.g) <= 2 * len(t.g) AND len(t.g) <= 2 * len(u.g)),
 b AS (SELECT *, row_number() OVER (PARTITION BY doc_id, unit ORDER BY dice DESC, licence) AS k FROM c WHERE dice >= {least}),
 m AS (SELECT doc_id, count(*) AS n, min(struct_pack(d := -dice, l := licence)) AS top FROM b WHERE k = 1 GROUP BY 1)
