@@ -13,6 +13,10 @@ their counts follow from the edges' and they are only made by `normalized`, for
 
 from __future__ import annotations
 
+import atexit
+import re
+import shutil
+import tempfile
 import uuid
 from dataclasses import dataclass, replace
 
@@ -38,13 +42,31 @@ class Graph:
         return F.when(label.startswith("@"), F.concat(coll, label)).otherwise(F.concat_ws(".", coll, label))
 
 
-def written(df: DataFrame, what: str) -> DataFrame:
-    """df as a table in the folder that spark.checkpoint.dir names, or where that is unset, as a local persisted table (tests)."""
-    spark = df.sparkSession
-    root = spark.sparkContext.getConf().get("spark.checkpoint.dir")
+def shared_root(spark: SparkSession) -> str:
+    """The folder that driver and executors share: spark.checkpoint.dir of the session. Only a session within one machine may lack it, as in tests: it gets a folder there, deleted at exit."""
+    sc = spark.sparkContext
+    root = sc.getConf().get("spark.checkpoint.dir") or spark.conf.get("spark.checkpoint.dir", "")
+    known = sc._jsc.sc().getCheckpointDir()
+    if not root and known.isDefined():
+        root = known.get()
     if not root:
-        return df.persist()
-    path = f"{root.rstrip('/')}/kindgraph/{what}-{uuid.uuid4().hex}"
+        if not re.fullmatch(r"local(\[.*\])?", sc.master):
+            raise ValueError("set spark.checkpoint.dir to a folder that the driver and all executors share")
+        path = tempfile.mkdtemp(prefix="kindgraph-")
+        atexit.register(shutil.rmtree, path, True)
+        root = "file://" + path
+        sc.setCheckpointDir(root)
+    return root.rstrip("/")
+
+
+def scratch(spark: SparkSession, what: str) -> str:
+    """A new path in the shared folder."""
+    return f"{shared_root(spark)}/kindgraph/{what}-{uuid.uuid4().hex}"
+
+
+def written(df: DataFrame, what: str) -> DataFrame:
+    """df as a table in the shared folder: plans that read it begin there, whatever they read it for and however often."""
+    spark, path = df.sparkSession, scratch(df.sparkSession, what)
     df.write.parquet(path)
     return spark.read.schema(df.schema).parquet(path)
 

@@ -11,7 +11,7 @@ from dataclasses import dataclass, field
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from ..graph import Graph
+from ..graph import Graph, written
 from ..sources.tables import Schema
 
 STATS = "kind string, src string, dst string, n bigint, n_src bigint, n_dst bigint, max_out bigint"
@@ -173,38 +173,46 @@ def statistics(g: Graph, nodes: DataFrame, edges: DataFrame) -> DataFrame:
 
 
 def collection_graph(g: Graph, membership: DataFrame) -> CollectionGraph:
-    return collected(statistics(g, *lifted(g, membership)))
+    return collected(statistics(g, *(written(x, "lifted") for x in lifted(g, membership))))
 
 
 def table_statistics(s: Schema) -> DataFrame:
-    """STATS of a relational schema from column aggregates: one scan of each table, and one aggregation for each foreign key. Equal to `statistics` of its graph."""
-    out = None
+    """STATS of a relational schema from column aggregates: one scan of each table for its columns and one for all its foreign keys. Equal to `statistics` of its graph.
 
-    def add(df):
-        nonlocal out
-        df = df.select("kind", "src", "dst", *[F.col(c).cast("long").alias(c) for c in ("n", "n_src", "n_dst", "max_out")])
-        out = df if out is None else out.unionByName(df)
-
-    row = lambda *x: F.struct(*[v.alias(k) for k, v in zip(("kind", "src", "dst", "n", "n_src", "n_dst", "max_out"), x)])
-    L, none = F.lit, F.lit(None).cast("long")
+    A row for each table and foreign key comes to the driver, which makes the rows of the collection graph of them.
+    """
+    parts = []
+    for t, df in s.tables.items():
+        parts.append(df.agg(F.array(F.count("*"), *[F.count(f"`{c}`") for c in df.columns]).alias("n")).select(F.lit(t).alias("t"), F.lit(None).cast("string").alias("c"), "n"))
+        fk = [c for x, c, _, _ in s.fks if x == t]
+        if fk:
+            cells = df.select(F.explode(F.array(*[F.struct(F.lit(c).alias("c"), F.col(f"`{c}`").cast("string").alias("v")) for c in fk])).alias("x")).where("x.v is not null")
+            per = cells.groupBy("x.c", "x.v").agg(F.count("*").alias("k")).groupBy("c").agg(F.array(F.sum("k"), F.count("*"), F.max("k")).alias("n"))
+            parts.append(per.select(F.lit(t).alias("t"), "c", "n"))
+    spark = next(iter(s.tables.values())).sparkSession
+    every = parts[0]
+    for x in parts[1:]:
+        every = every.unionByName(x)
+    found = {(r.t, r.c): r.n for r in every.collect()}
+    out: list[tuple] = []
     for t, df in s.tables.items():
         fk = {c: p for x, c, p, _ in s.fks if x == t}
-        one = df.agg(F.count("*").alias("all"), *[F.count(f"`{c}`").alias(f"n{i}") for i, c in enumerate(df.columns)])
-        rows = [row(L("coll"), L(t), L("object"), F.col("all"), none, none, none)]
-        for i, c in enumerate(df.columns):
-            n, link = F.col(f"n{i}"), f"{t}.{c}"
-            rows += [row(L("coll"), L(link), L("link"), n, none, none, none), row(L("edge"), L(t), L(link), n, n, n, L(1).cast("long"))]
+        count = found[t, None]
+        out.append(("coll", t, "object", count[0], None, None, None))
+        for c, n in zip(df.columns, count[1:]):
+            link = f"{t}.{c}"
+            if not n:
+                continue
+            out += [("coll", link, "link", n, None, None, None), ("edge", t, link, n, n, n, 1)]
             if c not in fk:
-                rows += [row(L("coll"), L(link + "#"), L("value"), n, none, none, none), row(L("edge"), L(link), L(link + "#"), n, n, n, L(1).cast("long"))]
-        add(one.select(F.inline(F.array(*rows))).where((F.col("kind") == "coll") & (F.col("dst") == "object") | (F.col("n") > 0)))
-        for c, p in fk.items():
-            k = df.where(F.col(f"`{c}`").isNotNull()).groupBy(f"`{c}`").agg(F.count("*").alias("k")).agg(F.coalesce(F.sum("k"), L(0)).alias("n"), F.count("*").alias("d"), F.max("k").alias("most"))
-            link, back = f"{t}.{c}", f"{p}.inv_{c}"
-            rows = [row(L("edge"), L(link), L(p), F.col("n"), F.col("n"), F.col("d"), L(1).cast("long"))]
+                out += [("coll", link + "#", "value", n, None, None, None), ("edge", link, link + "#", n, n, n, 1)]
+                continue
+            p, (n, d, most) = fk[c], found[t, c]
+            out.append(("edge", link, p, n, n, d, 1))
             if s.inverse:
-                rows += [row(L("coll"), L(back), L("link"), F.col("n"), none, none, none), row(L("edge"), L(p), L(back), F.col("n"), F.col("d"), F.col("n"), F.col("most")), row(L("edge"), L(back), L(t), F.col("n"), F.col("n"), F.col("n"), L(1).cast("long"))]
-            add(k.select(F.inline(F.array(*rows))).where("n > 0"))
-    return out
+                back = f"{p}.inv_{c}"
+                out += [("coll", back, "link", n, None, None, None), ("edge", p, back, n, d, n, most), ("edge", back, t, n, n, n, 1)]
+    return spark.createDataFrame(out, STATS)
 
 
 def as_frames(spark: SparkSession, cg: CollectionGraph) -> tuple[DataFrame, DataFrame]:

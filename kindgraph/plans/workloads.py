@@ -102,9 +102,8 @@ def auction_documents(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def auction_graph(spark: SparkSession, sf_dir: str) -> tuple[Graph, DataFrame]:
-    docs = auction_documents(spark, sf_dir)
-    g = trees.from_markup(docs, "k", "doc")
-    g = trees.link_ids(g, [("buyer", "person", "person", "id"), ("itemref", "item", "item", "id")], trees.attribute_values(docs, "k", "doc", ("id", "person", "item")))
+    g, values = trees.markup_with_values(auction_documents(spark, sf_dir), "k", "doc", ("id", "person", "item"))
+    g = trees.link_ids(g, [("buyer", "person", "person", "id"), ("itemref", "item", "item", "id")], values)
     return g, partition.by_element(g)
 
 

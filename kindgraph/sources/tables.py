@@ -7,7 +7,7 @@ from dataclasses import dataclass
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from ..graph import Graph, as_nodes
+from ..graph import Graph, as_nodes, written
 
 #: A foreign key: child table, column, parent table, column.
 FK = tuple[str, str, str, str]
@@ -94,8 +94,8 @@ def inclusion_pairs(tables: dict[str, DataFrame], least: float = 1.0, bits: int
             if kind in ("int", "bigint", "string"):
                 x = df.where(F.col(f"`{c}`").isNotNull()).groupBy(F.col(f"`{c}`").cast("string").alias("v")).agg(F.count("*").alias("n")).select(F.lit(f"{t}.{c}").alias("col"), F.lit("s" if kind == "string" else "i").alias("kind"), "v", "n")
                 values = x if values is None else values.unionByName(x)
-    values = values.cache()
-    stats = values.groupBy("col").agg(F.count("*").alias("d"), F.max("n").alias("most")).cache()
+    values = written(values, "distinct-values")
+    stats = written(values.groupBy("col").agg(F.count("*").alias("d"), F.max("n").alias("most")), "column-statistics")
     unique = values.join(F.broadcast(stats.where("most = 1").select("col")), "col")
     met = unique.select(F.col("col").alias("parent"), "kind", "v").join(values.select(F.col("col").alias("child"), "kind", "v"), ["kind", "v"]).where("child <> parent").groupBy("child", "parent").agg(F.count("*").alias("m"))
     c, p = stats.select(F.col("col").alias("child"), F.col("d").alias("dc")), stats.select(F.col("col").alias("parent"), F.col("d").alias("dp"))

@@ -1,7 +1,8 @@
-"""JSON and XML/HTML documents as graphs: one pass over each document, Arrow batches in and out.
+"""JSON and XML/HTML documents as graphs: one pass over each document, Arrow batches in and out, whose rows are written once.
 
 Values are attributes of their owner; nested maps, arrays and elements are nodes. Node ids are the document's key and a
-number in document order, so they are the same in every run.
+number in document order, so they are the same in every run. XML is read by a case-sensitive parser; each run of text between two tags is a value,
+and comments do not end a run. A text that is no JSON, or no well-formed XML, is one node of kind `malformed` with the text as its value; null texts have no node.
 """
 
 from __future__ import annotations
@@ -10,25 +11,30 @@ import json
 import re
 from html.parser import HTMLParser
 
+from xml.parsers import expat
+
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from .. import ship
-from ..graph import Graph
+from ..graph import Graph, written
 
 #: Elements that have no end tag, and those whose content is raw text.
 VOID = {"meta", "br", "img", "input", "link", "hr"}
 RAW = {"script", "style"}
-_SCHEMA = "node_id string, parent string, label string, kind string, path string, attrs array<string>"
+_SCHEMA = "node_id string, parent string, label string, kind string, path string, attrs array<string>, kept map<string,string>"
 
 
 class _Rows:
     def __init__(self):
         self.out: list[tuple] = []
 
-    def add(self, *row):
-        self.out.append(row)
+    def add(self, node_id, parent, label, kind, path, attrs, kept=()):
+        self.out.append((node_id, parent, label, kind, path, attrs, list(kept)))
+
+    def malformed(self, key: str) -> None:
+        self.add(f"{key}\x1f0", None, None, "malformed", "malformed", [""])
 
 
 def walk_json(key: str, value, rows: _Rows) -> None:
@@ -55,51 +61,85 @@ def walk_json(key: str, value, rows: _Rows) -> None:
     visit(value if isinstance(value, (dict, list)) else [value], None, None, "")
 
 
-class _Markup(HTMLParser):
-    """Elements with their attributes ('@name') and texts (''). An end tag closes up to the nearest open element of its name; one without any is ignored."""
+class _Tree:
+    """Elements with their attributes ('@name') and runs of text (''), and the values of the attributes asked for."""
 
-    def __init__(self, key: str, rows: _Rows, html: bool):
-        super().__init__(convert_charrefs=True)
-        self.key, self.rows, self.html, self.n = key, rows, html, 0
-        self.open: list[list] = []
-        if not html:
-            self.CDATA_CONTENT_ELEMENTS = ()
+    def __init__(self, key: str, rows: _Rows, keep: tuple[str, ...] = ()):
+        self.key, self.rows, self.keep, self.n = key, rows, keep, 0
+        self.open: list[tuple] = []
+        self.in_run = False
 
-    def handle_starttag(self, tag, attrs, closed=False):
-        me = [f"{self.key}\x1f{self.n}", self.open[-1][0] if self.open else None, tag, [f"@{k}" for k, v in attrs]]
+    def begin(self, tag: str, attrs) -> None:
+        kept = [(k, v or "") for k, v in dict(attrs).items() if k in self.keep]
+        self.open.append((f"{self.key}\x1f{self.n}", self.open[-1][0] if self.open else None, tag, [f"@{k}" for k, _ in attrs], kept))
         self.n += 1
-        if closed or self.html and tag in VOID:
-            self._emit(me)
-        else:
-            self.open.append(me)
+        self.in_run = False
 
-    def handle_startendtag(self, tag, attrs):
-        self.handle_starttag(tag, attrs, True)
+    def end(self) -> str:
+        me, parent, tag, attrs, kept = self.open.pop()
+        self.rows.add(me, parent, "", tag, tag, attrs, kept)
+        self.in_run = False
+        return tag
 
-    def handle_endtag(self, tag):
-        if any(x[2] == tag for x in self.open):
-            while True:
-                x = self.open.pop()
-                self._emit(x)
-                if x[2] == tag:
-                    break
+    def text(self, data: str) -> None:
+        if self.open and data.strip() and not self.in_run:
+            self.open[-1][3].append("")
+            self.in_run = True
 
-    def handle_data(self, data):
-        if self.open and data.strip():
-            own = self.open[-1][3]
-            if not (own and own[-1] == ""):
-                own.append("")
 
-    def _emit(self, x):
-        self.rows.add(x[0], x[1], "", x[2], x[2], x[3])
+class _Html(HTMLParser):
+    """Void elements and raw text are known. An end tag closes up to the nearest open element of its name; one without any is ignored."""
 
-    def end(self):
-        self.close()
-        while self.open:
-            self._emit(self.open.pop())
+    def __init__(self, tree: _Tree):
+        super().__init__(convert_charrefs=True)
+        self.tree = tree
+
+    def handle_starttag(self, tag, attrs):
+        self.tree.begin(tag, attrs)
+        if tag in VOID:
+            self.tree.end()
 
+    def handle_startendtag(self, tag, attrs):
+        self.tree.begin(tag, attrs)
+        self.tree.end()
 
-def _graph(df: DataFrame, key: str, col: str, walk) -> Graph:
+    def handle_endtag(self, tag):
+        if any(x[2] == tag for x in self.tree.open):
+            while self.tree.end() != tag:
+                pass
+
+    def handle_data(self, data):
+        self.tree.text(data)
+
+
+def walk_html(key: str, text: str, rows: _Rows, keep: tuple[str, ...] = ()) -> None:
+    tree = _Tree(key, rows, keep)
+    p = _Html(tree)
+    p.feed(re.sub(r"<!\[CDATA\[(.*?)\]\]>", lambda m: m[1].replace("&", "&amp;").replace("<", "&lt;"), text, flags=re.S))
+    p.close()
+    while tree.open:
+        tree.end()
+
+
+def walk_xml(key: str, text: str, rows: _Rows, keep: tuple[str, ...] = ()) -> None:
+    own = _Rows()
+    tree = _Tree(key, own, keep)
+    p = expat.ParserCreate("utf-8")
+    p.buffer_text, p.ordered_attributes = True, True
+    p.StartElementHandler = lambda tag, a: tree.begin(tag, list(zip(a[::2], a[1::2])))
+    p.EndElementHandler = lambda tag: tree.end()
+    p.CharacterDataHandler = tree.text
+    p.EntityDeclHandler = lambda *a: (_ for _ in ()).throw(ValueError("entities are not declared in documents"))  # they can grow without bound
+    try:
+        p.Parse(text.encode(), True)
+    except (expat.ExpatError, ValueError):
+        rows.malformed(key)
+    else:
+        rows.out += own.out
+
+
+def _graph(df: DataFrame, key: str, col: str, walk) -> tuple[Graph, DataFrame]:
+    """The graph, and (node_id, attr, value) of the attribute values that the walk kept."""
     from pyspark.sql.pandas.types import to_arrow_schema
     from pyspark.sql.types import StructType
 
@@ -117,25 +157,35 @@ def _graph(df: DataFrame, key: str, col: str, walk) -> Graph:
                 if rows.out:
                     yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(map(list, zip(*rows.out)), arrow.types)], schema=arrow)
 
-    flat = df.select(F.col(f"`{key}`").cast("string").alias("k"), F.col(f"`{col}`").cast("string").alias("x")).mapInArrow(run, schema)
+    flat = written(df.select(F.col(f"`{key}`").cast("string").alias("k"), F.col(f"`{col}`").cast("string").alias("x")).mapInArrow(run, schema), "tree-nodes")
     nodes = flat.select("node_id", F.array("kind").alias("kinds"), "path", F.lit(False).alias("is_leaf"), F.lit(None).cast("string").alias("value"), "attrs")
-    return Graph(nodes, flat.where("parent is not null").select(F.col("parent").alias("src"), F.col("node_id").alias("dst"), "label"))
+    values = flat.select("node_id", F.explode("kept").alias("attr", "value"))
+    return Graph(nodes, flat.where("parent is not null").select(F.col("parent").alias("src"), F.col("node_id").alias("dst"), "label")), values
 
 
 def from_json(df: DataFrame, key: str, col: str) -> Graph:
-    """Texts of JSON documents. Texts that are no JSON raise an error."""
-    return _graph(df, key, col, lambda k, x, rows: walk_json(k, json.loads(x), rows))
+    """Texts of JSON documents."""
+
+    def walk(k, x, rows):
+        try:
+            value = json.loads(x)
+        except ValueError:
+            rows.malformed(k)
+        else:
+            walk_json(k, value, rows)
+
+    return _graph(df, key, col, walk)[0]
 
 
 def from_markup(df: DataFrame, key: str, col: str, html: bool = False) -> Graph:
-    """Texts of XML or HTML documents; with html, void elements and raw text are known."""
+    """Texts of XML documents, or with html of HTML pages."""
+    return markup_with_values(df, key, col, (), html)[0]
 
-    def walk(k, x, rows):
-        p = _Markup(k, rows, html)
-        p.feed(re.sub(r"<!\[CDATA\[(.*?)\]\]>", lambda m: m[1].replace("&", "&amp;").replace("<", "&lt;"), x, flags=re.S))
-        p.end()
 
-    return _graph(df, key, col, walk)
+def markup_with_values(df: DataFrame, key: str, col: str, names: tuple[str, ...], html: bool = False) -> tuple[Graph, DataFrame]:
+    """from_markup's graph, and (node_id, attr, value) of the named attributes."""
+    step = walk_html if html else walk_xml
+    return _graph(df, key, col, lambda k, x, rows: step(k, x, rows, names))
 
 
 def link_ids(g: Graph, refs: list[tuple[str, str, str, str]], values: DataFrame) -> Graph:
@@ -152,28 +202,9 @@ def link_ids(g: Graph, refs: list[tuple[str, str, str, str]], values: DataFrame)
     return Graph(nodes, out, g.links)
 
 
-def attribute_values(df: DataFrame, key: str, col: str, names: tuple[str, ...]) -> DataFrame:
-    """(node_id, attr, value) of the named attributes, numbered as from_markup does."""
-    ship(df.sparkSession)
-
-    def run(batches):
-        for b in batches:
-            out = []
-            for k, x in zip(b.column(0).to_pylist(), b.column(1).to_pylist()):
-                n = 0
-
-                class P(HTMLParser):
-                    def handle_starttag(self, tag, attrs):
-                        nonlocal n
-                        out.extend((f"{k}\x1f{n}", a, v or "") for a, v in attrs if a in names)
-                        n += 1
-
-                    handle_startendtag = handle_starttag
-
-                p = P()
-                p.feed(x or "")
-                p.close()
-            if out:
-                yield pa.RecordBatch.from_arrays([pa.array(c, pa.string()) for c in map(list, zip(*out))], names=["node_id", "attr", "value"])
-
-    return df.select(F.col(f"`{key}`").cast("string"), F.col(f"`{col}`").cast("string")).mapInArrow(run, "node_id string, attr string, value string")
+def schema_types(g: Graph, declared: dict[tuple[str, str], str]) -> DataFrame:
+    """(node_id, type) of the elements whose type a schema declares by the names of parent and element."""
+    kinds = g.nodes.select("node_id", F.element_at("kinds", 1).alias("kind"))
+    pairs = g.edges.join(kinds.withColumnsRenamed({"node_id": "src", "kind": "above"}), "src").join(kinds.withColumnRenamed("node_id", "dst"), "dst")
+    name = F.create_map(*[x for (a, b), t in sorted(declared.items()) for x in (F.lit(f"{a}/{b}"), F.lit(t))])
+    return pairs.select(F.col("dst").alias("node_id"), F.try_element_at(name, F.concat_ws("/", "above", "kind")).alias("type")).where("type is not null")

@@ -102,12 +102,45 @@ def test_json_fusion_makes_a_cycle(spark):
 def test_xml_references_and_nesting(spark):
     doc = '<r><paper id="p" wB="a1 a2"/><author id="a1"/><author id="a2"/><item><list><item><list/></item></list></item></r>'
     df = spark.createDataFrame([("1", doc)], "k string, doc string")
-    g = trees.link_ids(trees.from_markup(df, "k", "doc"), [("paper", "wb", "author", "id")], trees.attribute_values(df, "k", "doc", ("id", "wb")))
-    assert g.edges.where("label = 'wb'").count() == 2
+    g, values = trees.markup_with_values(df, "k", "doc", ("id", "wB"))
+    g = trees.link_ids(g, [("paper", "wB", "author", "id")], values)
+    assert g.edges.where("label = 'wB'").count() == 2
     cg = lift.collection_graph(g, partition.by_element(g))
     assert cg.edges["list", "item"].in_cycle and cg.edges["item", "list"].in_cycle and "paper@id#" in cg.size
 
 
+def test_xml_names_runs_and_types(spark):
+    """Names differ by case; each run of text between tags is a value; what is not well-formed is one node; a schema tells elements of one name apart."""
+    docs = ['<r><Item>a</Item><item>one<b>x</b>two<!-- c -->three<b/><![CDATA[<four>]]></item></r>', "<r><open></r>", None, '<!DOCTYPE r [<!ENTITY e "x">]><r>&e;</r>', '<p><name/><q><name/></q></p>']
+    g = trees.from_markup(spark.createDataFrame(list(enumerate(docs)), "k long, doc string"), "k", "doc")
+    rows = {r.node_id: r for r in g.nodes.collect()}
+    assert sorted(r.kinds[0] for k, r in rows.items() if k[0] == "0") == ["Item", "b", "b", "item", "r"]
+    assert {tuple(r.attrs) for r in rows.values() if r.kinds == ["item"]} == {("", "", "")}
+    assert [r.kinds[0] for k, r in rows.items() if k[0] in "123"] == ["malformed", "malformed"]
+    m = partition.by_schema_type(g, trees.schema_types(g, {("p", "name"): "PName", ("q", "name"): "QName"}))
+    assert {r.coll for r in m.collect()} >= {"PName", "QName", "p", "q"} and partition.validate(g, m).first().n_multi == 0
+
+
+def test_json_of_any_text(spark):
+    docs = ['{"a": [1, null, {"b": {}}], "c": []}', "no json", None, "3", "[]", ""]
+    g = trees.from_json(spark.createDataFrame(list(enumerate(docs)), "k long, doc string"), "k", "doc")
+    by = {}
+    for r in g.nodes.collect():
+        by.setdefault(r.node_id[0], []).append((r.path, r.attrs))
+    assert sorted(by["0"]) == [("map", []), ("map.a.array", [""]), ("map.a.array.map", []), ("map.a.array.map.b.map", []), ("map.c.array", [])]
+    assert by["1"] == by["5"] == [("malformed", [""])] and "2" not in by and by["3"] == [("array", [""])] and by["4"] == [("array", [])]
+
+
+@pytest.mark.parametrize("pair", ["dag", "pagerank+flood", "data+flood", "data+acyclic"])
+def test_collection_graph_tells_what_masking_leaves(toy, pair):
+    """Rounds that take whole collections give what masking the data gives."""
+    a, b = (elect.greedy(*toy, pair, e_max=3, cov_min=2.0, mask_last=True, by_data=x) for x in (False, True))
+    assert [(e.root, e.size, round(e.coverage, 9)) for e in a.entities] == [(e.root, e.size, round(e.coverage, 9)) for e in b.entities]
+    for x, y in zip(a.residual, b.residual):
+        live = lambda cg: ({c: (n, cg.own_weight[c]) for c, n in cg.size.items() if n}, {k: e for k, e in cg.edges.items() if e.n_edges})
+        assert live(x) == live(y)
+
+
 def test_html_is_forgiving(spark):
     doc = '<html><body><p><b>x<p>y</b><br><script>var t="</p>";</script></body></html>'
     g = trees.from_markup(spark.createDataFrame([("1", doc)], "k string, doc string"), "k", "doc", html=True)

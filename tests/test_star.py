@@ -2,8 +2,8 @@
 
 import pytest
 
-from kindgraph.operators import lift, partition, relate
-from kindgraph.plans import planner
+from kindgraph.operators import elect, lift, partition, relate
+from kindgraph.plans import experiments, planner
 from kindgraph.plans import workloads as W
 from kindgraph.sources import tables
 from kindgraph.streaming import windows
@@ -30,6 +30,15 @@ def test_two_way_star(spark):
     assert len(rel) == 10 and not cut and relate.promoted(r.graph, rel, roots) == ["nation"]
 
 
+@pytest.mark.parametrize("name", ["order documents", "pages", "auction", "property graph", "triples"])
+def test_masking_by_collections_and_by_data(spark, name):
+    g, m = experiments.DATASETS[name](spark, D)
+    a, b = (elect.greedy(g, m, cov_min=2.0, e_max=3, mask_last=True, by_data=x) for x in (False, True))
+    assert a.entities and [(e.root, e.size, round(e.coverage, 9)) for e in a.entities] == [(e.root, e.size, round(e.coverage, 9)) for e in b.entities]
+    live = lambda cg: ({c: (n, cg.own_weight[c]) for c, n in cg.size.items() if n}, {k: e for k, e in cg.edges.items() if e.n_edges})
+    assert [live(x) for x in a.residual] == [live(y) for y in b.residual]
+
+
 def test_documents(spark):
     g, m = W.json_graph(W.order_documents(spark, D), False)
     from kindgraph.graph import sizes
