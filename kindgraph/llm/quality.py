@@ -1,17 +1,19 @@
 """Quality rules by robust multivariate outliers (operator 8).
 
 Base rules count words, symbols, repeated lines and repeated 8-word windows over whole texts. What passes them
-gets a vector of transformed statistics. For each language and source the minimum covariance determinant is
-estimated over all its documents: from coordinatewise medians and absolute deviations, concentration steps keep the `share` of
-rows that lie nearest and estimate from them anew; a last step weighs all rows within the 97.5 % contour.
-A document goes if its squared Mahalanobis distance is over the chi-squared quantile `keep`.
+gets a vector of transformed statistics. For each language and source, for each language, and for all rows the minimum covariance determinant is
+estimated: from four deterministic starts (medians with absolute deviations, all rows' moments, the correlations of bounded scores, and spatial
+signs) concentration steps keep the `share` of rows that lie nearest and estimate from them anew; of what the starts lead to, the estimate with the least determinant is
+taken. A last step estimates from all rows within its 97.5 % contour. A document goes if its squared Mahalanobis distance is over the chi-squared quantile `keep`.
+
+No size switches the method: the estimate of a source counts with its rows, besides `borrowed` rows of the estimate of its language, and that besides as many of the
+estimate of all rows. So a source of one document is judged by its language, and a large one by itself, and in between the weight moves with the number of rows.
 
 No step gathers rows: a vector's coordinates are whole numbers (thousandths), so sums of products over a
 group are exact in 64-bit integers, in any order, and medians count a bounded number of values. A concentration step is one
-aggregation into at most `BINS` bins of distance for each group; the bins up to the one that holds the last row of the
-share are kept whole. Groups with fewer than `least_rows` rows are
-pooled with the other small groups of their language, and these, if still too few, with those of all languages; fewer than 2 * P rows in that pool are held to the base rules alone. A
-variance has a floor for each coordinate, so a coordinate that hardly varies in a group rejects by size, not by rarity.
+aggregation into at most `BINS` bins of distance for each group and start; of the bin that holds the last row of the
+share, rows count by the fraction that is needed, so every start keeps the same weight and determinants compare. Parameters are joined to rows by language, source and a
+salt, so a hot source lies in many tasks. A variance has a floor for each coordinate, which the determinant includes, so a coordinate that hardly varies in a group rejects by size, not by rarity.
 
 Null texts have no words. Null language and source are the empty one. Repeated rows count each.
 """
@@ -31,7 +33,7 @@ from .common import arrow_rows, read_table, saved, utf8
 SYMBOLS = b"#*$%&|<>"
 #: Statistics of the vector, and the floor of each one's standard deviation.
 FEATURES = {"f_words": 0.5, "f_word_length": 0.08, "f_symbols": 0.4, "f_marks": 0.25, "f_capitals": 0.4, "f_new_words": 0.2}
-SCALE, BINS = 1000, 512
+SCALE, BINS, SALTS = 1000, 512, 32
 _COLUMNS = "n_words long, word_chars long, n_symbols long, n_dup_lines long, n_repeat_words long, " + ", ".join(f"{f} int" for f in FEATURES)
 
 
@@ -129,76 +131,139 @@ def _moments() -> list:
     return [F.count("*").alias("n"), F.array(*[F.sum(F.col(f).cast("long")) for f in _NAMES]).alias("s1"), F.array(*[F.sum(F.col(_NAMES[i]).cast("long") * F.col(_NAMES[j])) for i, j in _PAIRS]).alias("s2")]
 
 
-def _inverse(cov: np.ndarray) -> list[float]:
-    inv = np.linalg.inv(cov + np.diag([v * v for v in FEATURES.values()]))
-    return [float(inv[i, j]) for i, j in _PAIRS]
+_FLOOR = np.diag([v * v for v in FEATURES.values()])
+_FIT = "grp string, start int, center array<double>, inverse array<double>, logdet double"
+
+
+def levels():
+    return F.array(F.lit("[]"), F.to_json(F.array("lang")), F.to_json(F.array("lang", "source")))
+
+
+def _square(upper) -> np.ndarray:
+    out = np.zeros((P, P))
+    for (i, j), x in zip(_PAIRS, upper):
+        out[i, j] = out[j, i] = x
+    return out
+
+
+def _parameters(g, start: int, center: np.ndarray, cov: np.ndarray) -> tuple:
+    """A row of _FIT."""
+    cov = cov + _FLOOR
+    inv = np.linalg.inv(cov)
+    return g, start, center.tolist(), [float(inv[i, j]) for i, j in _PAIRS], float(np.linalg.slogdet(cov)[1])
+
+
+def _moments_of(n, s1, s2) -> tuple[np.ndarray, np.ndarray]:
+    """Mean and covariance from weight and sums; in Python's numbers, as the sums may be large."""
+    cov = [(float(x) - float(s1[i]) * float(s1[j]) / n) / max(n - 1, 1) if isinstance(x, float) else (int(x) - int(s1[i]) * int(s1[j]) / int(n)) / max(int(n) - 1, 1) for (i, j), x in zip(_PAIRS, s2)]
+    return np.array([float(x) / n for x in s1]) / SCALE, _square(cov) / SCALE**2
 
 
-def _fit(moments: DataFrame, factor: float) -> DataFrame:
-    """(grp, center, inverse) from sums; one row for each group, wherever the groups are."""
+def _mapped(df: DataFrame, make, schema: str) -> DataFrame:
+    """make(row) gives a list of rows of the schema; for tables of a row for each group."""
+    names = [x.split()[0] for x in schema.split(", ")]
 
     def run(frames):
         for pdf in frames:
-            out = []
-            for g, n, s1, s2 in zip(pdf["grp"], pdf["n"], pdf["s1"], pdf["s2"]):
-                mean = np.array([int(x) for x in s1], float) / n
-                cov = np.zeros((P, P))
-                for (i, j), x in zip(_PAIRS, s2):
-                    cov[i, j] = cov[j, i] = (int(x) - int(s1[i]) * int(s1[j]) / int(n)) / max(int(n) - 1, 1)
-                out.append((g, (mean / SCALE).tolist(), _inverse(cov / SCALE**2 * factor)))
-            yield pd.DataFrame(out, columns=["grp", "center", "inverse"])
-
-    return moments.select("grp", "n", "s1", "s2").mapInPandas(run, "grp string, center array<double>, inverse array<double>")
-
-
-def estimates(rows: DataFrame, share: float = 0.75, steps: int = 6) -> DataFrame:
-    """(grp, center, inverse) by concentration over rows (grp, vector)."""
-    start = rows.groupBy("grp").agg(*[F.percentile(f, 0.5).alias(f"m_{f}") for f in _NAMES])
-    spread = rows.join(start, "grp").groupBy("grp").agg(*[F.first(f"m_{f}").alias(f"m_{f}") for f in _NAMES], *[F.percentile(F.abs(F.col(f) - F.col(f"m_{f}")), 0.5).alias(f"d_{f}") for f in _NAMES])
-    inverse = [1 / (F.pow(F.col(f"d_{_NAMES[i]}") * 1.4826 / SCALE, 2) + FEATURES[_NAMES[i]] ** 2) if i == j else F.lit(0.0) for i, j in _PAIRS]
-    fit = saved(spread.select("grp", F.array(*[F.col(f"m_{f}") / SCALE for f in _NAMES]).alias("center"), F.array(*inverse).alias("inverse")), "mcd")
+            yield pd.DataFrame([x for r in pdf.itertuples(index=False) for x in make(r)], columns=names)
+
+    return df.mapInPandas(run, schema)
+
+
+def _starts(r) -> list[tuple]:
+    med, sd = np.array(r.med) / SCALE, np.sqrt((np.array(r.mad) * 1.4826 / SCALE) ** 2 + np.diag(_FLOOR))
+    mean, cov = _moments_of(r.n, [int(x) for x in r.s1], [int(x) for x in r.s2])
+    n = max(int(r.n), 1)
+    t1 = np.array([int(x) for x in r.t1]) / n / SCALE
+    tanh = _square([int(x) / n / SCALE**2 for x in r.t2]) - np.outer(t1, t1)
+    width = np.sqrt(np.maximum(np.diag(tanh), 1e-6))
+    corr = tanh / np.outer(width, width)
+    np.fill_diagonal(corr, 1.0)
+    sign = _square([int(x) / n / SCALE**2 for x in r.u2]) * P
+    return [_parameters(r.grp, k, c, v) for k, (c, v) in enumerate([(med, np.diag(sd**2)), (mean, cov), (med, corr * np.outer(sd, sd)), (med, sign * np.outer(sd, sd))])]
+
+
+def with_parameters(rows: DataFrame, of: DataFrame, parameters: DataFrame) -> DataFrame:
+    """rows (lang, source, salt, ...) with the parameters (grp, ...) of each of their groups; of: (lang, source, grp)."""
+    wide = of.join(parameters, "grp").withColumn("salt", F.explode(F.sequence(F.lit(0), F.lit(SALTS - 1))))
+    return rows.join(wide, ["lang", "source", "salt"])
+
+
+def estimates(rows: DataFrame, share: float = 0.75, steps: int = 6) -> tuple[DataFrame, DataFrame]:
+    """Over rows (lang, source, salt, vector): (grp, n, s1, s2), the moments within the contour of each group's estimate; and the estimates before that, by start and with the one taken marked."""
+    of = saved(rows.select("lang", "source").distinct().select("lang", "source", F.explode(levels()).alias("grp")), "groups")
+    leveled = rows.select(F.explode(levels()).alias("grp"), *_NAMES)
+    med = saved(leveled.groupBy("grp").agg(F.array(*[F.percentile(f, 0.5) for f in _NAMES]).alias("med")), "medians")
+    x = with_parameters(rows, of, med)
+    mad = saved(x.groupBy("grp").agg(F.first("med").alias("med"), F.array(*[F.percentile(F.abs(F.col(f) - F.col("med")[i]), 0.5) for i, f in enumerate(_NAMES)]).alias("mad")), "deviations")
+    x = with_parameters(rows, of, mad)
+    z = [(F.col(f) - F.col("med")[i]) / SCALE / F.sqrt(F.pow(F.col("mad")[i] * 1.4826 / SCALE, 2) + v * v) for i, (f, v) in enumerate(FEATURES.items())]
+    x = x.withColumns({f"z{i}": c for i, c in enumerate(z)})
+    norm = F.greatest(F.sqrt(sum((F.col(f"z{i}") * F.col(f"z{i}") for i in range(P)), F.lit(0.0))), F.lit(1e-9))
+    x = x.withColumns({f"t{i}": F.round(F.tanh(F.col(f"z{i}")) * SCALE).cast("long") for i in range(P)} | {f"u{i}": F.round(F.col(f"z{i}") / norm * SCALE).cast("long") for i in range(P)})
+    products = lambda a: F.array(*[F.sum(F.col(f"{a}{i}") * F.col(f"{a}{j}")) for i, j in _PAIRS])
+    sums = x.groupBy("grp").agg(*_moments(), F.first("med").alias("med"), F.first("mad").alias("mad"), F.array(*[F.sum(f"t{i}") for i in range(P)]).alias("t1"), products("t").alias("t2"), products("u").alias("u2"))
+    fit = saved(_mapped(sums, _starts, _FIT), "mcd")
     factor = share / chi2_cdf(chi2_quantile(share, P), P + 2)
-    for k in range(steps + 1):
-        near = rows.join(fit, "grp").withColumn("d2", _distance())
-        if k == steps:  # the reweighted estimate
-            cut = chi2_quantile(0.975, P)
-            kept = near.where(F.col("d2") <= cut).groupBy("grp").agg(*_moments())
-            factor = 0.975 / chi2_cdf(cut, P + 2)
-        else:
-            bins = near.groupBy("grp", F.least(F.floor(24 * F.log1p("d2")), F.lit(BINS - 1)).cast("int").alias("bin")).agg(*_moments())
-            kept = _nearest(bins, share)
-        fit = saved(_fit(kept, factor), "mcd")
-    return fit
+    for _ in range(steps):
+        near = with_parameters(rows, of, fit).withColumn("d2", _distance())
+        bins = near.groupBy("grp", "start", F.least(F.floor(64 * F.log1p("d2")), F.lit(BINS - 1)).cast("int").alias("bin")).agg(*_moments())
+        fit = saved(_mapped(_nearest(bins, share), lambda r: [_parameters(r.grp, r.start, *(v * f for v, f in zip(_moments_of(float(r.n), r.s1, r.s2), (1.0, factor))))], _FIT), "mcd")
+    fit = saved(fit.join(fit.groupBy("grp").agg(F.min(F.struct("logdet", "start")).alias("b")).select("grp", F.col("b.start").alias("taken")), "grp").withColumn("taken", F.col("start") == F.col("taken")), "mcd")
+    near = with_parameters(rows, of, fit.where("taken")).withColumn("d2", _distance())
+    return saved(near.where(F.col("d2") <= chi2_quantile(0.975, P)).groupBy("grp").agg(*_moments()), "mcd-moments"), fit
 
 
 def _nearest(bins: DataFrame, share: float) -> DataFrame:
-    """Sums of the bins that hold the nearest share of each group's rows."""
+    """Weight and sums of the nearest share of each group's rows, by start; of the last bin a fraction."""
     cell = F.struct("bin", "n", "s1", "s2")
-    listed = bins.groupBy("grp").agg(F.sum("n").alias("all"), F.sort_array(F.collect_list(cell)).alias("bins"))  # at most BINS for each group
-    zero = F.struct(F.lit(0).cast("long").alias("n"), F.array_repeat(F.lit(0).cast("long"), P).alias("s1"), F.array_repeat(F.lit(0).cast("long"), len(_PAIRS)).alias("s2"))
-    add = lambda x, y: F.zip_with(x, y, lambda a, b: a + b)
-    total = F.aggregate("bins", zero, lambda acc, c: F.when(acc["n"] < share * F.col("all"), F.struct((acc["n"] + c["n"]).alias("n"), add(acc["s1"], c["s1"]).alias("s1"), add(acc["s2"], c["s2"]).alias("s2"))).otherwise(acc))
-    return listed.select("grp", total.alias("t")).select("grp", "t.n", "t.s1", "t.s2")
-
-
-def grouped(rows: DataFrame, least_rows: int) -> DataFrame:
-    """rows with grp, by the number of rows that passed the base rules; null where even the last pool has fewer than 2 * P."""
-    passed = rows.where(~F.col("base_failed"))
-    by_source = passed.groupBy("lang", "source").agg(F.count("*").alias("n_source"))
-    small = by_source.where(F.col("n_source") < least_rows)
-    by_lang = small.groupBy("lang").agg(F.sum("n_source").alias("n_lang"))
-    rest = by_lang.where(F.col("n_lang") < least_rows).agg(F.coalesce(F.sum("n_lang"), F.lit(0)).alias("n_rest"))
-    grp = F.when(F.col("n_source") >= least_rows, F.to_json(F.array("lang", "source"))).when(F.col("n_lang") >= least_rows, F.to_json(F.array("lang"))).when(F.col("n_rest") >= 2 * P, F.lit("[]"))
-    sizes = by_source.join(by_lang, "lang", "left").join(F.broadcast(rest)).select("lang", "source", grp.alias("grp"))  # rest is one row
-    return rows.join(sizes, ["lang", "source"], "left")
-
-
-def judged(docs: DataFrame, share: float = 0.75, keep: float = 0.999999, steps: int = 6, least_rows: int = 200, **cols) -> DataFrame:
+    listed = bins.groupBy("grp", "start").agg((F.sum("n") * share).alias("need"), F.sort_array(F.collect_list(cell)).alias("bins"))  # at most BINS for each group and start
+    none = lambda k: F.array_repeat(F.lit(0.0), k)
+    zero = F.struct(F.lit(0.0).alias("n"), none(P).alias("s1"), none(len(_PAIRS)).alias("s2"))
+
+    def add(acc, c):
+        w = F.least(F.lit(1.0), (F.col("need") - acc["n"]) / c["n"])
+        plus = lambda k: F.zip_with(acc[k], c[k], lambda a, b: a + w * b)
+        return F.when(acc["n"] < F.col("need"), F.struct((acc["n"] + w * c["n"]).alias("n"), plus("s1").alias("s1"), plus("s2").alias("s2"))).otherwise(acc)
+
+    return listed.select("grp", "start", F.aggregate("bins", zero, add).alias("t")).select("grp", "start", "t.n", "t.s1", "t.s2")
+
+
+def combined(borrowed: float):
+    """A row's parameters from the moments of its three levels, each counting with its rows besides `borrowed` rows of the level above."""
+    factor = 0.975 / chi2_cdf(chi2_quantile(0.975, P), P + 2)
+
+    def make(r) -> list[tuple]:
+        center, cov, known = None, None, False
+        for n, s1, s2 in ((r.n0, r.s10, r.s20), (r.n1, r.s11, r.s21), (r.n2, r.s12, r.s22)):
+            if n is None or n != n or n < 1:  # nothing within the contour
+                continue
+            own, spread = _moments_of(int(n), s1, s2)
+            spread = spread * factor
+            if not known:
+                center, cov, known = own, spread, True
+                continue
+            both, off = n + borrowed, own - center
+            center, cov = (n * own + borrowed * center) / both, (n * spread + borrowed * cov + n * borrowed / both * np.outer(off, off)) / both
+        if not known:
+            return []
+        return [(r.lang, r.source, *_parameters("", 0, center, cov)[2:4])]
+
+    return make
+
+
+def judged(docs: DataFrame, share: float = 0.75, keep: float = 0.999999, steps: int = 6, borrowed: float = 100.0, **cols) -> DataFrame:
     """(doc_id, lang, source, counts, base_failed, distance2, kept) for every document."""
-    rows = saved(grouped(saved(measured(docs, **cols), "text-statistics"), least_rows), "grouped-statistics")
+    rows = measured(docs, **cols)
+    rows = saved(rows.withColumn("salt", F.pmod(F.xxhash64("doc_id", *_NAMES), F.lit(SALTS)).cast("int")), "text-statistics")
     clean = rows.where(~F.col("base_failed"))
-    fit = estimates(clean.select("grp", *_NAMES), share, steps)
-    found = rows.join(fit, "grp", "left").withColumn("distance2", F.when(~F.col("base_failed"), _distance()))
+    moments, _ = estimates(clean.select("lang", "source", "salt", *_NAMES), share, steps)
+    of = clean.select("lang", "source").distinct()
+    for k in range(3):
+        of = of.withColumn("grp", levels()[k]).join(moments.select("grp", *[F.col(c).alias(f"{c}{k}") for c in ("n", "s1", "s2")]), "grp", "left").drop("grp")
+    fit = saved(_mapped(of, combined(borrowed), "lang string, source string, center array<double>, inverse array<double>"), "mcd")
+    wide = fit.withColumn("salt", F.explode(F.sequence(F.lit(0), F.lit(SALTS - 1))))
+    found = rows.join(wide, ["lang", "source", "salt"], "left").withColumn("distance2", F.when(~F.col("base_failed"), _distance()))
     verdict = F.coalesce(F.col("distance2") <= chi2_quantile(keep, P), F.lit(True))
     return found.select("doc_id", "lang", "source", "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "base_failed", "distance2", (~F.col("base_failed") & verdict).alias("kept"))
 
