@@ -1,17 +1,19 @@
 """Scores of a Brown class-based bigram model (operator 9).
 
-Words are lower-cased (A-Z); every text ends with an end token, which is also what its first word follows. The
-`units` most frequent training words are clustered by the exchange algorithm; all other words, seen or not,
-belong to one of `suffixes` units by their last three bytes, which are clustered with them. So every word has
-exactly one class, and P(word | word before) = P(class | class before) * P(word | class), with additive smoothing on
-the transitions and one count more for each word, and for words never seen, of a class.
-
-Exchange: the state is a class for each unit, bounded by units + suffixes. A row for each unit lists the units it
+Words are lower-cased (A-Z); every text ends with an end token, which is also what its first word follows. Exchange clustering gives every
+training word a class, in two parts. The `units` most frequent words, and `suffixes` units that stand for all other words by their last three bytes, are
+moved between classes until a sweep gains less than `tolerance` of the likelihood. Then each of the other training words, however many there are, is moved
+to the class in which the likelihood of what follows what is largest, all else as it was. P(word | word before) = P(class | class before) * P(word | class): what a word is
+followed by depends, for words besides the units, on their suffix's class, and what it is predicted by on its own class. There is additive smoothing on
+the transitions, and one count more for each word, and for words never seen, of a class; a word never seen has its suffix's class.
+
+Exchange of units: the state is a class for each unit, bounded by units + suffixes. A row for each unit lists the units it
 follows and precedes with their counts over all training texts. In each round the rows are read once for the
 class-to-class counts and once to move units, every second one in turn, to the class in which the likelihood of the
 class bigrams is largest, all else as it was; a round whose moves together lower it is undone, and fewer units move at a time after it. Nothing else comes to the driver.
+Exchange of all other words: counts of (word, class before) are summed within tasks, then by word, and a word's row tells its class.
 
-Word counts are a table of any size. Its `head` most frequent rows go to every task; counts of the other words of
+Word counts are a table of any size, and so are the other words' classes. The `head` most frequent counts go to every task; counts and classes of other words of
 a text are joined to it by word, so neither a frequent word makes a hot join key nor a rare one needs memory.
 
 Null texts count as empty: an end token alone. A null id is in training. Repeated rows count each.
@@ -127,8 +129,8 @@ def xlogx(x: np.ndarray) -> np.ndarray:
     return x * np.log(np.maximum(x, 1))
 
 
-def class_counts(table: DataFrame, of: np.ndarray, classes: int) -> np.ndarray:
-    """Class-to-class counts, summed within tasks."""
+def class_counts(table: DataFrame, of: np.ndarray, classes: int, below: int | None = None) -> np.ndarray:
+    """Class-to-class counts, summed within tasks; of what follows, only units under `below` where it is given."""
 
     def run(batches):
         total = np.zeros((classes, classes))
@@ -136,7 +138,10 @@ def class_counts(table: DataFrame, of: np.ndarray, classes: int) -> np.ndarray:
             unit, ids, n = b.column(0).to_pylist(), b.column(1), b.column(2)
             for i, u in enumerate(unit):
                 if ids[i].is_valid:
-                    total[of[u]] += np.bincount(of[ids[i].values.to_numpy()], n[i].values.to_numpy(zero_copy_only=False), classes)
+                    at, c = ids[i].values.to_numpy(), n[i].values.to_numpy(zero_copy_only=False)
+                    if below is not None:
+                        at, c = at[at < below], c[at < below]
+                    total[of[u]] += np.bincount(of[at], c, classes)
         yield {"row": [total.ravel().tolist()]}
 
     parts = arrow_rows(table.select("unit", "next", "next_n"), run, "row array<double>").select(F.posexplode("row"))
@@ -171,8 +176,8 @@ def likelihood(joint: np.ndarray) -> float:
     return float(xlogx(joint).sum() - xlogx(joint.sum(1)).sum() - xlogx(joint.sum(0)).sum())
 
 
-def exchange(table: DataFrame, units: int, classes: int, rounds: int) -> tuple[np.ndarray, np.ndarray, list[float]]:
-    """Class of each unit, class-to-class counts, and the likelihood after each round."""
+def exchange(table: DataFrame, units: int, classes: int, rounds: int, tolerance: float = 0.0) -> tuple[np.ndarray, np.ndarray, list[float]]:
+    """Class of each unit, class-to-class counts, and the likelihood after each round. Ends when no unit moves in a sweep, or a sweep gains no more than `tolerance` of the likelihood."""
     of = (np.arange(units) % classes).astype(np.int32)
     joint = class_counts(table, of, classes)
     trace = [likelihood(joint)]
@@ -215,11 +220,77 @@ def exchange(table: DataFrame, units: int, classes: int, rounds: int) -> tuple[n
             continue
         of, joint, quiet = new, new_joint, 0
         trace.append(likelihood(joint))
+        if tolerance and parts == 2 and len(trace) > parts + 1 and trace[-1] - trace[-1 - parts] <= tolerance * abs(trace[0]):
+            break
     return of, joint, trace
 
 
-def train(rows: DataFrame, units: int = 8192, suffixes: int = 1024, head: int = 262_144, classes: int = 48, rounds: int = 6, delta: float = 0.5) -> dict:
-    """The model of training texts (doc_id, text). counts is a table; the rest is bounded by head, units, suffixes and classes."""
+def contexts(train: DataFrame, lexicon, of: np.ndarray, classes: int, flush: int = 400_000) -> DataFrame:
+    """(word, ks, ns): of each training word that is no unit, how often it follows which class; at most `classes` of them."""
+
+    def run(batches):
+        x = lexicon.value
+        number, unit = x.number(), x.unit()
+        klass = of[unit] if len(unit) else np.zeros(0, np.int32)
+        end_class = int(klass[number[END]]) if END in number else 0
+        count: Counter = Counter()
+        for b in batches:
+            for t in utf8(b.column(1)):
+                words = t.lower().split()
+                at = np.array([number.get(w, -1) for w in words], np.int64)
+                rest = np.flatnonzero((at < 0) | (at >= x.clustered))
+                if not len(rest):
+                    continue
+                c = np.where(at >= 0, klass[at], 0)
+                for i in np.flatnonzero(at < 0).tolist():
+                    c[i] = of[x.clustered + suffix_of(words[i], x.suffixes)]
+                before = np.concatenate([[end_class], c[:-1]])[rest].tolist()
+                count.update(zip(map(words.__getitem__, rest.tolist()), before))
+                if len(count) >= flush:
+                    yield {"word": [w for w, _ in count], "k": [k for _, k in count], "n": list(count.values())}
+                    count = Counter()
+        if count:
+            yield {"word": [w for w, _ in count], "k": [k for _, k in count], "n": list(count.values())}
+
+    rows = arrow_rows(train, run, "word binary, k int, n long").repartition("word")  # no unit, so no word is hot; both aggregations keep this partitioning
+    return rows.groupBy("word", "k").agg(F.sum("n").alias("n")).groupBy("word").agg(F.collect_list("k").alias("ks"), F.collect_list("n").alias("ns"))
+
+
+def best_following(own: np.ndarray, row: np.ndarray, k: np.ndarray, n: np.ndarray, joint: np.ndarray) -> np.ndarray:
+    """The class of each word, of which own is the present one, that makes what follows classes most likely, all else fixed; ties take the smallest class. Its counts are the entries (row, k, n), in the order of rows."""
+    at = np.flatnonzero(np.diff(row, prepend=-1))
+    total = np.add.reduceat(n, at)
+    base, less = joint[k], joint[k, own[row]]
+    gain = xlogx(base + n[:, None]) - xlogx(base)
+    i = np.arange(len(k))
+    gain[i, own[row]] = xlogx(less) - xlogx(less - n)  # there without the word first
+    out = np.add.reduceat(gain, at)
+    size = joint.sum(0)
+    fall = xlogx(size + total[:, None]) - xlogx(size)
+    w = np.arange(len(own))
+    fall[w, own] = xlogx(size[own]) - xlogx(size[own] - total)
+    return np.argmax(out - fall, axis=1)
+
+
+def other_classes(found: DataFrame, of: np.ndarray, clustered: int, suffixes: int, joint: np.ndarray) -> DataFrame:
+    """(word, c, class, ks, ns) of the words of contexts: their counts and classes."""
+
+    def run(batches):
+        for b in batches:
+            words, ks, ns = b.column(0).to_pylist(), b.column(1), b.column(2)
+            if not words:
+                continue
+            own = np.array([of[clustered + suffix_of(w, suffixes)] for w in words])
+            row = np.repeat(np.arange(len(words)), np.diff(ks.offsets.to_numpy()))
+            k, n = ks.flatten().to_numpy(), ns.flatten().to_numpy().astype(float)
+            best = best_following(own, row, k, n, joint)
+            yield {"word": b.column(0), "c": np.add.reduceat(n, np.flatnonzero(np.diff(row, prepend=-1))).astype(np.int64).tolist(), "class": best.tolist(), "ks": ks, "ns": ns}
+
+    return arrow_rows(found, run, "word binary, c long, class int, ks array<int>, ns array<long>")
+
+
+def train(rows: DataFrame, units: int = 8192, suffixes: int = 1024, head: int = 262_144, classes: int = 48, rounds: int = 40, delta: float = 0.5, tolerance: float = 1e-3) -> dict:
+    """The model of training texts (doc_id, text). counts, with the classes of words that are no units, is a table; the rest is bounded by head, units, suffixes and classes."""
     spark = rows.sparkSession
     counts = saved(word_counts(rows), "word-counts")
     n, v = counts.agg(F.coalesce(F.sum("c"), F.lit(0)), F.count("*")).first()
@@ -228,23 +299,26 @@ def train(rows: DataFrame, units: int = 8192, suffixes: int = 1024, head: int =
     lexicon = spark.sparkContext.broadcast(Lexicon(words, np.array(top["c"].to_pylist(), np.int64), units, suffixes))
     x = lexicon.value
     table = saved(neighbours(saved(bigrams(rows, lexicon), "bigrams")), "unit-neighbours")
-    of, joint, trace = exchange(table, x.units, classes, rounds)
-    clustered = spark.createDataFrame(pa.table({"word": pa.array(words[:x.clustered], pa.binary())}))
-    rest = counts.join(F.broadcast(clustered), "word", "left_anti").groupBy((F.crc32(F.expr("substring(word, greatest(octet_length(word) - 2, 1), 3)")) % suffixes).alias("s"))
+    of, joint, trace = exchange(table, x.units, classes, rounds, tolerance)
+    rest = saved(other_classes(contexts(rows, lexicon, of, classes), of, x.clustered, suffixes, joint), "word-classes")
     size, kinds = np.zeros(classes), np.zeros(classes)
     np.add.at(size, of[:x.clustered], x.counts[:x.clustered])
     np.add.at(kinds, of[:x.clustered], 1)
-    for s, c, k in rest.agg(F.sum("c"), F.count("*")).collect():  # at most one row for each suffix
-        size[of[x.clustered + s]] += c
-        kinds[of[x.clustered + s]] += k
-    move = np.log10((joint + delta) / (joint.sum(1, keepdims=True) + delta * classes))
-    return {"counts": counts, "n": int(n), "v": int(v), "lexicon": lexicon, "class_of": of, "move": move, "log_size": np.log10(size + kinds + 1), "trace": trace}
+    for k, c, m in rest.groupBy("class").agg(F.sum("c"), F.count("*")).collect():  # a row for each class
+        size[k] += c
+        kinds[k] += m
+    after = class_counts(table, of, classes, x.clustered)
+    for k, c, m in rest.select("class", F.explode(F.arrays_zip("ks", "ns")).alias("e")).groupBy("e.ks", "class").agg(F.sum("e.ns")).collect():  # classes squared
+        after[k, c] += m
+    move = np.log10((after + delta) / (after.sum(1, keepdims=True) + delta * classes))
+    return {"counts": rest.select("word", "c", "class"), "n": int(n), "v": int(v), "lexicon": lexicon, "class_of": of, "move": move, "log_size": np.log10(size + kinds + 1), "trace": trace}
 
 
 def score(docs: DataFrame, model: dict) -> DataFrame:
     """(row, doc_id, held_out, n_tokens, n_known, base_score, score) of texts (doc_id, text, held_out)."""
     lexicon, of, move, log_size = (model[k] for k in ("lexicon", "class_of", "move", "log_size"))
-    base = math.log10(model["n"] + model["v"] + 1)
+    base, classes = math.log10(model["n"] + model["v"] + 1), len(log_size)
+    steps = move - log_size  # what a class costs after another, with its word's share still to come
 
     def run(batches):
         x = lexicon.value
@@ -254,33 +328,41 @@ def score(docs: DataFrame, model: dict) -> DataFrame:
         end = number.get(END, -1)
         end_class = int(klass[end]) if end >= 0 else 0
         for b in batches:
-            out = {k: [] for k in ("n_tokens", "n_known", "base", "score", "words", "times")}
+            out = {k: [] for k in ("n_tokens", "n_known", "base", "score", "words", "befores", "owns", "times")}
             for t in utf8(b.column(1)):
                 words = t.lower().split()
                 at = np.array([number.get(w, -1) for w in words] + [end], np.int64)
                 known = at >= 0
                 c = np.where(known, klass[at], 0) if len(klass) else np.zeros(len(at), np.int32)
-                tail: Counter = Counter()
-                for i in np.flatnonzero(~known[:-1]):
+                for i in np.flatnonzero(~known[:-1]).tolist():
                     c[i] = of[x.clustered + suffix_of(words[i], x.suffixes)]
-                    tail[words[i]] += 1
                 if end < 0:
                     c[-1] = end_class
-                own = float(logs[at[known]].sum())
+                before = np.concatenate([[end_class], c[:-1]])
+                is_unit = (at >= 0) & (at < x.clustered)
+                if end < 0:
+                    is_unit[-1] = True
+                rest = np.flatnonzero(~is_unit)
+                tail = Counter(zip(map(words.__getitem__, rest.tolist()), before[rest].tolist(), c[rest].tolist()))
                 out["n_tokens"].append(len(at))
-                out["n_known"].append(int(known.sum()))
-                out["base"].append(own - len(at) * base)
-                out["score"].append(own + float((move[np.concatenate([[end_class], c[:-1]]), c] - log_size[c]).sum()))
-                out["words"].append(list(tail))
+                out["n_known"].append(int((known & is_unit).sum()))
+                out["base"].append(float(logs[at[known & is_unit]].sum()) - len(at) * base)
+                out["score"].append(float(logs[at[known & is_unit]].sum()) + float(steps[before[is_unit], c[is_unit]].sum()))
+                for k, i in (("words", 0), ("befores", 1), ("owns", 2)):
+                    out[k].append([key[i] for key in tail])
                 out["times"].append(list(tail.values()))
             yield {"doc_id": b.column(0), "held_out": b.column(2)} | out
 
-    first = saved(arrow_rows(docs.select("doc_id", "text", "held_out"), run, "doc_id long, held_out boolean, n_tokens long, n_known long, base double, score double, words array<binary>, times array<long>").withColumn("row", F.monotonically_increasing_id()), "scores")
-    tail = first.where(F.size("words") > 0).select("row", F.explode(F.arrays_zip("words", "times")).alias("t")).select("row", F.col("t.words").alias("word"), F.col("t.times").alias("times"))
-    found = tail.join(model["counts"], "word").groupBy("row").agg(F.sum("times").alias("more"), F.sum(F.col("times") * F.log10(F.col("c") + 1.0)).alias("gain"))
-    joined = first.drop("words", "times").join(found, "row", "left")
-    gain = F.coalesce("gain", F.lit(0.0))
-    return joined.select("row", "doc_id", "held_out", "n_tokens", (F.col("n_known") + F.coalesce("more", F.lit(0))).alias("n_known"), (F.col("base") + gain).alias("base_score"), (F.col("score") + gain).alias("score"))
+    schema = "doc_id long, held_out boolean, n_tokens long, n_known long, base double, score double, words array<binary>, befores array<int>, owns array<int>, times array<long>"
+    first = saved(arrow_rows(docs.select("doc_id", "text", "held_out"), run, schema).withColumn("row", F.monotonically_increasing_id()), "scores")
+    tail = first.where(F.size("words") > 0).select("row", F.explode(F.arrays_zip("words", "befores", "owns", "times")).alias("t")).select("row", F.col("t.words").alias("word"), F.col("t.befores").alias("before"), F.col("t.owns").alias("own"), F.col("t.times").alias("times"))
+    met = tail.join(model["counts"], "word", "left")
+    step = F.element_at(F.lit(steps.ravel().tolist()), F.col("before") * classes + F.coalesce("class", "own") + 1)
+    share = F.coalesce(F.log10(F.col("c") + 1.0), F.lit(0.0))
+    found = met.groupBy("row").agg(F.sum(F.when(F.col("c").isNotNull(), F.col("times")).otherwise(0)).alias("more"), F.sum(F.col("times") * share).alias("base_more"), F.sum(F.col("times") * (share + step)).alias("score_more"))
+    joined = first.drop("words", "befores", "owns", "times").join(found, "row", "left")
+    plus = lambda a, b, zero: (F.col(a) + F.coalesce(b, F.lit(zero)))
+    return joined.select("row", "doc_id", "held_out", "n_tokens", plus("n_known", "more", 0).alias("n_known"), plus("base", "base_more", 0.0).alias("base_score"), plus("score", "score_more", 0.0).alias("score"))
 
 
 def with_fold(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
