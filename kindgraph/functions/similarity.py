@@ -11,19 +11,21 @@ LEXICON = {
     "person": "person human people user author customer buyer seller actor student researcher birthday gender age nationality",
     "place": "place country city region nation address location river continent street",
     "organization": "organization company supplier firm department conference university shop",
-    "work": "work creative document paper book article title abstract text page lang language message conversation",
+    "work": "work creative document paper book article title abstract text page language message conversation",
     "event": "event order session visit action status priority",
-    "product": "product part item brand type lineitem container size",
-    "money": "price cost amount balance acctbal retailprice extendedprice totalprice discount tax money",
-    "date": "date time year day month ts timestamp shipdate orderdate",
+    "product": "product part item brand type container size",
+    "money": "price cost amount balance discount tax money total",
+    "date": "date time year day month",
     "contact": "mail email phone url website fax",
-    "identifier": "id key name label identifier code number linenumber custkey partkey suppkey orderkey",
+    "identifier": "id key name label identifier code number",
     "quantity": "quantity count score value quality level",
 }
+#: All words of the lexicon, which names can be taken apart into.
+VOCABULARY = tuple(w for words in LEXICON.values() for w in words.split())
 
 
-def lexicon(spark: SparkSession) -> DataFrame:
-    """(word, vector): one axis for each family of words, and a small part of the next axis so that words of a family differ."""
+def vectors() -> list[tuple[str, list[float]]]:
+    """One axis for each family of words, and a small part of the next axis so that words of a family differ."""
     rows = []
     for i, axis in enumerate(AXES):
         words = LEXICON[axis].split()
@@ -31,7 +33,20 @@ def lexicon(spark: SparkSession) -> DataFrame:
             v = [0.0] * len(AXES)
             v[i], v[(i + 1) % len(AXES)] = 1.0, round(0.3 * k / len(words), 3)
             rows.append((w, v))
-    return spark.createDataFrame(rows, "word string, vector array<float>")
+    return rows
+
+
+def lexicon(spark: SparkSession) -> DataFrame:
+    """(word, vector) of the bundled words."""
+    return spark.createDataFrame(vectors(), "word string, vector array<float>")
+
+
+def segments(words: Column, known: tuple[str, ...] = VOCABULARY) -> Column:
+    """Keywords taken apart into known words, a plural s apart, where these make up the whole of a keyword; others stay."""
+    if not known:
+        return words
+    one = "(" + "|".join(sorted(known, key=lambda w: (-len(w), w))) + ")(?:s$)?"
+    return F.flatten(F.transform(words, lambda w: F.when(F.regexp_like(w, F.lit(f"^({one})+$")), F.regexp_extract_all(w, F.lit(one), F.lit(1))).otherwise(F.array(w))))
 
 
 def word2vec(df: DataFrame, col: str, size: int = 32, least: int = 2, seed: int = 7) -> DataFrame:

@@ -15,6 +15,8 @@ PATTERNS = {
     "Date": r"\b[0-9]{4}-[0-9]{2}-[0-9]{2}\b",
     "Phone": r"\+[0-9]{1,3} \([0-9]{3}\) [0-9]{3}-[0-9]{4}",
 }
+#: A value that is a number as a whole; for profiles of properties, not for texts.
+NUMBER = r"^-?[0-9]+(?:\.[0-9]+)?(?:[eE][-+]?[0-9]+)?$"
 
 
 def tokens(name: Column) -> Column:
@@ -57,17 +59,19 @@ def mentions(df: DataFrame, key: str, col: str, types: dict[str, str]) -> DataFr
 
     def run(batches):
         import re
+        from bisect import bisect_left
 
         compiled = [(t, re.compile(p)) for t, p in sorted(types.items())]
         for b in batches:
             out = []
             for k, x in zip(b.column(0).to_pylist(), b.column(1).to_pylist()):
-                spans = sorted(((m.start(), m.end(), t) for t, p in compiled for m in p.finditer(x or "")), key=lambda s: (s[0] - s[1], s[0], s[2]))
+                spans = sorted(((m.start(), m.end(), t) for t, p in compiled for m in p.finditer(x or "") if m.end() > m.start()), key=lambda s: (s[0] - s[1], s[0], s[2]))
                 taken: list[tuple[int, int, str]] = []
-                for s in spans:
-                    if all(s[1] <= u[0] or s[0] >= u[1] for u in taken):
-                        taken.append(s)
-                out += [(k, t, a, z - a) for a, z, t in sorted(taken)]
+                for s in spans:  # taken ones are in order and apart: only the neighbours can overlap
+                    i = bisect_left(taken, s)
+                    if (i == 0 or taken[i - 1][1] <= s[0]) and (i == len(taken) or taken[i][0] >= s[1]):
+                        taken.insert(i, s)
+                out += [(k, t, a, z - a) for a, z, t in taken]
             if out:
                 c = list(zip(*out))
                 yield pa.RecordBatch.from_arrays([pa.array(c[0], pa.string()), pa.array(c[1], pa.string()), pa.array(c[2], pa.int32()), pa.array(c[3], pa.int32())], names=["key", "etype", "start", "len"])

@@ -15,7 +15,18 @@ from .semantics import ROOT
 
 
 def named(df: DataFrame, col: str) -> DataFrame:
-    return df.select(F.col(col).alias("name")).distinct().withColumn("words", tokens(F.col("name")))
+    return df.select(F.col(col).alias("name")).distinct().withColumn("words", similarity.segments(tokens(F.col("name"))))
+
+
+#: Words of names of properties that tell what a thing is called.
+NAMING = ("name", "label", "title")
+
+
+def identifiers(properties_of: DataFrame) -> DataFrame:
+    """(entity, property, etypes): of identifier-like properties, the types that their values mention; numbers are no such type."""
+    words = similarity.segments(tokens(F.col("property")))
+    types = F.array_sort(F.map_keys(F.map_filter("lengths", lambda k, v: (v > 0) & (k != "Number"))))
+    return properties_of.where(F.arrays_overlap(words, F.array(*map(F.lit, NAMING)))).select("entity", "property", types.alias("etypes"))
 
 
 def kind_scores(kinds: DataFrame, classes: DataFrame, vectors: DataFrame) -> DataFrame:

@@ -135,7 +135,7 @@ def fused_paths(g: Graph, least_jaccard: float = 1.0) -> DataFrame:
     """(path, fused): map paths with equal (or, below 1.0, similar) key sets of their whole class are one, named by the shortest, then first path; paths below follow."""
     keys = g.nodes.select("node_id", "path", F.explode_outer("attrs").alias("label")).unionByName(g.nodes.select("node_id", "path").join(g.edges.where("label <> ''").select(F.col("src").alias("node_id"), "label"), "node_id"))
     table = keys.groupBy("path").agg(F.array_sort(F.collect_set("label")).alias("keys"))
-    rows = sorted(((r.path, frozenset(k for k in r["keys"] if k)) for r in table.collect()), key=lambda r: (r[0].count("."), r[0]))  # as many as paths
+    rows = sorted(((r.path, frozenset(k for k in r["keys"] if k)) for r in bounded(table, 50_000, "paths")), key=lambda r: (r[0].count("."), r[0]))
     name: dict[str, str] = {}
     seen: list[tuple[frozenset, str]] = []
     for path, own in rows:
@@ -152,6 +152,14 @@ def fused_paths(g: Graph, least_jaccard: float = 1.0) -> DataFrame:
     return g.nodes.sparkSession.createDataFrame(list(name.items()) or [], "path string, fused string")
 
 
+def bounded(df: DataFrame, most: int, what: str) -> list:
+    """The rows of a table of schema size, or an error if it has more than a schema could."""
+    rows = df.limit(most + 1).collect()
+    if len(rows) > most:
+        raise ValueError(f"over {most} {what}: keys or labels seem to be data; name those to be ignored, or choose a coarser partition")
+    return rows
+
+
 def by_path_fused(g: Graph, least_jaccard: float = 1.0) -> DataFrame:
     return g.nodes.select("node_id", "path").join(F.broadcast(fused_paths(g, least_jaccard)), "path").select("node_id", F.col("fused").alias("coll"))
 
@@ -167,7 +175,7 @@ def merge_to(g: Graph, r: int) -> DataFrame:
     """The contrast method: property-set classes merged, nearest label sets first, down to r classes."""
     s = label_sets(g)
     x = g.nodes.where("not is_leaf").select("node_id").join(s, "node_id", "left").select("node_id", F.coalesce("labels", F.array().cast("array<string>")).alias("labels"))
-    sets = [frozenset(row.labels) for row in x.select("labels").distinct().collect()]  # classes, not nodes
+    sets = [frozenset(row.labels) for row in bounded(x.select("labels").distinct(), 2_000, "property sets")]  # each merge compares all that are left
     groups = [({s}, s) for s in sorted(sets, key=sorted)]
     while len(groups) > max(1, r):
         score = lambda i, j: len(groups[i][1] & groups[j][1]) / max(1, len(groups[i][1] | groups[j][1]))

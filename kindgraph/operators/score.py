@@ -52,45 +52,41 @@ def dag_weight(cg: CollectionGraph) -> dict[str, float]:
     return weight
 
 
-def _rank(names: list[str], m: np.ndarray, damping: float, tol: float, most: int) -> dict[str, float]:
+def _rank(names: list[str], links: list[tuple[int, int, float]], give: np.ndarray, damping: float, tol: float, most: int) -> dict[str, float]:
+    """links (from, to, share); what has none gives to all by the shares of `give`. Work and memory are those of the links."""
     n = len(names)
+    src, dst = (np.array([x[i] for x in links], np.int64) for i in (0, 1))
+    share = np.array([x[2] for x in links], float)
+    loose = np.bincount(src, minlength=n) == 0
     x = np.full(n, 1 / n) if n else np.empty(0)
-    for _ in range(most):
-        new = (1 - damping) / n + damping * (x @ m) if n else x
-        if np.abs(new - x).sum() < tol:
-            x = new
-            break
+    for _ in range(most if n else 0):
+        new = (1 - damping) / n + damping * (np.bincount(dst, x[src] * share, n) + x[loose].sum() * give)
+        done = np.abs(new - x).sum() < tol
         x = new
+        if done:
+            break
     return dict(zip(names, x.tolist()))
 
 
 def pagerank(cg: CollectionGraph, damping: float = 0.85, tol: float = 1e-12, most: int = 500) -> dict[str, float]:
     """Over inverted edges, an even share to each parent; a collection without parents gives to all evenly."""
-    names = sorted(c for c in cg.size)
+    names = sorted(cg.size)
     at = {c: i for i, c in enumerate(names)}
-    m = np.zeros((len(names), len(names)))
-    for c in names:
-        up = cg.parents(c)
-        m[at[c]] = 1 / len(names) if not up else 0
-        for p in up:
-            m[at[c], at[p]] = 1 / len(up)
-    return _rank(names, m, damping, tol, most)
+    links = [(at[c], at[p], 1 / len(cg.parents(c))) for c in names for p in cg.parents(c)]
+    return _rank(names, links, np.full(len(names), 1 / max(len(names), 1)), damping, tol, most)
 
 
 def data_pagerank(cg: CollectionGraph, damping: float = 0.85, tol: float = 1e-12, most: int = 500, weights: str = "edges") -> dict[str, float]:
     """As pagerank, but shares by the number of data edges (or, for comparison, of distinct target nodes); a collection without parents gives to each by its number of nodes."""
     names = sorted(c for c, n in cg.size.items() if n)
     at = {c: i for i, c in enumerate(names)}
-    m = np.zeros((len(names), len(names)))
     size = np.array([cg.size[c] for c in names], float)
+    links = []
     for c in names:
         up = {p: (cg.edges[p, c].n_edges if weights == "edges" else cg.edges[p, c].n_dst) for p in cg.parents(c) if p in at}
         total = sum(up.values())
-        if not total:
-            m[at[c]] = size / size.sum()
-        for p, w in up.items():
-            m[at[c], at[p]] += w / total if total else 0
-    out = _rank(names, m, damping, tol, most)
+        links += [(at[c], at[p], w / total) for p, w in up.items() if total]
+    out = _rank(names, links, size / max(size.sum(), 1), damping, tol, most)
     return {c: out.get(c, 0.0) for c in cg.size}
 
 

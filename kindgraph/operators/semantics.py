@@ -13,14 +13,13 @@ from ..graph import closure
 ROOT = "Thing"
 #: The seed classes.
 SEEDS = ("Person", "Place", "Organization", "CreativeWork", "Event", "Product")
-#: Properties given by hand: name, domain, range.
+#: Properties given by hand: name, domain, range; an empty range is any text.
 MANUAL = (
-    ("birthday", ["Person"], ["Date"]), ("email", ["Person", "Organization"], ["Email"]), ("gender", ["Person"], ["Text"]), ("customer", ["Person"], ["Text"]), ("acctbal", ["Person"], ["Number"]),
-    ("country", ["Place"], ["Place"]), ("region", ["Place"], ["Place"]), ("nation", ["Place"], ["Place"]), ("address", ["Organization", "Person"], ["Place"]),
-    ("supplier", ["Organization"], ["Text"]), ("website", ["Organization"], ["Url"]),
-    ("title", ["CreativeWork"], ["Text"]), ("lang", ["CreativeWork"], ["Text"]), ("text", ["CreativeWork"], ["Text"]), ("quality", ["CreativeWork"], ["Number"]),
-    ("orderdate", ["Event"], ["Date"]), ("priority", ["Event"], ["Text"]), ("status", ["Event"], ["Text"]),
-    ("retailprice", ["Product"], ["Number"]), ("brand", ["Product"], ["Text"]), ("size", ["Product"], ["Number"]),
+    ("birthday", ["Person"], ["Date"]), ("email", ["Person", "Organization"], ["Email"]), ("gender", ["Person"], []), ("nationality", ["Person"], ["Place"]), ("balance", ["Person", "Organization"], ["Number"]),
+    ("country", ["Place"], ["Place"]), ("region", ["Place"], ["Place"]), ("address", ["Organization", "Person"], ["Place"]), ("website", ["Organization"], ["Url"]), ("phone", ["Organization", "Person"], ["Phone"]),
+    ("title", ["CreativeWork"], []), ("language", ["CreativeWork"], []), ("text", ["CreativeWork"], []), ("quality", ["CreativeWork"], ["Number"]),
+    ("date", ["Event"], ["Date"]), ("priority", ["Event"], []), ("status", ["Event"], []),
+    ("price", ["Product"], ["Number"]), ("brand", ["Product"], []), ("size", ["Product"], ["Number"]),
 )
 PROPERTIES = "prop string, domain array<string>, range array<string>, source string"
 

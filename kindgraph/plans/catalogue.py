@@ -8,7 +8,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..functions import similarity, text
-from ..graph import closure, normalized, saturate_types, sizes, stored
+from ..graph import closure, normalized, saturate_types, scratch, sizes, stored, written
 from ..operators import boundary, classify, elect, lift, measure, partition, relate, report, score, semantics
 from ..sources import tables, trees, triples
 from ..streaming import windows
@@ -56,17 +56,24 @@ def _(spark, d):
     return sizes(tables.from_tables(W.star(spark, d)))
 
 
-@query("g2_csv_headerless_sizes", "SELECT * FROM (SELECT 'attr1' AS attr, count(doc_id) AS n_values FROM labels UNION ALL SELECT 'attr2', count(quality) FROM labels UNION ALL SELECT 'attr3', count(toxic) FROM labels)")
-def _(spark, d):
-    x = W.table(spark, d, "labels").select("doc_id", "quality", "toxic")
-    g = tables.from_tables(tables.Schema({"labels": x.toDF("attr1", "attr2", "attr3")}, {}, []))
-    return g.nodes.select(F.explode("attrs").alias("attr")).groupBy("attr").agg(F.count("*").alias("n_values"))
+def csv_of(spark, d, name: str, header: bool) -> str:
+    """A table's CSV files in the shared folder."""
+    path = scratch(spark, f"csv-{name}")
+    W.table(spark, d, name).write.csv(path, header=header, timestampNTZFormat="yyyy-MM-dd HH:mm:ss.SSSSSS")
+    return path
+
+
+for _name, _header, _attrs in (("g2_csv_headerless_sizes", False, ("attr1", "attr2", "attr3")), ("g2_csv_header_sizes", True, ("doc_id", "quality", "toxic"))):
 
+    @query(_name, " UNION ALL ".join(f"SELECT '{a}' AS attr, count({c}) AS n_values FROM labels" for a, c in zip(_attrs, ("doc_id", "quality", "toxic"))))
+    def _(spark, d, header=_header):
+        g = tables.from_csv(spark, csv_of(spark, d, "labels", header), "labels", header)
+        return g.nodes.select(F.explode("attrs").alias("attr")).groupBy("attr").agg(F.count("*").alias("n_values"))
 
-@query("g3_csv_types", "SELECT * FROM (VALUES ('event_id', 'bigint'), ('ts', 'timestamp'), ('user_id', 'bigint'), ('event_type', 'string'), ('value', 'double'), ('props', 'string')) v(column_name, inferred_type)")
+
+@query("g3_csv_types", "SELECT column_name, CASE column_type WHEN 'BIGINT' THEN 'bigint' WHEN 'DOUBLE' THEN 'double' WHEN 'TIMESTAMP' THEN 'timestamp' ELSE 'string' END AS inferred_type FROM (DESCRIBE SELECT * FROM events)")
 def _(spark, d):
-    e = W.table(spark, d, "events")
-    return tables.value_types(e.select(*[F.col(c).cast("string").alias(c) for c in e.columns]))
+    return tables.value_types(tables.csv_table(spark, csv_of(spark, d, "events", True), True, escape='"'))
 
 
 @query("g4_json_conversation_nodes", "SELECT * FROM (SELECT 'map' AS path, count(DISTINCT conv_id) AS n FROM conversations UNION ALL SELECT 'map.turns.array', count(DISTINCT conv_id) FROM conversations UNION ALL SELECT 'map.turns.array.map', count(*) FROM conversations)")
@@ -161,6 +168,13 @@ def _(spark, d):
     return m.groupBy(F.col("coll").alias("class")).agg(F.count("*").alias("n"))
 
 
+@query("p2_schema_type_classes", "WITH n AS (SELECT count(*) AS c FROM customer), p AS (SELECT count(*) AS c FROM part), i AS (SELECT count(*) AS c FROM lineitem JOIN orders ON o_orderkey = l_orderkey), s AS (SELECT (SELECT count(DISTINCT c_nationkey) FROM customer) AS a, (SELECT count(DISTINCT p_brand) FROM part) AS b, (SELECT count(DISTINCT l_suppkey) FROM lineitem) AS k) SELECT 'site' AS class, a + b + k AS n FROM s UNION ALL SELECT 'people', a FROM s UNION ALL SELECT 'items', b FROM s UNION ALL SELECT 'closed', k FROM s UNION ALL SELECT unnest(['person', 'PersonName', 'nation']), c FROM n UNION ALL SELECT unnest(['item', 'ItemName', 'type']), c FROM p UNION ALL SELECT unnest(['sale', 'buyer', 'itemref', 'price']), c FROM i")
+def _(spark, d):
+    g, _ = W.auction_graph(spark, d)
+    m = partition.by_schema_type(g, trees.schema_types(g, {("person", "name"): "PersonName", ("item", "name"): "ItemName"}))
+    return m.groupBy(F.col("coll").alias("class")).agg(F.count("*").alias("n"))
+
+
 def _saturated(spark, d):
     return stored(saturate_types(triples.from_triples(W.star_triples(spark, d)), W.type_order(spark, d)))
 
@@ -365,7 +379,7 @@ def _(spark, d):
 
 for _pair in boundary.PAIRS:
 
-    @query(f"e1_greedy_star_{_pair}".replace("+", "_").replace("-", "_"))
+    @query(f"e1_greedy_star_{_pair}".replace("+", "_").replace("-", "_"), O.election(_pair))
     def _(spark, d, pair=_pair):
         return planner.abstraction(W.star(spark, d, True), pair).frame(spark)
 
@@ -375,11 +389,11 @@ def _(spark, d):
     return planner.abstraction(W.star(spark, d)).frame(spark)
 
 
-for _name, _make in (("json", lambda s, d: W.json_graph(W.order_documents(s, d))), ("pages", W.page_graph), ("auction", W.auction_graph), ("rdf", lambda s, d: (lambda g: (g, partition.by_types(g, W.type_order(s, d))))(_saturated(s, d))), ("pg", lambda s, d: (lambda g: (g, partition.by_label_set(g)))(stored(triples.from_property_graph(*W.property_graph(s, d))))), ("conversations", lambda s, d: W.json_graph(W.conversation_documents(s, d))), ("keyed", lambda s, d: W.json_graph(W.keyed_documents(s, d)))):
+for _name, _dataset in (("json", "order documents"), ("pages", "pages"), ("auction", "auction"), ("rdf", "triples"), ("pg", "property graph"), ("conversations", "conversations"), ("keyed", "keyed documents"), ("events", "events"), ("untyped", "untyped triples")):
 
     @query(f"e1_greedy_{_name}")
-    def _(spark, d, make=_make):
-        return elect.greedy(*make(spark, d), e_max=3).frame(spark)
+    def _(spark, d, dataset=_dataset):
+        return elect.greedy(*experiments.DATASETS[dataset](spark, d)).frame(spark)
 
 
 @query("e4_masked_nodes", "SELECT * FROM (SELECT 'lineitem' AS collection, 0::BIGINT AS n_left UNION ALL " + " UNION ALL ".join(f"SELECT '{t}', count(*) FROM {t}" for t in W.STAR if t != "lineitem") + ")")
@@ -404,13 +418,20 @@ def _(spark, d):
 ROOTS = ["lineitem", "orders", "part", "customer", "supplier"]
 
 
+def related(spark, relations, cut: bool) -> DataFrame:
+    """Relations as rows; an error if the search ended at a limit, so none is missing in silence."""
+    if cut:
+        raise ValueError("there are more or longer relations than the limits allow; raise max_len or max_paths")
+    return rows(spark, [(x.src, x.dst, x.label) for x in relations], "src string, dst string, label string")
+
+
 @query("r1_relations", O.relations(ROOTS))
 def _(spark, d):
     r, cut = relate.paths(star_cg(spark, d, True), ROOTS, include_self=False)
-    return rows(spark, [(x.src, x.dst, x.label) for x in r], "src string, dst string, label string")
+    return related(spark, r, cut)
 
 
-@query("r4_promoted", "SELECT 'nation' AS collection")
+@query("r4_promoted", O.promoted(ROOTS))
 def _(spark, d):
     cg = star_cg(spark, d, True)
     r, _ = relate.paths(cg, ROOTS, include_self=False)
@@ -419,25 +440,24 @@ def _(spark, d):
 
 @query("r4_recut", O.relations([*ROOTS, "nation"]))
 def _(spark, d):
-    r, _ = relate.recut(star_cg(spark, d, True), ROOTS, ["nation"], include_self=False)
-    return rows(spark, [(x.src, x.dst, x.label) for x in r], "src string, dst string, label string")
+    return related(spark, *relate.recut(star_cg(spark, d, True), ROOTS, ["nation"], include_self=False))
 
 
 @query("r2_self_relation")
 def _(spark, d):
     g = trees.from_json(W.order_documents(spark, d, peers=True), "k", "doc")
-    r, _ = relate.paths(lift.collection_graph(g, partition.by_path_fused(g, 0.7)), ["map"])
-    return rows(spark, [(x.src, x.dst, x.label) for x in r], "src string, dst string, label string")
+    return related(spark, *relate.paths(lift.collection_graph(g, partition.by_path_fused(g, 0.7)), ["map"]))
 
 
 @query("r5_report")
 def _(spark, d):
     res = planner.abstraction(W.star(spark, d, True))
-    r, _ = relate.paths(res.graph, [e.root for e in res.entities], include_self=False)
+    r, cut = relate.paths(res.graph, [e.root for e in res.entities], include_self=False)
+    related(spark, r, cut)
     return rows(spark, [("json", report.to_json(res, r)), ("mermaid", report.to_mermaid(res, r)), ("html", report.to_html(res, r))], "format string, document string")
 
 
-@query("r6_top_kind", "SELECT * FROM (VALUES ('customer', 'customer'), ('lineitem', 'lineitem'), ('nation', 'nation'), ('orders', 'orders'), ('part', 'part'), ('region', 'region'), ('supplier', 'supplier')) v(coll, kind)")
+@query("r6_top_kind", " UNION ALL ".join(f"SELECT '{t}' AS coll, '{t}' AS kind WHERE EXISTS (SELECT 1 FROM {t})" for t in W.STAR))
 def _(spark, d):
     g, m = W.star_graph(spark, d)
     return report.top_kind(g.nodes, m)
@@ -496,11 +516,11 @@ def _(spark, d):
     return x.select("name", F.explode(text.tokens(F.col("name"))).alias("token"))
 
 
-@query("x5_word_similarity", "WITH v AS (SELECT 'v' || vec_id AS w, embedding AS e FROM embeddings), q AS (SELECT * FROM v WHERE w IN ('v0', 'v20', 'v40', 'v60')) SELECT q.w AS a, v.w AS b, round(CASE WHEN q.w = v.w THEN 1.0::DOUBLE ELSE list_cosine_similarity(q.e::DOUBLE[], v.e::DOUBLE[]) END, 6) AS sim FROM q CROSS JOIN v")
+@query("x5_word_similarity", "WITH v AS (SELECT 'v' || vec_id AS w, vec_id, embedding AS e FROM embeddings), q AS (SELECT * FROM v WHERE vec_id % 20 = 0) SELECT q.w AS a, v.w AS b, round(CASE WHEN q.w = v.w THEN 1.0::DOUBLE ELSE list_cosine_similarity(q.e::DOUBLE[], v.e::DOUBLE[]) END, 6) AS sim FROM q CROSS JOIN v")
 def _(spark, d):
-    v = W.table(spark, d, "embeddings").select(F.concat(F.lit("v"), "vec_id").alias("word"), F.col("embedding").alias("vector"))
-    names = v.select(F.col("word").alias("name"), F.array("word").alias("words"))
-    return similarity.words(names.where(F.col("name").isin("v0", "v20", "v40", "v60")), names, v).select("a", "b", F.round("sim", 6).alias("sim"))
+    v = W.table(spark, d, "embeddings").select("vec_id", F.concat(F.lit("v"), "vec_id").alias("word"), F.col("embedding").alias("vector"))
+    names = v.select("vec_id", F.col("word").alias("name"), F.array("word").alias("words"))
+    return similarity.words(names.where("vec_id % 20 = 0"), names, v.drop("vec_id")).select("a", "b", F.round("sim", 6).alias("sim"))
 
 
 @query("x6_type_similarity", "SELECT * FROM (VALUES ('Email', 0.5::DOUBLE), ('Email+Date', 0.25::DOUBLE), ('Phone', 0.0::DOUBLE)) v(range, sim)")
@@ -510,13 +530,18 @@ def _(spark, d):
     return x.select("range", similarity.types(F.col("r"), m, F.lit(20)).alias("sim"))
 
 
+#: Entities to classify: tables and their columns.
+ENTITIES = W.STAR | {"document": ["text", "lang", "source", "n_chars"], "conversation": ["role", "text"], "page": ["url"]}
+TABLE_OF = {"document": "documents", "conversation": "conversations", "page": "pages"}
+
+
 def entity_properties(spark, d) -> DataFrame:
-    """A row for each non-key column of the star's tables: support, and mentions of its values."""
+    """A row for each column of the entities: support, and mentions of its values."""
     out = None
     places = [r[0] for r in W.table(spark, d, "region").select("r_name").distinct().limit(1000).collect()]
-    types = text.PATTERNS | {"Place": text.dictionary_pattern(places)}
-    for t, cols in W.STAR.items():
-        df = W.table(spark, d, t)
+    types = text.PATTERNS | {"Place": text.dictionary_pattern(places), "Number": text.NUMBER}
+    for t, cols in ENTITIES.items():
+        df = W.table(spark, d, TABLE_OF.get(t, t))
         cells = F.explode(F.array(*[F.struct(F.lit(c).alias("property"), F.col(c).cast("string").alias("v")) for c in cols]))
         x = df.select(cells.alias("c")).select("c.*")
         p = text.collection_profile(x, ["property"], "v", types).groupBy("property").agg(F.map_from_entries(F.collect_list(F.struct("etype", "len"))).alias("lengths"), F.max("total").alias("total"))
@@ -526,32 +551,62 @@ def entity_properties(spark, d) -> DataFrame:
     return out
 
 
-@query("x13_support", " UNION ALL ".join(f"SELECT '{t}' AS entity, '{c}' AS property, round(count({c})::DOUBLE / count(*), 6) AS supp FROM {t}" for t, cols in W.STAR.items() for c in cols))
+@query("x13_support", " UNION ALL ".join(f"SELECT '{t}' AS entity, '{c}' AS property, round(count({c})::DOUBLE / count(*), 6) AS supp FROM {TABLE_OF.get(t, t)}" for t, cols in ENTITIES.items() for c in cols))
 def _(spark, d):
     return entity_properties(spark, d).select("entity", "property", F.round("supp", 6).alias("supp"))
 
 
-def _classes(spark, d, signals):
-    e = rows(spark, [(t,) for t in W.STAR], "entity string")
-    classes = semantics.seed(spark)
-    return classify.classify(e, entity_properties(spark, d), e.select("entity", F.col("entity").alias("kind")), classes, semantics.user_properties(spark), semantics.hierarchy(classes), similarity.lexicon(spark), signals=signals)
+def _classes(spark, d, signals, known=None, classes=None):
+    e = rows(spark, [(t,) for t in ENTITIES], "entity string")
+    classes = semantics.seed(spark) if classes is None else classes
+    known = semantics.user_properties(spark) if known is None else known
+    p = written(entity_properties(spark, d), "entity-properties")
+    return classify.classify(e, p, e.select("entity", F.col("entity").alias("kind")), classes, known, semantics.hierarchy(classes), similarity.lexicon(spark), signals=signals, identifiers=classify.identifiers(p))
 
 
 for _name, _signals in (("x10_classes", ("kinds", "names", "types")), ("x14_names_only", ("names",)), ("x14_types_only", ("types",)), ("x14_kinds_only", ("kinds",))):
 
-    @query(_name)
+    @query(_name, O.classes(ENTITIES, TABLE_OF, _signals))
     def _(spark, d, signals=_signals):
         return _classes(spark, d, signals).select("entity", F.array_join("classes", "+").alias("class"))
 
 
-@query("x7_pair_score")
+#: Classes of the triples by their names here; fixed values of the workload.
+ANCHORS = (("Customer", "Person"), ("Supplier", "Organization"), ("Nation", "Place"), ("Region", "Place"), ("Order", "Event"))
+
+
+@query("k3_anchors", "SELECT 'Person' AS class, 'Customer' AS kb_class UNION ALL SELECT 'Organization', 'Supplier' UNION ALL SELECT 'Place', unnest(['Nation', 'Region']) UNION ALL SELECT 'Event', 'Order'")
+def _(spark, d):
+    return semantics.anchor(semantics.seed(spark), rows(spark, [(c, k) for k, c in (*ANCHORS, ("LineItem", "NoClass"))], "class string, kb_class string"))
+
+
+def _kb_properties(spark, d):
+    mapping = rows(spark, [(c, k) for k, c in ANCHORS], "class string, kb_class string")
+    return semantics.as_properties(semantics.harvest(W.star_triples(spark, d), semantics.anchor(semantics.seed(spark), mapping)))
+
+
+@query("k4_harvest_anchored", O.triples().rstrip(",\n") + ", a(kb, class) AS (VALUES " + ", ".join(f"('{k}', '{c}')" for k, c in ANCHORS) + ") SELECT x.p AS prop, string_agg(DISTINCT a.class, '+' ORDER BY a.class) AS domain FROM t x JOIN t y ON x.s = y.s AND y.p = 'rdf:type' JOIN a ON a.kb = y.o WHERE x.p <> 'rdf:type' GROUP BY 1")
 def _(spark, d):
-    return classify.pair_score(entity_properties(spark, d), semantics.user_properties(spark), similarity.lexicon(spark)).select("entity", "property", "prop", F.round("score", 6).alias("score"))
+    return _kb_properties(spark, d).select("prop", F.array_join("domain", "+").alias("domain"))
 
 
-@query("x8_votes")
+@query("x10_classes_with_kb")
 def _(spark, d):
-    return classify.votes(classify.pair_score(entity_properties(spark, d), semantics.user_properties(spark), similarity.lexicon(spark))).select("entity", "class", F.round("score", 6).alias("score"))
+    """Manual properties, those harvested from the triples by anchored classes, and those of a column catalog, whose domains enlarge the classes."""
+    catalog = rows(spark, [("turn", ["Dialogue"], ["Number"]), ("role", ["Dialogue"], []), ("url", ["WebPage"], ["Url"])], "column string, domain array<string>, range array<string>")
+    more, classes = semantics.from_catalog(catalog, semantics.seed(spark))
+    known = semantics.user_properties(spark).unionByName(_kb_properties(spark, d)).unionByName(more)
+    return _classes(spark, d, ("kinds", "names", "types"), known, classes).select("entity", F.array_join("classes", "+").alias("class"))
+
+
+@query("x7_pair_score", O.pair_scores(ENTITIES, TABLE_OF) + " SELECT entity, property, prop, round(score, 6) AS score FROM sc")
+def _(spark, d):
+    return classify.pair_score(written(entity_properties(spark, d), "entity-properties"), semantics.user_properties(spark), similarity.lexicon(spark)).select("entity", "property", "prop", F.round("score", 6).alias("score"))
+
+
+@query("x8_votes", O.pair_scores(ENTITIES, TABLE_OF) + ", vo AS (SELECT entity, unnest(domain) AS class, supp * score / len(domain) AS s FROM sc WHERE score > 0.8) SELECT entity, class, round(sum(s), 6) AS score FROM vo GROUP BY 1, 2")
+def _(spark, d):
+    return classify.votes(classify.pair_score(written(entity_properties(spark, d), "entity-properties"), semantics.user_properties(spark), similarity.lexicon(spark))).select("entity", "class", F.round("score", 6).alias("score"))
 
 
 @query("x15_relevance", "SELECT * FROM (VALUES ('H', 45::BIGINT, 0.661765::DOUBLE), ('M', 7::BIGINT, 0.102941::DOUBLE), ('L', 16::BIGINT, 0.235294::DOUBLE)) v(grade, n, share)")
@@ -577,20 +632,31 @@ def _(spark, d):
     return measure.rdf_shapes(W.star_triples(spark, d))
 
 
-@query("m4_compactness", "SELECT * FROM (VALUES ('collections', 81::BIGINT), ('collection_edges', 88::BIGINT), ('entities', 5::BIGINT), ('relations', 10::BIGINT)) v(kind, n)")
+@query("m4_compactness", f"SELECT 'collections' AS kind, count(*) AS n FROM ({O.star(True).rstrip().rstrip(',')} SELECT * FROM co) UNION ALL SELECT 'collection_edges', count(*) FROM ({O.star(True).rstrip().rstrip(',')} SELECT * FROM ce) UNION ALL SELECT 'entities', count(*) FROM ({O.election('data+acyclic')}) UNION ALL SELECT 'relations', count(*) FROM ({O.relations(ROOTS)})")
 def _(spark, d):
     r = planner.abstraction(W.star(spark, d, True))
-    return measure.compactness(spark, r.graph, len(r.entities), len(relate.paths(r.graph, [e.root for e in r.entities], include_self=False)[0]))
+    found, cut = relate.paths(r.graph, [e.root for e in r.entities], include_self=False)
+    related(spark, found, cut)
+    return measure.compactness(spark, r.graph, len(r.entities), len(found))
 
 
-@query("m4_workloads")
-def _(spark, d):
-    return experiments.compactness(spark, d, ["order documents", "conversations", "pages", "auction", "untyped triples"], e_max=3)
+for _name in experiments.DATASETS:
+
+    @query("m4_compactness_" + _name.replace(" ", "_").replace("-", "_"))
+    def _(spark, d, name=_name):
+        return experiments.compactness(spark, d, [name])
+
+
+for _model in experiments.COMPARED:
 
+    @query(f"m4_compared_{_model}")
+    def _(spark, d, model=_model):
+        return experiments.compared(spark, d, [model])
 
-@query("m7_stage_seconds")
+
+@query("m7_scaling")
 def _(spark, d):
-    return experiments.scaling(spark, [d], ["auction"])
+    return experiments.slopes(experiments.scaling(spark, experiments.scales(d), ["two-way star", "order documents", "auction", "triples"]))
 
 
 @query("m5_rank_table", "WITH r(evaluator, dataset, method, rank) AS (VALUES (1, 'json', 'a', 1), (1, 'json', 'b', 2), (2, 'json', 'a', 4), (2, 'json', 'b', 1), (1, 'xml', 'a', 3), (1, 'xml', 'b', 5)) SELECT coalesce(dataset, 'total') AS dataset, method, count(*) FILTER (rank = 1) AS first, count(*) FILTER (rank <= 3) AS top3 FROM r GROUP BY GROUPING SETS ((method, dataset), (method))")
@@ -598,15 +664,40 @@ def _(spark, d):
     return measure.rank_table(rows(spark, [(1, "json", "a", 1), (1, "json", "b", 2), (2, "json", "a", 4), (2, "json", "b", 1), (1, "xml", "a", 3), (1, "xml", "b", 5)], "evaluator int, dataset string, method string, rank int"))
 
 
-@query("m6_accuracy", "SELECT * FROM (VALUES ('precision', 1.0::DOUBLE), ('recall', 0.714286::DOUBLE), ('f1', 0.833333::DOUBLE)) v(measure, value)")
+@query("m6_accuracy", f"WITH e AS ({O.election('data+acyclic')}), x AS (SELECT count(*)::DOUBLE AS n, count(*) FILTER (root IN {tuple(W.STAR)})::DOUBLE AS hit FROM e) SELECT 'precision' AS measure, round(hit / n, 6) AS value FROM x UNION ALL SELECT 'recall', round(hit / {len(W.STAR)}, 6) FROM x UNION ALL SELECT 'f1', round(2 * hit / (n + {len(W.STAR)}), 6) FROM x")
 def _(spark, d):
     found = [e.root for e in planner.abstraction(W.star(spark, d, True)).entities]
     return rows(spark, [(k, round(v, 6)) for k, v in measure.accuracy(found, W.STAR).items()], "measure string, value double")
 
 
+@query("m6_boundary_accuracy", "WITH b AS (" + O.boundary(True, "acyclic") + "), t AS (" + " UNION ALL ".join(f"SELECT '{t}' AS root, '{c}' AS c" for t, cols in W.STAR.items() for c in cols if (t, c) not in O.FK_OF) + "), f AS (SELECT root, regexp_extract(collection, '^[a-z]+[.](.*)#$', 1) AS c FROM b WHERE collection LIKE '%#') SELECT f.root, round(count(t.c)::DOUBLE / count(*), 6) AS precision, round(count(t.c)::DOUBLE / (SELECT count(*) FROM t x WHERE x.root = f.root), 6) AS recall FROM f LEFT JOIN t ON t.root = f.root AND t.c = f.c GROUP BY f.root")
+def _(spark, d):
+    """The value collections of each table's boundary against the columns of the table that are no references."""
+    cg, out = star_cg(spark, d, True), []
+    for t, cols in W.STAR.items():
+        found = {c.split(".")[1][:-1] for c in boundary.flood(cg, t, acyclic=True)[0] if c.endswith("#")}
+        m = measure.accuracy(found, [c for c in cols if (t, c) not in O.FK_OF])
+        out.append((t, round(m["precision"], 6), round(m["recall"], 6)))
+    return rows(spark, out, "root string, precision double, recall double")
+
+
+@query("m6_relation_accuracy", f"WITH r AS ({O.relations(ROOTS)}), fk AS (SELECT * FROM (VALUES {', '.join(f'({chr(39)}{a}{chr(39)}, {chr(39)}{b}{chr(39)})' for x, _, y, _ in W.FKS for a, b in ((x, y), (y, x)))}) v(src, dst) WHERE src IN {tuple(ROOTS)} AND dst IN {tuple(ROOTS)}), f AS (SELECT DISTINCT src, dst FROM r) SELECT round(count(fk.src)::DOUBLE / count(*), 6) AS precision, round(count(fk.src)::DOUBLE / (SELECT count(*) FROM fk), 6) AS recall FROM f LEFT JOIN fk ON fk.src = f.src AND fk.dst = f.dst")
+def _(spark, d):
+    """Pairs of related entities against the foreign keys between them, both ways."""
+    r, cut = relate.paths(star_cg(spark, d, True), ROOTS, include_self=False)
+    related(spark, r, cut)
+    truth = {p for x, _, y, _ in W.FKS for p in ((x, y), (y, x)) if x in ROOTS and y in ROOTS}
+    m = measure.accuracy({(x.src, x.dst) for x in r}, truth)
+    return rows(spark, [(round(m["precision"], 6), round(m["recall"], 6))], "precision double, recall double")
+
+
 @query("m8_agreement")
 def _(spark, d):
-    roots = {p: [e.root for e in planner.abstraction(W.star(spark, d, True), p, e_max=2).entities] for p in ("3-desc", "dag", "pagerank+acyclic", "data+acyclic")}
+    source = W.star(spark, d, True)
+    stats = written(lift.table_statistics(source), "statistics")
+    g = tables.from_tables(source)
+    m = partition.by_relation(g)
+    roots = {p: [e.root for e in elect.greedy(g, m, p, stats=stats).entities] for p in boundary.PAIRS}
     return rows(spark, [(a, b, round(v, 6)) for a, b, v in measure.agreement(roots)], "a string, b string, jaccard double")
 
 

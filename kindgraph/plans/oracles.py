@@ -2,6 +2,10 @@
 
 from __future__ import annotations
 
+import re
+
+from ..functions import similarity, text
+from ..operators import semantics
 from .workloads import FKS, NO_TRIPLE, STAR
 
 FK_OF = {(t, c): p for t, c, p, _ in FKS}
@@ -88,6 +92,69 @@ def relations(roots: list[str], most: int = 12) -> str:
 SELECT src, here AS dst, array_to_string(list_transform(inner_, lambda d: {show}), '.') AS label FROM p WHERE here IN ({names}) AND here <> src"""
 
 
+def promoted(roots: list[str], least: int = 2) -> str:
+    """Eligible collections that at least so many relations cross."""
+    paths, _, _ = relations(roots).rpartition("\nSELECT")
+    names = ", ".join(map(_q, roots))
+    return paths.replace("WITH RECURSIVE ", "WITH RECURSIVE ", 1) + f", {ELIGIBLE.rstrip().rstrip(',')} SELECT c AS collection FROM (SELECT unnest(inner_) AS c FROM p WHERE here IN ({names}) AND here <> src) JOIN el ON el.coll = c GROUP BY 1 HAVING count(*) >= {least}"
+
+
+def election(pair: str, e_max: int = 5, rounds: int = 150, damping: float = 0.85) -> str:
+    """(rank, root, size, coverage) on the two-way star, one election after another.
+
+    After an election, collections go whose nodes all have a parent among those that went; on these tables no collection goes in part before the elections end.
+    """
+    barring = pair[0].isdigit()
+    out = [star(True) + REACH + "v AS MATERIALIZED (SELECT coll, size AS w FROM co WHERE role = 'value'),\nco1 AS MATERIALIZED (SELECT coll, role, size FROM co),\nfe1 AS MATERIALIZED (SELECT src, dst, n_edges, n_dst, max_out, f, cyc FROM fe)"]
+    if barring:
+        k, leaf = int(pair[0]), pair.endswith("leaf")
+        out.append(within(k))
+        out.append("ds AS MATERIALIZED (SELECT a, b FROM d" + (" JOIN co ON co.coll = b AND role = 'value'" if leaf else "") + ")")
+    earlier: list[str] = []
+    for i in range(1, e_max + 1):
+        co, fe = ("co1", "fe1") if barring else (f"co{i}", f"fe{i}")
+        if barring:
+            out.append(f"s{i} AS (SELECT co.coll, count(ds.b)::DOUBLE AS s FROM co LEFT JOIN ds ON ds.a = co.coll GROUP BY 1)")
+        elif pair == "dag":
+            out.append(f"w{i} AS (SELECT coll AS here, size::DOUBLE AS v FROM {co} WHERE role = 'value' UNION ALL SELECT {fe}.src, w.v * {fe}.f FROM w{i} w JOIN {fe} ON {fe}.dst = w.here WHERE NOT {fe}.cyc)")
+            out.append(f"s{i} AS MATERIALIZED (SELECT c.coll, coalesce(sum(v), 0) AS s FROM {co} c LEFT JOIN w{i} ON here = c.coll GROUP BY 1)")
+        else:
+            data = pair.startswith("data")
+            live = f"(SELECT * FROM {co}" + (" WHERE size > 0)" if data else ")")
+            weight, share = ("n_edges", f"c.size::DOUBLE / (SELECT sum(size) FROM {live})") if data else ("1.0", f"1.0 / (SELECT count(*) FROM {live})")
+            out.append(f"""m{i} AS MATERIALIZED (SELECT a, b, sum(w) AS w FROM (
+  SELECT dst AS a, src AS b, {weight}::DOUBLE / sum({weight}) OVER (PARTITION BY dst) AS w FROM {fe}
+  UNION ALL SELECT r.coll, c.coll, {share} FROM {live} r CROSS JOIN {live} c WHERE NOT EXISTS (SELECT 1 FROM {fe} e WHERE e.dst = r.coll)
+  UNION ALL SELECT coll, coll, 0.0 FROM {live}) GROUP BY a, b)""")
+            out.append(f"""x{i} AS (SELECT 0 AS i, coll, 1.0::DOUBLE / (SELECT count(*) FROM {live}) AS s FROM {live}
+  UNION ALL SELECT i + 1, b, {1 - damping}::DOUBLE / (SELECT count(*) FROM {live}) + {damping} * t FROM (SELECT x.i, m.b, sum(x.s * m.w) AS t FROM x{i} x JOIN m{i} m ON m.a = x.coll WHERE x.i < {rounds} GROUP BY x.i, m.b))""")
+            out.append(f"s{i} AS MATERIALIZED (SELECT coll, s FROM x{i} WHERE i = {rounds})")
+        kids = f"SELECT 1 FROM {fe} x JOIN {co} m ON m.coll = x.dst AND m.role <> 'value' AND m.size > 0 JOIN {fe} y ON y.src = x.dst JOIN {co} l ON l.coll = y.dst AND l.role = 'value' WHERE x.src = c.coll"
+        able = f"c.size > 1 AND c.role <> 'value' AND ((SELECT count(*) FROM {fe} x JOIN {co} m ON m.coll = x.dst AND m.size > 0 WHERE x.src = c.coll) >= 2 OR EXISTS ({kids}))"
+        gone = " UNION ALL ".join(earlier) or "SELECT NULL WHERE false"
+        before = f" AND coalesce((SELECT c FROM k{i - 1}), 1) < 1" if i > 1 else ""
+        out.append(f"r{i} AS MATERIALIZED (SELECT c.coll, c.size FROM {co} c JOIN s{i} USING (coll) WHERE {able} AND c.coll NOT IN ({gone}){before} ORDER BY round(s, 12) DESC, c.size DESC, c.coll LIMIT 1)")
+        step = "(e.max_out <= 1 OR e.f >= 0.5)" + (" AND NOT e.cyc" if pair.endswith("acyclic") else "")
+        if barring:
+            out.append(f"b{i} AS MATERIALIZED (SELECT coll FROM r{i} UNION SELECT b FROM ds JOIN r{i} ON a = coll)")
+            earlier.append(f"SELECT coll FROM b{i}")
+        else:
+            if pair == "dag":
+                out.append(f"g{i} AS (SELECT coll FROM r{i} UNION SELECT e.dst FROM g{i} JOIN {fe} e ON e.src = g{i}.coll WHERE NOT e.cyc)")
+                out.append(f"b{i} AS (SELECT g.coll FROM g{i} g JOIN {co} c ON c.coll = g.coll AND c.role = 'value' AND c.size > 0 UNION SELECT e.src FROM b{i} b JOIN {fe} e ON e.dst = b.coll AND NOT e.cyc JOIN g{i} g ON g.coll = e.src)")
+                step = "NOT e.cyc"
+            else:
+                out.append(f"b{i} AS (SELECT coll FROM r{i} UNION SELECT e.dst FROM b{i} b JOIN {fe} e ON e.src = b.coll JOIN {co} c ON c.coll = e.dst WHERE {step} AND c.size > 0 AND e.dst NOT IN ({gone}))")
+            earlier.append(f"SELECT coll FROM r{i}")
+            out.append(f"d{i} AS (SELECT coll FROM r{i} UNION SELECT e.dst FROM d{i} d JOIN {fe} e ON e.src = d.coll JOIN {co} c ON c.coll = e.dst JOIN b{i} b ON b.coll = e.dst WHERE {step} AND e.n_dst = c.size AND e.dst NOT IN ({gone}))")
+            out.append(f"co{i + 1} AS MATERIALIZED (SELECT coll, role, CASE WHEN coll IN (SELECT coll FROM d{i}) THEN 0 ELSE size END AS size FROM {co})")
+            out.append(f"fe{i + 1} AS MATERIALIZED (SELECT * FROM {fe} WHERE src NOT IN (SELECT coll FROM d{i}) AND dst NOT IN (SELECT coll FROM d{i}))")
+        owned = " UNION ".join(f"SELECT coll FROM b{j}" for j in range(1, i + 1))
+        out.append(f"k{i} AS MATERIALIZED (SELECT coalesce(sum(w), 0)::DOUBLE / (SELECT sum(w) FROM v) AS c FROM v WHERE coll IN ({owned}) AND EXISTS (SELECT 1 FROM r{i}))")
+    rows = " UNION ALL ".join(f"SELECT {i} AS rank, coll AS root, size, round((SELECT c FROM k{i}), 6) AS coverage FROM r{i}" for i in range(1, e_max + 1))
+    return ",\n".join(out) + f"\nSELECT rank, root, size, coverage FROM ({rows})"
+
+
 def triples() -> str:
     """WITH t (s, p, o, k): the star's triples."""
     fk = {c: p for _, c, p, _ in FKS}
@@ -127,3 +194,65 @@ UNION ALL SELECT '{i}.top_items.array', count(*) FROM orders
 UNION ALL SELECT '{items}.map', sum(n) FROM k
 UNION ALL SELECT '{top}.map', sum(least(n, 2)) FROM k)
 SELECT path AS path_class, CAST(sum(n) AS BIGINT) AS n FROM p GROUP BY 1"""
+
+
+def _words(name: str) -> list[str]:
+    """Keywords of a name, taken apart into words of the lexicon."""
+    spaced = re.sub(r"([A-Z]+)([A-Z][a-z])", r"\1 \2", re.sub(r"([a-z0-9])([A-Z])", r"\1 \2", name))
+    one = "(" + "|".join(sorted(similarity.VOCABULARY, key=lambda w: (-len(w), w))) + ")(?:s$)?"
+    out: list[str] = []
+    for w in re.sub(r"[^A-Za-z0-9]+", " ", spaced).lower().split():
+        out += re.findall(one, w) if re.fullmatch(f"({one})+", w) else [w]
+    return out
+
+
+def _list(xs) -> str:
+    return "[" + ", ".join(map(_q, xs)) + "]::VARCHAR[]"
+
+
+def _similar(left: str, right: str) -> str:
+    """(a, b, sim) of two relations (name, w)."""
+    return f"SELECT x.name AS a, y.name AS b, sum(CASE WHEN x.w = y.w THEN 1.0 ELSE coalesce(list_cosine_similarity(lx.v, ly.v), 0) END) AS sim FROM {left} x CROSS JOIN {right} y LEFT JOIN lex lx ON lx.word = x.w LEFT JOIN lex ly ON ly.word = y.w GROUP BY 1, 2"
+
+
+def _names(names) -> str:
+    return "(SELECT * FROM (VALUES " + ", ".join(f"({_q(n)}, {_q(w)})" for n in sorted(set(names)) for w in _words(n)) + ") n(name, w))"
+
+
+def pair_scores(entities: dict[str, list[str]], table_of: dict[str, str], signals=("names", "types")) -> str:
+    """WITH lex (word, v), sc (entity, property, prop, score, supp, domain), from the columns of the entities' tables and the properties given by hand."""
+    lex = ", ".join(f"({_q(w)}, {v}::FLOAT[]::DOUBLE[])" for w, v in similarity.vectors())
+    place = r"(SELECT '\b(?:' || string_agg(DISTINCT r_name, '|') || ')\b' FROM region)"
+    cells = []
+    for t, cols in entities.items():
+        for c in cols:
+            v = f"coalesce(CAST({c} AS VARCHAR), '')"
+            size = lambda p: f"coalesce(sum(list_sum(list_transform(regexp_extract_all({v}, {p}), lambda z: length(z)))), 0)"  # noqa: E731, B023
+            kinds = ", ".join(f"{t2}: {size(p)}" for t2, p in sorted([*((k, _q(x)) for k, x in text.PATTERNS.items()), ("Number", _q(text.NUMBER)), ("Place", place)]))
+            cells.append(f"SELECT {_q(t)} AS entity, {_q(c)} AS property, count({c})::DOUBLE / count(*) AS supp, sum(length({v}))::DOUBLE AS total, {{{kinds}}} AS l FROM {table_of.get(t, t)}")
+    known = ", ".join(f"({_q(p)}, {_list(d)}, {_list(r)})" for p, d, r in semantics.MANUAL)
+    each = " ".join(f"WHEN '{k}' THEN l.{k}" for k in [*text.PATTERNS, "Number", "Place"])
+    score = {("names", "types"): "CASE WHEN t <> 0 THEN (sim + t) / 2 ELSE sim END", ("names",): "sim", ("types",): "t"}[tuple(signals)]
+    return f"""WITH lex(word, v) AS (VALUES {lex}), pr AS MATERIALIZED ({' UNION ALL '.join(cells)}), kn(prop, domain, range_) AS (VALUES {known}),
+si AS ({_similar(_names(c for cols in entities.values() for c in cols), _names(p for p, _, _ in semantics.MANUAL))}),
+sc AS (SELECT entity, property, prop, supp, domain, {score} AS score FROM (
+  SELECT entity, property, prop, supp, domain, sim, CASE WHEN len(range_) > 0 AND total > 0 THEN list_sum(list_transform(range_, lambda k: (CASE k {each} ELSE 0 END)::DOUBLE)) / (len(range_) * total) ELSE 0 END AS t
+  FROM pr JOIN si ON a = property JOIN kn ON prop = b))"""
+
+
+def classes(entities: dict[str, list[str]], table_of: dict[str, str], signals: tuple[str, ...], alpha: float = 0.8, theta: float = 0.3) -> str:
+    """(entity, class): the classes with the highest sum of kind scores and votes. All seed classes are under one, so of tied ones none is under another; a tie goes to the only type that naming properties mention."""
+    by = tuple(x for x in signals if x != "kinds") or ("names",)
+    kinds, votes = "kinds" in signals, any(x != "kinds" for x in signals)
+    parts = []
+    if kinds:
+        parts.append(f"SELECT a AS entity, b AS class, sim AS s FROM ({_similar(_names(entities), _names(semantics.SEEDS))})")
+    if votes:
+        parts.append(f"SELECT entity, unnest(domain) AS class, supp * score / len(domain) AS s FROM sc WHERE score > {alpha}")
+    naming = [c for cols in entities.values() for c in cols if {"name", "label", "title"} & set(_words(c))]
+    types = "list_filter([" + ", ".join(f"CASE WHEN l.{k} > 0 THEN '{k}' END" for k in [*text.PATTERNS, "Place"]) + "], lambda k: k IS NOT NULL)"
+    return pair_scores(entities, table_of, by) + f""", al AS ({' UNION ALL '.join(parts)}), su AS (SELECT entity, class, sum(s) AS s FROM al GROUP BY 1, 2),
+tp AS (SELECT entity, class FROM (SELECT *, rank() OVER (PARTITION BY entity ORDER BY round(s, 9) DESC) AS r FROM su) WHERE r = 1 AND s > {theta}),
+id AS (SELECT entity, list_distinct(flatten(list({types}))) AS t FROM pr WHERE property IN ({', '.join(map(_q, naming)) or 'NULL'}) GROUP BY 1),
+ch AS (SELECT entity, count(*) AS n, string_agg(class, '+' ORDER BY class) AS c FROM tp GROUP BY 1)
+SELECT e.entity, coalesce(CASE WHEN ch.n > 1 AND len(id.t) = 1 THEN id.t[1] ELSE ch.c END, {_q(semantics.ROOT)}) AS class FROM (VALUES {', '.join(f'({_q(t)})' for t in entities)}) e(entity) LEFT JOIN ch ON ch.entity = e.entity LEFT JOIN id ON id.entity = e.entity"""

@@ -14,14 +14,17 @@ TYPE = "rdf:type"
 
 
 def from_triples(triples: DataFrame, type_property: str = TYPE) -> Graph:
-    """triples (s, p, o, o_kind): o_kind 'literal' or 'resource'. Literals of equal text are one node. Type triples become kinds, not edges."""
+    """triples (s, p, o, o_kind), perhaps o_type: o_kind 'literal' or 'resource', o_type a literal's datatype or language. Literals of equal text and o_type are one node. Type triples become kinds, not edges."""
+    text = F.col("o")
+    if "o_type" in triples.columns:
+        text = F.concat_ws("\x1f", "o", F.when(F.col("o_type") != "", F.col("o_type")))
     kinds = triples.where(F.col("p") == type_property).groupBy(F.col("s").alias("node_id")).agg(F.array_sort(F.collect_set("o")).alias("kinds"))
-    rest = triples.where(F.col("p") != type_property).select(F.concat(F.lit("r:"), "s").alias("src"), F.when(F.col("o_kind") == "literal", F.concat(F.lit("l:"), "o")).otherwise(F.concat(F.lit("r:"), "o")).alias("dst"), F.col("p").alias("label"), "o_kind").distinct()
+    rest = triples.where(F.col("p") != type_property).select(F.concat(F.lit("r:"), "s").alias("src"), F.when(F.col("o_kind") == "literal", F.concat(F.lit("l:"), text)).otherwise(F.concat(F.lit("r:"), "o")).alias("dst"), F.col("p").alias("label"), "o_kind").distinct()
     resources = triples.select(F.col("s").alias("node_id")).unionByName(triples.where((F.col("o_kind") != "literal") & (F.col("p") != type_property)).select(F.col("o").alias("node_id"))).distinct()
     x = resources.join(kinds, "node_id", "left")
     own = as_nodes(x, F.concat(F.lit("r:"), "node_id"), F.coalesce("kinds", F.array().cast("array<string>")))
     literals = rest.where("o_kind = 'literal'").select("dst").distinct()
-    leaves = as_nodes(literals, F.col("dst"), is_leaf=F.lit(True), value=F.expr("substring(dst, 3)"))
+    leaves = as_nodes(literals, F.col("dst"), is_leaf=F.lit(True), value=F.substring_index(F.expr("substring(dst, 3)"), "\x1f", 1))
     return Graph(own.unionByName(leaves), rest.select("src", "dst", "label"))
 
 
@@ -34,44 +37,64 @@ def from_property_graph(vertices: DataFrame, edges: DataFrame) -> Graph:
     return Graph(v.unionByName(e), ends)
 
 
-_LINE = re.compile(r'\s*(<[^>]*>|_:\S+)\s+<([^>]*)>\s+(<[^>]*>|_:\S+|"(?:[^"\\]|\\.)*"(?:\^\^<[^>]*>|@[\w-]+)?)\s*\.\s*')
+_LINE = re.compile(r'\s*(<[^>]*>|_:\S+)\s+<([^>]*)>\s+(?:(<[^>]*>|_:\S+)|"((?:[^"\\]|\\.)*)"(?:\^\^<([^>]*)>|(@[\w-]+))?)\s*\.\s*(?:#.*)?\s*')
+_ESCAPE = re.compile(r"\\(?:u([0-9A-Fa-f]{4})|U([0-9A-Fa-f]{8})|(.))")
+#: Characters that stand for others after a backslash; fixed values of the format.
+_CHARS = {"n": "\n", "t": "\t", "r": "\r", "b": "\b", "f": "\f"}
+
+
+def unescaped(text: str) -> str:
+    return _ESCAPE.sub(lambda m: chr(int(m[1] or m[2], 16)) if m[1] or m[2] else _CHARS.get(m[3], m[3]), text)
 
 
 class NTriples(DataSource):
-    """spark.dataSource.register(NTriples); spark.read.format('ntriples').load(folder or file): s, p, o, o_kind. One partition for each file."""
+    """spark.dataSource.register(NTriples); spark.read.format('ntriples').load(folder or file): s, p, o, o_kind, o_type. A partition for each `blockBytes` of a file. A line that is no triple, comment or blank is an error, unless option malformed is 'skip'."""
 
     @classmethod
     def name(cls):
         return "ntriples"
 
     def schema(self):
-        return "s string, p string, o string, o_kind string"
+        return "s string, p string, o string, o_kind string, o_type string"
 
     def reader(self, schema):
-        return _NTriplesReader(self.options["path"])
+        return _NTriplesReader(self.options["path"], int(self.options.get("blockBytes", 64 << 20)), self.options.get("malformed", "error"))
 
 
 class _NTriplesReader(DataSourceReader):
-    def __init__(self, path: str):
-        self.path = path
+    def __init__(self, path: str, block: int, malformed: str):
+        self.path, self.block, self.malformed = path, block, malformed
 
     def partitions(self):
         from pyarrow import fs
 
         store, base = fs.FileSystem.from_uri(self.path) if "://" in self.path else (fs.LocalFileSystem(), self.path)
         info = store.get_file_info(base)
-        files = [base] if info.is_file else sorted(x.path for x in store.get_file_info(fs.FileSelector(base)) if x.is_file)
-        return [InputPartition(f) for f in files]
+        files = [info] if info.is_file else sorted((x for x in store.get_file_info(fs.FileSelector(base)) if x.is_file), key=lambda x: x.path)
+        return [InputPartition((f.path, at, min(at + self.block, f.size))) for f in files for at in range(0, f.size, self.block)]
 
     def read(self, partition):
+        import io
+
         from pyarrow import fs
 
+        path, at, end = partition.value
         store = fs.FileSystem.from_uri(self.path)[0] if "://" in self.path else fs.LocalFileSystem()
-        import io
-
-        with store.open_input_stream(partition.value) as raw:
-            for line in io.TextIOWrapper(raw, "utf-8"):
-                if m := _LINE.fullmatch(line):
-                    s, p, o = m.groups()
-                    literal = o[0] == '"'
-                    yield s.strip("<>"), p, (re.sub(r"\\(.)", lambda x: {"n": "\n", "t": "\t", "r": "\r"}.get(x[1], x[1]), o[1:o.rindex('"')]) if literal else o.strip("<>")), "literal" if literal else "resource"
+        with store.open_input_file(path) as raw:
+            raw.seek(max(at - 1, 0))
+            lines = io.BufferedReader(raw, 1 << 20)
+            if at:
+                at += len(lines.readline()) - 1  # the line that began before belongs to the block before
+            for line in lines:
+                if at >= end:
+                    break
+                at += len(line)
+                text = line.decode("utf-8")
+                if m := _LINE.fullmatch(text):
+                    s, p, o, literal, kind, lang = m.groups()
+                    if literal is None:
+                        yield unescaped(s.strip("<>")), unescaped(p), unescaped(o.strip("<>")), "resource", ""
+                    else:
+                        yield unescaped(s.strip("<>")), unescaped(p), unescaped(literal), "literal", kind or lang or ""
+                elif text.strip() and not text.lstrip().startswith("#") and self.malformed != "skip":
+                    raise ValueError(f"{path}: no triple: {text[:200]!r}")

@@ -195,7 +195,42 @@ def test_empty_and_null_tables(spark):
 
 
 def test_ntriples(spark, tmp_path):
-    (tmp_path / "a.nt").write_text('<s> <p> "a \\"b\\""@en .\n<s> <q> <o> .\n# no triple\n')
+    lines = ['<s> <p> "a \\"b\\" \\u00e9"@en .', "<s> <q> <o> . # said", "# no triple", "", '<s> <p> "5"^^<int> .', '<s> <p> "5" .', *(f'<n{i}> <p> "{"x" * (i % 7)}" .' for i in range(50))]
+    (tmp_path / "in").mkdir()
+    (tmp_path / "in" / "a.nt").write_text("\n".join(lines) + "\n")
     spark.dataSource.register(triples.NTriples)
-    got = sorted(map(tuple, spark.read.format("ntriples").load(str(tmp_path)).collect()))
-    assert got == [("s", "p", 'a "b"', "literal"), ("s", "q", "o", "resource")]
+    whole = sorted(map(tuple, spark.read.format("ntriples").load(str(tmp_path / "in")).collect()))
+    assert whole[-4:] == [("s", "p", "5", "literal", ""), ("s", "p", "5", "literal", "int"), ("s", "p", 'a "b" \u00e9', "literal", "@en"), ("s", "q", "o", "resource", "")] and len(whole) == 54
+    for block in (1, 17, 40):
+        assert sorted(map(tuple, spark.read.format("ntriples").option("blockBytes", block).load(str(tmp_path / "in")).collect())) == whole
+    g = triples.from_triples(spark.read.format("ntriples").load(str(tmp_path / "in")).where("s = 's'"))
+    assert g.nodes.where("is_leaf").count() == 3
+    (tmp_path / "bad.nt").write_text("<s> <p> .\n<s> <p> <o> .\n")
+    assert spark.read.format("ntriples").option("malformed", "skip").load(str(tmp_path / "bad.nt")).count() == 1
+    with pytest.raises(Exception, match="no triple"):
+        spark.read.format("ntriples").load(str(tmp_path / "bad.nt")).count()
+
+
+def test_csv_with_and_without_header(spark, tmp_path):
+    (tmp_path / "a.csv").write_text('id,name\n1,"a,b"\n2,\n')
+    with_names = tables.from_csv(spark, str(tmp_path / "a.csv"), "t", True)
+    assert sorted(r.attrs for r in with_names.nodes.collect()) == [["id"], ["id", "name"]]
+    without = tables.from_csv(spark, str(tmp_path / "a.csv"), "t")
+    assert sorted(r.attrs for r in without.nodes.collect()) == [["attr1"], ["attr1", "attr2"], ["attr1", "attr2"]]
+
+
+def test_names_are_taken_apart(spark):
+    x = spark.createDataFrame([("o_orderstatus",), ("customers",), ("acctbal",), ("totalPrices",)], "name string")
+    got = {r.name: r.w for r in x.select("name", similarity.segments(text.tokens(F.col("name"))).alias("w")).collect()}
+    assert got == {"o_orderstatus": ["o", "order", "status"], "customers": ["customer"], "acctbal": ["acctbal"], "totalPrices": ["total", "price"]}
+
+
+def test_identifiers_and_kinds_of_resources(spark):
+    p = spark.createDataFrame([("e", "c_name", 1.0, 10, {"Place": 5, "Email": 0}), ("e", "size", 1.0, 3, {"Number": 3})], "entity string, property string, supp double, total long, lengths map<string,long>")
+    assert [tuple(r) for r in classify.identifiers(p).collect()] == [("e", "c_name", ["Place"])]
+
+
+def test_mentions_of_a_text_with_many(spark):
+    s = " ".join(f"a{i}@b.org" for i in range(3000))
+    m = text.mentions(spark.createDataFrame([("k", s), ("n", None)], "k string, s string"), "k", "s", {"Email": text.PATTERNS["Email"], "Host": r"b\.org"}).collect()
+    assert len(m) == 3000 and {r.etype for r in m} == {"Email"} and [r.start for r in m] == sorted(r.start for r in m)
