@@ -59,7 +59,7 @@ def _(spark, d):
 def csv_of(spark, d, name: str, header: bool) -> str:
     """A table's CSV files in the shared folder."""
     path = scratch(spark, f"csv-{name}")
-    W.table(spark, d, name).write.csv(path, header=header, timestampNTZFormat="yyyy-MM-dd HH:mm:ss.SSSSSS")
+    W.table(spark, d, name).write.option("timestampNTZFormat", "yyyy-MM-dd HH:mm:ss.SSSSSS").csv(path, header=header, escape='"')
     return path
 
 
@@ -391,20 +391,20 @@ def _(spark, d):
 
 for _name, _dataset in (("json", "order documents"), ("pages", "pages"), ("auction", "auction"), ("rdf", "triples"), ("pg", "property graph"), ("conversations", "conversations"), ("keyed", "keyed documents"), ("events", "events"), ("untyped", "untyped triples")):
 
-    @query(f"e1_greedy_{_name}")
+    @query(f"e1_greedy_{_name}", O.TREE_ELECTIONS.get(_name))
     def _(spark, d, dataset=_dataset):
         return elect.greedy(*experiments.DATASETS[dataset](spark, d)).frame(spark)
 
 
 @query("e4_masked_nodes", "SELECT * FROM (SELECT 'lineitem' AS collection, 0::BIGINT AS n_left UNION ALL " + " UNION ALL ".join(f"SELECT '{t}', count(*) FROM {t}" for t in W.STAR if t != "lineitem") + ")")
 def _(spark, d):
-    r = elect.greedy(*W.star_graph(spark, d, True), e_max=1, cov_min=2.0, mask_last=True)
+    r = planner.abstraction(W.star(spark, d, True), e_max=1, cov_min=2.0, mask_last=True)
     return rows(spark, [(t, r.residual[0].size[t]) for t in W.STAR], "collection string, n_left long")
 
 
 @query("e5_residual", O.star(True).rstrip(",\n") + " SELECT coll AS collection, CASE WHEN coll LIKE 'lineitem.%' THEN 0 ELSE size END AS ow_left FROM co WHERE role = 'value'")
 def _(spark, d):
-    r = elect.greedy(*W.star_graph(spark, d, True), e_max=1, cov_min=2.0, mask_last=True)
+    r = planner.abstraction(W.star(spark, d, True), e_max=1, cov_min=2.0, mask_last=True)
     cg = r.residual[0]
     return rows(spark, [(c, w) for c, w in cg.own_weight.items() if cg.is_leaf(c)], "collection string, ow_left long")
 

@@ -196,6 +196,16 @@ UNION ALL SELECT '{top}.map', sum(least(n, 2)) FROM k)
 SELECT path AS path_class, CAST(sum(n) AS BIGINT) AS n FROM p GROUP BY 1"""
 
 
+#: Elections on documents whose order is known: which maps are elected, with sizes and coverage from the tables. Turns have 3 values, conversations 1; customers and orders 5, items 10, and of an order's items two are there twice.
+TREE_ELECTIONS = {
+    "conversations": "WITH n AS (SELECT count(*) AS t, count(DISTINCT conv_id) AS c FROM conversations) SELECT 1 AS rank, 'map.turns.array.map' AS root, t AS size, round(3 * t / (3 * t + c)::DOUBLE, 6) AS coverage FROM n UNION ALL SELECT 2, 'map', c, 1.0 FROM n",
+    "json": """WITH k AS (SELECT count(*) AS n FROM lineitem JOIN orders ON o_orderkey = l_orderkey GROUP BY l_orderkey),
+n AS (SELECT (SELECT count(*) FROM customer) AS c, (SELECT count(*) FROM orders) AS o, sum(n)::BIGINT AS i, sum(least(n, 2))::BIGINT AS t FROM k),
+v AS (SELECT *, round((5 * o + 10 * (i + t)) / (5 * (c + o) + 10 * (i + t))::DOUBLE, 6) AS cov FROM n)
+SELECT 1 AS rank, 'map.orders.array.map' AS root, o AS size, cov AS coverage FROM v UNION ALL SELECT 2, 'map.orders.array.map.items.array.map', t, cov FROM v UNION ALL SELECT 3, 'map', c, 1.0 FROM v""",
+}
+
+
 def _words(name: str) -> list[str]:
     """Keywords of a name, taken apart into words of the lexicon."""
     spaced = re.sub(r"([A-Z]+)([A-Z][a-z])", r"\1 \2", re.sub(r"([a-z0-9])([A-Z])", r"\1 \2", name))
