@@ -189,21 +189,21 @@ def with_parameters(rows: DataFrame, of: DataFrame, parameters: DataFrame) -> Da
     return rows.join(wide, ["lang", "source", "salt"])
 
 
-def estimates(rows: DataFrame, share: float = 0.75, steps: int = 6) -> tuple[DataFrame, DataFrame]:
+def estimates(rows: DataFrame, share: float = 0.75, steps: int = 4) -> tuple[DataFrame, DataFrame]:
     """Over rows (lang, source, salt, vector): (grp, n, s1, s2), the moments within the contour of each group's estimate; and the estimates before that, by start and with the one taken marked."""
     of = saved(rows.select("lang", "source").distinct().select("lang", "source", F.explode(levels()).alias("grp")), "groups")
     leveled = rows.select(F.explode(levels()).alias("grp"), *_NAMES)
     med = saved(leveled.groupBy("grp").agg(F.array(*[F.percentile(f, 0.5) for f in _NAMES]).alias("med")), "medians")
     x = with_parameters(rows, of, med)
-    mad = saved(x.groupBy("grp").agg(F.first("med").alias("med"), F.array(*[F.percentile(F.abs(F.col(f) - F.col("med")[i]), 0.5) for i, f in enumerate(_NAMES)]).alias("mad")), "deviations")
+    mad = saved(x.groupBy("grp").agg(F.array(*[F.percentile(F.abs(F.col(f) - F.col("med")[i]), 0.5) for i, f in enumerate(_NAMES)]).alias("mad")).join(med, "grp"), "deviations")
     x = with_parameters(rows, of, mad)
     z = [(F.col(f) - F.col("med")[i]) / SCALE / F.sqrt(F.pow(F.col("mad")[i] * 1.4826 / SCALE, 2) + v * v) for i, (f, v) in enumerate(FEATURES.items())]
     x = x.withColumns({f"z{i}": c for i, c in enumerate(z)})
     norm = F.greatest(F.sqrt(sum((F.col(f"z{i}") * F.col(f"z{i}") for i in range(P)), F.lit(0.0))), F.lit(1e-9))
     x = x.withColumns({f"t{i}": F.round(F.tanh(F.col(f"z{i}")) * SCALE).cast("long") for i in range(P)} | {f"u{i}": F.round(F.col(f"z{i}") / norm * SCALE).cast("long") for i in range(P)})
     products = lambda a: F.array(*[F.sum(F.col(f"{a}{i}") * F.col(f"{a}{j}")) for i, j in _PAIRS])
-    sums = x.groupBy("grp").agg(*_moments(), F.first("med").alias("med"), F.first("mad").alias("mad"), F.array(*[F.sum(f"t{i}") for i in range(P)]).alias("t1"), products("t").alias("t2"), products("u").alias("u2"))
-    fit = saved(_mapped(sums, _starts, _FIT), "mcd")
+    sums = x.groupBy("grp").agg(*_moments(), F.array(*[F.sum(f"t{i}") for i in range(P)]).alias("t1"), products("t").alias("t2"), products("u").alias("u2"))
+    fit = saved(_mapped(sums.join(mad, "grp"), _starts, _FIT), "mcd")
     factor = share / chi2_cdf(chi2_quantile(share, P), P + 2)
     for _ in range(steps):
         near = with_parameters(rows, of, fit).withColumn("d2", _distance())
@@ -252,7 +252,7 @@ def combined(borrowed: float):
     return make
 
 
-def judged(docs: DataFrame, share: float = 0.75, keep: float = 0.999999, steps: int = 6, borrowed: float = 100.0, **cols) -> DataFrame:
+def judged(docs: DataFrame, share: float = 0.75, keep: float = 0.999999, steps: int = 4, borrowed: float = 100.0, **cols) -> DataFrame:
     """(doc_id, lang, source, counts, base_failed, distance2, kept) for every document."""
     rows = measured(docs, **cols)
     rows = saved(rows.withColumn("salt", F.pmod(F.xxhash64("doc_id", *_NAMES), F.lit(SALTS)).cast("int")), "text-statistics")
