@@ -234,21 +234,37 @@ def contexts(train: DataFrame, lexicon, of: np.ndarray, classes: int, flush: int
         klass = of[unit] if len(unit) else np.zeros(0, np.int32)
         end_class = int(klass[number[END]]) if END in number else 0
         count: Counter = Counter()
+        codes, held = [], 0  # of words in the lexicon
+
+        def counted():
+            pairs, c = np.unique(np.concatenate(codes), return_counts=True)
+            for i in range(0, len(pairs), 50_000):
+                own = pairs[i:i + 50_000]
+                yield {"word": [x.words[w] for w in (own // classes).tolist()], "k": pa.array((own % classes).astype(np.int32)), "n": pa.array(c[i:i + 50_000].astype(np.int64))}
+
         for b in batches:
             for t in utf8(b.column(1)):
                 words = t.lower().split()
-                at = np.array([number.get(w, -1) for w in words], np.int64)
-                rest = np.flatnonzero((at < 0) | (at >= x.clustered))
-                if not len(rest):
+                if not words:
                     continue
+                at = np.array([number.get(w, -1) for w in words], np.int64)
                 c = np.where(at >= 0, klass[at], 0)
-                for i in np.flatnonzero(at < 0).tolist():
+                out = np.flatnonzero(at < 0).tolist()
+                for i in out:
                     c[i] = of[x.clustered + suffix_of(words[i], x.suffixes)]
-                before = np.concatenate([[end_class], c[:-1]])[rest].tolist()
-                count.update(zip(map(words.__getitem__, rest.tolist()), before))
+                before = np.concatenate([[end_class], c[:-1]])
+                known = at >= x.clustered
+                codes.append(at[known] * classes + before[known])
+                held += len(codes[-1])
+                count.update(zip([words[i] for i in out], before[out].tolist()))
+                if held >= 4_000_000:
+                    yield from counted()
+                    codes, held = [], 0
                 if len(count) >= flush:
                     yield {"word": [w for w, _ in count], "k": [k for _, k in count], "n": list(count.values())}
                     count = Counter()
+        if codes:
+            yield from counted()
         if count:
             yield {"word": [w for w, _ in count], "k": [k for _, k in count], "n": list(count.values())}
 
@@ -289,14 +305,16 @@ def other_classes(found: DataFrame, of: np.ndarray, clustered: int, suffixes: in
     return arrow_rows(found, run, "word binary, c long, class int, ks array<int>, ns array<long>")
 
 
-def train(rows: DataFrame, units: int = 8192, suffixes: int = 1024, head: int = 262_144, classes: int = 48, rounds: int = 40, delta: float = 0.5, tolerance: float = 1e-3) -> dict:
+def train(rows: DataFrame, units: int = 8192, suffixes: int = 1024, head: int = 262_144, classes: int = 48, rounds: int = 8, delta: float = 0.5, tolerance: float = 1e-3) -> dict:
     """The model of training texts (doc_id, text). counts, with the classes of words that are no units, is a table; the rest is bounded by head, units, suffixes and classes."""
     spark = rows.sparkSession
     counts = saved(word_counts(rows), "word-counts")
     n, v = counts.agg(F.coalesce(F.sum("c"), F.lit(0)), F.count("*")).first()
     top = counts.orderBy((F.col("word") == F.lit(END)).desc(), F.desc("c"), "word").limit(head).toArrow()
-    words = [w or b"" for w in top["word"].to_pylist()]
-    lexicon = spark.sparkContext.broadcast(Lexicon(words, np.array(top["c"].to_pylist(), np.int64), units, suffixes))
+    words, often = [w or b"" for w in top["word"].to_pylist()], np.array(top["c"].to_pylist(), np.int64)
+    least = int(often[-1]) if v > head else 0  # words as frequent as the first one left out are left out too, so a count tells the head
+    words, often = [w for w, c in zip(words, often) if c > least or w == END], often[[c > least or w == END for w, c in zip(words, often)]]
+    lexicon = spark.sparkContext.broadcast(Lexicon(words, often, units, suffixes))
     x = lexicon.value
     table = saved(neighbours(saved(bigrams(rows, lexicon), "bigrams")), "unit-neighbours")
     of, joint, trace = exchange(table, x.units, classes, rounds, tolerance)
@@ -307,16 +325,20 @@ def train(rows: DataFrame, units: int = 8192, suffixes: int = 1024, head: int =
     for k, c, m in rest.groupBy("class").agg(F.sum("c"), F.count("*")).collect():  # a row for each class
         size[k] += c
         kinds[k] += m
+    own = of[np.concatenate([np.arange(x.clustered), [x.clustered + suffix_of(w, suffixes) for w in words[x.clustered:]]]).astype(np.int64)] if words else of[:0]
+    place, found = x.number(), rest.where(F.col("c") > least).select("word", "class").toArrow()  # those of the head that are no units
+    for w, k in zip(found["word"].to_pylist(), found["class"].to_pylist()):
+        own[place[w]] = k
     after = class_counts(table, of, classes, x.clustered)
     for k, c, m in rest.select("class", F.explode(F.arrays_zip("ks", "ns")).alias("e")).groupBy("e.ks", "class").agg(F.sum("e.ns")).collect():  # classes squared
         after[k, c] += m
     move = np.log10((after + delta) / (after.sum(1, keepdims=True) + delta * classes))
-    return {"counts": rest.select("word", "c", "class"), "n": int(n), "v": int(v), "lexicon": lexicon, "class_of": of, "move": move, "log_size": np.log10(size + kinds + 1), "trace": trace}
+    return {"counts": rest.select("word", "c", "class"), "n": int(n), "v": int(v), "lexicon": lexicon, "class_of": of, "head_class": own, "move": move, "log_size": np.log10(size + kinds + 1), "trace": trace}
 
 
 def score(docs: DataFrame, model: dict) -> DataFrame:
     """(row, doc_id, held_out, n_tokens, n_known, base_score, score) of texts (doc_id, text, held_out)."""
-    lexicon, of, move, log_size = (model[k] for k in ("lexicon", "class_of", "move", "log_size"))
+    lexicon, of, emitted, move, log_size = (model[k] for k in ("lexicon", "class_of", "head_class", "move", "log_size"))
     base, classes = math.log10(model["n"] + model["v"] + 1), len(log_size)
     steps = move - log_size  # what a class costs after another, with its word's share still to come
 
@@ -333,21 +355,23 @@ def score(docs: DataFrame, model: dict) -> DataFrame:
                 words = t.lower().split()
                 at = np.array([number.get(w, -1) for w in words] + [end], np.int64)
                 known = at >= 0
+                # the class a word is followed by, and the one it is told by
                 c = np.where(known, klass[at], 0) if len(klass) else np.zeros(len(at), np.int32)
-                for i in np.flatnonzero(~known[:-1]).tolist():
+                own = np.where(known, emitted[at], 0) if len(klass) else c
+                rest = np.flatnonzero(~known[:-1]).tolist()
+                for i in rest:
                     c[i] = of[x.clustered + suffix_of(words[i], x.suffixes)]
                 if end < 0:
                     c[-1] = end_class
                 before = np.concatenate([[end_class], c[:-1]])
-                is_unit = (at >= 0) & (at < x.clustered)
-                if end < 0:
-                    is_unit[-1] = True
-                rest = np.flatnonzero(~is_unit)
-                tail = Counter(zip(map(words.__getitem__, rest.tolist()), before[rest].tolist(), c[rest].tolist()))
+                here = known.copy()
+                here[-1] = True
+                share = float(logs[at[known]].sum())
+                tail = Counter(zip([words[i] for i in rest], before[rest].tolist(), c[rest].tolist()))
                 out["n_tokens"].append(len(at))
-                out["n_known"].append(int((known & is_unit).sum()))
-                out["base"].append(float(logs[at[known & is_unit]].sum()) - len(at) * base)
-                out["score"].append(float(logs[at[known & is_unit]].sum()) + float(steps[before[is_unit], c[is_unit]].sum()))
+                out["n_known"].append(int(known.sum()))
+                out["base"].append(share - len(at) * base)
+                out["score"].append(share + float(steps[before[here], own[here]].sum()))
                 for k, i in (("words", 0), ("befores", 1), ("owns", 2)):
                     out[k].append([key[i] for key in tail])
                 out["times"].append(list(tail.values()))
