@@ -2,10 +2,9 @@
 
 from __future__ import annotations
 
-import tempfile
-import uuid
 from collections.abc import Callable, Iterator
 
+import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -13,6 +12,7 @@ from pyspark.sql.pandas.types import to_arrow_schema
 from pyspark.sql.types import StructType
 
 from kindgraph import ship
+from kindgraph.graph import scratch
 
 #: Upper-case and lower-case ASCII letters, for lower-casing A-Z alone.
 UPPER, LOWER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"
@@ -24,23 +24,6 @@ def read_table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
-def shared_root(spark: SparkSession) -> str:
-    """The folder that driver and executors share: spark.checkpoint.dir of the session, or a fresh local one where unset (tests)."""
-    sc = spark.sparkContext
-    root = sc.getConf().get("spark.checkpoint.dir") or spark.conf.get("spark.checkpoint.dir", "")
-    if not root:
-        known = sc._jsc.sc().getCheckpointDir()
-        root = known.get() if known.isDefined() else "file://" + tempfile.mkdtemp(prefix="kindgraph-")
-        if not known.isDefined():
-            sc.setCheckpointDir(root)
-    return root.rstrip("/")
-
-
-def scratch(spark: SparkSession, what: str) -> str:
-    """A new path under the shared folder."""
-    return f"{shared_root(spark)}/kindgraph/{what}-{uuid.uuid4().hex}"
-
-
 def saved(df: DataFrame, what: str, **options) -> DataFrame:
     """df as a table written in the shared folder and read again: its lineage ends there, so lost executors cost nothing already written."""
     spark, path = df.sparkSession, scratch(df.sparkSession, what)
@@ -80,6 +63,58 @@ def arrow_rows(df: DataFrame, fn: Callable[[Iterator[pa.RecordBatch]], Iterator[
     return df.mapInArrow(run, schema)
 
 
+def by_scan_partition(nodes: DataFrame, what: str, node: str = "node") -> str:
+    """Writes rows whose `node` is a row number of monotonically_increasing_id as a folder for each scan partition it numbers, without a shuffle of what is numbered; returns the path. A null node is left out."""
+    path = scratch(nodes.sparkSession, what)
+    nodes.where(F.col(node).isNotNull()).withColumn("part", F.shiftright(node, 33)).repartition("part").write.partitionBy("part").parquet(path)
+    return path
+
+
+def of_part(path: str, part: int, columns: list[str]) -> pa.Table | None:
+    """Those rows of by_scan_partition's folder that belong to a scan partition, or None."""
+    import pyarrow.dataset as ds
+    from pyarrow import fs
+
+    store, base = fs.FileSystem.from_uri(f"{path}/part={part}")
+    if store.get_file_info(base).type != fs.FileType.Directory:
+        return None
+    return ds.dataset(base, filesystem=store, format="parquet").to_table(columns=columns)
+
+
+def chosen_of(batches: Iterator[pa.RecordBatch], path: str, at: int, copies: str | None = None) -> Iterator[pa.RecordBatch]:
+    """Of a scan task's batches the rows whose number, in column `at`, is in by_scan_partition's folder; or each as often as its column `copies` says."""
+    columns = ["node"] + ([copies] if copies else [])
+    part, wanted, times = None, None, None
+    for b in batches:
+        ids = b.column(at).to_numpy()
+        if not len(ids):
+            continue
+        if ids[0] >> 33 != part:
+            part = int(ids[0] >> 33)
+            t = of_part(path, part, columns)
+            wanted = t["node"].to_numpy() if t is not None else ids[:0]
+            order = np.argsort(wanted, kind="stable")
+            wanted, times = wanted[order], t[copies].to_numpy()[order] if copies and t is not None else None
+        place = np.searchsorted(wanted, ids)
+        hit = np.flatnonzero((place < len(wanted)) & (wanted[np.minimum(place, len(wanted) - 1)] == ids)) if len(wanted) else place[:0]
+        if copies:
+            for i in range(0, len(hit), 64):  # a row may be there many times
+                yield b.take(pa.array(np.repeat(hit[i:i + 64], times[place[hit[i:i + 64]]])))
+        else:
+            yield b.take(pa.array(hit))
+
+
+def picked(rows: DataFrame, key: str, chosen: DataFrame, copies: str | None = None) -> DataFrame:
+    """The rows whose `key` is in chosen (node, distinct), or each as often as chosen's column `copies` says, with all their columns.
+
+    rows are numbered by monotonically_increasing_id in column key over a written table's scan. Each scan task reads the numbers of its own rows, so no row is shuffled and nothing is broadcast.
+    """
+    path = by_scan_partition(chosen.select("node", *([copies] if copies else [])), "chosen")
+    at = rows.columns.index(key)
+    ship(rows.sparkSession)
+    return rows.mapInArrow(lambda batches: chosen_of(batches, path, at, copies), rows.schema)
+
+
 def small(batches: Iterator[pa.RecordBatch], most: int = 4 << 20) -> Iterator[pa.RecordBatch]:
     """The same rows in batches of about `most` bytes, each of one row at least."""
     for b in batches:

@@ -7,11 +7,12 @@ segment is equal, the second differs in one bit at most. One side of the join ha
 other also those with one set bit of the second segment cleared, so each pair meets once for each chain.
 What meets is held to the budgets of the longer chains and only then to the full distance.
 
-Equal fingerprints are merged before, so exact copies make no pairs at all. A key that more than `dense`
-different fingerprints share (many near copies of one text) is taken out of the join: its
-fingerprints meet instead in groups by whole segments, compared in blocks of `block`, each two blocks a task of its own, which returns a
-spanning forest of the links it found, not the links. No link between different fingerprints is lost to it, and no
-task holds more than two blocks.
+Equal fingerprints are merged before, so exact copies make no pairs at all. Within every key each fingerprint is first held to one of them, the
+leader; components over those links come next, and only fingerprints of different components are compared
+after that. So a key that many near copies of one text share costs as much as it has rows. A key that more than `dense`
+fingerprints of several components share is taken out of the join: its fingerprints meet in groups by whole segments, the
+largest component of a group against the others, in pairs of blocks of `block` rows, each a task of its own. No link between
+different components is lost to it, and no task holds more than two blocks.
 
 Texts without words have fingerprint zero and link like any other. A null text counts as empty. A null id has a
 fingerprint and takes the component of its links; a component with null ids alone has a null id.
@@ -27,7 +28,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import arrow_rows, fresh, read_table, saved, two, utf8
+from .common import arrow_rows, by_scan_partition, chosen_of, fresh, of_part, picked, read_table, saved, scratch, two, utf8
 from .components import components
 
 BITS, SEED = 64, 42
@@ -65,8 +66,8 @@ class Ring:
     """Segments of the 64 bits, and the chains' keys as columns."""
 
     def __init__(self, tau: int, m: int):
-        if not tau < m <= BITS // 2:
-            raise ValueError("the first segment of a chain is equal only with more segments than differing bits")
+        if not tau < m <= BITS // 2 or m < 4:
+            raise ValueError("the first segment of a chain is equal only with more segments than differing bits; keys hold two segments, so there are four or more")
         self.tau, self.m = tau, m
         cuts = [round(i * BITS / m) for i in range(m + 1)]
         self.parts = [(cuts[i], cuts[i + 1] - cuts[i]) for i in range(m)]
@@ -112,85 +113,140 @@ class Ring:
         return out
 
 
-def forest(fp: np.ndarray, node: np.ndarray, tau: int, sig: np.ndarray | None = None, least: float = 0.0) -> tuple[np.ndarray, np.ndarray]:
-    """Edges that connect what the links between nodes connect: each node and the smallest it reaches. Pairs that are connected already are not held to their signatures any more."""
+def spans(fp: np.ndarray, node: np.ndarray, label: np.ndarray, tau: int, sig: np.ndarray | None = None, least: float = 0.0, holds=None) -> tuple[np.ndarray, np.ndarray]:
+    """Edges (u, v) among nodes of different labels that connect what all links connect: fingerprints that differ in at most tau bits and, with signatures, agree in `least` of their places and for which holds(i, j) is true. Pairs that are connected already are not checked."""
     order = np.argsort(node, kind="stable")
-    fp, node = fp[order], node[order]
+    fp, node, label = fp[order], node[order], label[order]
     sig = None if sig is None else sig[order]
     n = len(node)
-    label = np.arange(n)
+    _, first, own = np.unique(label, return_index=True, return_inverse=True)
+    start = first[own]  # a label's first node stands for it
+    to = start.copy()
     i, step = 0, 16
     while i < n:
-        p, q = np.nonzero(np.bitwise_count(fp[i:i + step, None] ^ fp[None, :]) <= tau)
-        p += i
-        far = label[p] != label[q]
-        p, q = p[far], q[far]
+        near = (np.bitwise_count(fp[i:i + step, None] ^ fp[None, i:]) <= tau) & (to[i:i + step, None] != to[None, i:])
+        p, q = np.nonzero(near)
+        p, q = p + i, q + i
+        p, q = p[p < q], q[p < q]
         for k in range(0, len(p), 32768):
             u, v = p[k:k + 32768], q[k:k + 32768]
-            far = label[u] != label[v]
+            far = to[u] != to[v]
             u, v = u[far], v[far]
             if sig is not None and len(u):
-                ok = (sig[u] == sig[v]).mean(axis=1) >= least
-                u, v = u[ok], v[ok]
+                same = (sig[u] == sig[v]).mean(axis=1)
+                rank = np.argsort(-same, kind="stable")[:int((same >= least).sum())]  # the likeliest first, which spare the others
+                u, v = _checked(to, u[rank], v[rank], lambda x, y: holds(order[x], order[y]))
             while len(u):
-                x, y = label[u], label[v]
-                new = np.arange(n)
-                np.minimum.at(new, np.maximum(x, y), np.minimum(x, y))
+                x, y = to[u], to[v]
                 if (x == y).all():
                     break
+                new = np.arange(n)
+                np.minimum.at(new, np.maximum(x, y), np.minimum(x, y))
                 while (new[new] != new).any():
                     new = new[new]
-                label = new[label]
+                to = new[to]
         i, step = i + step, min(2 * step, 256)
-    moved = np.flatnonzero(label != np.arange(n))
-    return node[moved], node[label[moved]]
+    moved = np.unique(start)
+    moved = moved[to[moved] != moved]
+    return node[moved], node[to[moved]]
+
+
+def _checked(to: np.ndarray, u: np.ndarray, v: np.ndarray, holds) -> tuple[np.ndarray, np.ndarray]:
+    """Of the pairs those that hold and are not connected by earlier ones."""
+    up: dict[int, int] = {}
+
+    def top(x: int) -> int:
+        while (y := up.get(x, x)) != x:
+            up[x] = x = up.get(y, y)
+        return x
+
+    out = []
+    for x, y in zip(u.tolist(), v.tolist()):
+        a, b = top(int(to[x])), top(int(to[y]))
+        if a != b and holds(x, y):
+            up[max(a, b)] = min(a, b)
+            out.append((x, y))
+    found = np.array(out, np.int64).reshape(-1, 2)
+    return found[:, 0], found[:, 1]
 
 
-def candidates(prints: DataFrame, tau: int, m: int, dense: int) -> tuple[DataFrame, DataFrame]:
-    """(a, b) of different nodes of prints (node, fp) that differ in at most tau bits, found by chains; and the nodes that meet others in a key of more than `dense` nodes, whose pairs are not listed."""
+def keyed(rows: DataFrame, keys) -> DataFrame:
+    """rows (node, fp, table, label) by the keys of their table."""
+    return rows.withColumn("key", F.explode(keys)).withColumn("key", F.col("key") + F.col("table") * F.lit(1 << 40))
+
+
+def stars(rows: DataFrame, tau: int, m: int) -> DataFrame:
+    """(a, b): nodes that differ in at most tau bits from the smallest node that shares a key with them. rows: (node, fp, table, label)."""
+    homes = keyed(rows, Ring(tau, m).homes(F.col("fp")))
+    lead = homes.groupBy("key").agg(F.min_by(F.struct("node", "fp"), "node").alias("lead"), F.count("*").alias("n")).where("n > 1").select("key", "lead.*").withColumnsRenamed({"node": "a", "fp": "fa"})
+    return homes.join(lead, "key").where((F.col("node") > F.col("a")) & (F.bit_count(F.col("fp").bitwiseXOR(F.col("fa"))) <= tau)).select("a", F.col("node").alias("b")).distinct()
+
+
+def candidates(rows: DataFrame, tau: int, m: int, dense: int) -> tuple[DataFrame, DataFrame]:
+    """Of rows (node, fp, table, label): (a, b) of different labels that differ in at most tau bits, found by chains; and the rows that meet other labels in a key of more than `dense` of them, whose pairs are not listed."""
     ring = Ring(tau, m)
-    homes = prints.select("node", "fp", F.explode(ring.homes(F.col("fp"))).alias("key"))
-    visits = prints.select("node", "fp", F.explode(ring.visits(F.col("fp"))).alias("key"))
+    homes, visits = keyed(rows, ring.homes(F.col("fp"))), keyed(rows, ring.visits(F.col("fp")))
     crowded = saved(homes.groupBy("key").agg(F.count("*").alias("n")).where(F.col("n") > dense).select("key"), "dense-keys")
     sparse = homes.join(crowded, "key", "left_anti")
-    right = sparse.select(F.col("node").alias("b"), F.col("fp").alias("fb"), "key")
-    left = lambda df, home: df.select(F.col("node").alias("a"), F.col("fp").alias("fa"), "key", F.lit(home).alias("home"))
+    right = sparse.select(F.col("node").alias("b"), F.col("fp").alias("fb"), F.col("label").alias("lb"), "key")
+    left = lambda df, home: df.select(F.col("node").alias("a"), F.col("fp").alias("fa"), F.col("label").alias("la"), "key", F.lit(home).alias("home"))
     a, b = F.col("fa"), F.col("fb")
-    met = left(sparse, True).unionByName(left(visits, False)).join(right, "key").where((~F.col("home") | (F.col("a") < F.col("b"))) & ring.chained(a, b) & (F.bit_count(a.bitwiseXOR(b)) <= tau)).select("a", "b").distinct()
-    if crowded.isEmpty():
-        return met, prints.select("node").limit(0)
-    return met, saved(homes.select("node", "key").unionByName(visits.select("node", "key")).join(crowded, "key", "left_semi").select("node").distinct(), "dense-nodes")
+    apart = (F.col("la") != F.col("lb")) & (~F.col("home") | (F.col("a") < F.col("b")))
+    met = left(sparse, True).unionByName(left(visits, False)).join(right, "key").where(apart & ring.chained(a, b) & (F.bit_count(a.bitwiseXOR(b)) <= tau)).select("a", "b").distinct()
+    every = homes.unionByName(visits).join(crowded, "key", "left_semi")
+    mixed = every.groupBy("key").agg(F.min("label").alias("low"), F.max("label").alias("high")).where("low <> high").select("key")
+    return met, saved(every.join(mixed, "key", "left_semi").select("node", "fp", "table", "label").distinct(), "dense-rows")
 
 
-def dense_links(prints: DataFrame, nodes: DataFrame, tau: int, m: int, block: int, signatures: DataFrame | None = None, least: float = 0.0) -> DataFrame:
-    """Edges that connect as all links among nodes do. Two of them that link share a whole segment, so they meet in one of m groups; a large group is dealt into blocks, and each two blocks are a task."""
+def dense_links(rows: DataFrame, tau: int, m: int, block: int, **checked) -> DataFrame:
+    """spans' edges (a, b) of all rows (node, fp, table, label). Two of them that link share a whole segment, so they meet in one of m groups."""
     ring = Ring(tau, m)
-    own = prints.join(nodes, "node", "left_semi").select("node", "fp")
-    if signatures is not None:
-        own = own.join(signatures, "node")
-    keys = [F.lit(i).cast("long") * (1 << 32) + ring.segment(F.col("fp"), i) for i in range(m)]
-    sizes = own.select(F.explode(F.array(*keys)).alias("key")).groupBy("key").agg(F.count("*").alias("n"))
-    return in_blocks(own.withColumn("key", F.explode(F.array(*keys))), sizes, tau, block, least, signatures is not None)
+    keys = F.array(*[F.lit(i).cast("long") * (1 << 32) + ring.segment(F.col("fp"), i) for i in range(m)])
+    return in_blocks(keyed(rows, keys).select("key", "node", "fp", "label"), tau, block, **checked)
 
 
-def in_blocks(rows: DataFrame, sizes: DataFrame, tau: int, block: int, least: float, signed: bool) -> DataFrame:
-    """Edges that connect as all links do between rows (node, fp, perhaps sig, key) of one key. sizes: (key, n), how many rows a key has; a large group is dealt into blocks, and each two blocks are a task."""
-    sizes = sizes.where("n > 1").select("key", F.ceil(F.col("n") / block).cast("int").alias("p"))
-    dealt = rows.join(sizes, "key").withColumn("h", F.pmod(F.xxhash64("node"), F.col("p")).cast("int")).withColumn("o", F.explode(F.sequence(F.lit(0), F.col("p") - 1)))
-    dealt = dealt.withColumn("x", F.least("h", "o")).withColumn("y", F.greatest("h", "o")).drop("h", "o", "p")
+def in_blocks(rows: DataFrame, tau: int, block: int, texts: DataFrame | None = None, least: float = 0.0, similarity: float = 0.0, block_bytes: int = 32 << 20) -> DataFrame:
+    """spans' edges (a, b) within each key of rows (key, node, fp, label). The rows of a key's largest label, which need no comparison with each other, and all others are dealt into blocks; each two blocks, one of them of the others, are a task.
+
+    With texts (node, sig, shingles), pairs are held to `least` of the signatures and then to `similarity` of the shingle sets; a block has at most about `block` rows and `block_bytes` of sets.
+    """
+    weight = rows.withColumn("bytes", F.lit(0).cast("long")) if texts is None else rows.join(texts.select("node", F.octet_length("shingles").cast("long").alias("bytes")), "node")
+    counts = weight.groupBy("key", "label").agg(F.count("*").alias("n"), F.sum("bytes").alias("bytes")).groupBy("key").agg(F.max_by(F.struct("label", "n", "bytes"), "n").alias("most"), F.sum("n").alias("n"), F.sum("bytes").alias("bytes"))
+    blocks = lambda n, size: F.ceil(F.greatest(n / block, size / block_bytes)).cast("int")
+    sizes = counts.where("n > most.n").select("key", F.col("most.label").alias("most"), blocks(F.col("most.n"), F.col("most.bytes")).alias("p"), blocks(F.col("n") - F.col("most.n"), F.col("bytes") - F.col("most.bytes")).alias("q"))
+    dealt = rows.join(sizes, "key").withColumn("major", F.col("label") == F.col("most"))
+    dealt = dealt.withColumn("h", F.pmod(F.xxhash64("node"), F.when(F.col("major"), F.col("p")).otherwise(F.col("q"))).cast("int") + F.when(F.col("major"), F.col("q")).otherwise(0))
+    dealt = dealt.withColumn("o", F.explode(F.sequence(F.lit(0), F.when(F.col("major"), F.col("q")).otherwise(F.col("p") + F.col("q")) - 1)))
+    dealt = dealt.select("key", "node", "fp", "label", F.least("h", "o").alias("x"), F.greatest("h", "o").alias("y"))
+    checked = texts is not None
+    if checked:
+        dealt = dealt.join(texts, "node")
 
     def compare(pdf: pd.DataFrame) -> pd.DataFrame:
-        sig = np.frombuffer(b"".join(pdf["sig"]), "<u2").reshape(len(pdf), -1) if signed and len(pdf) else None
-        u, v = forest(pdf["fp"].to_numpy(np.int64), pdf["node"].to_numpy(np.int64), tau, sig, least)
+        sig, holds = None, None
+        if checked:
+            sig = np.frombuffer(b"".join(pdf["sig"]), "<u2").reshape(len(pdf), -1)
+            sets = [np.frombuffer(x, "<u8") for x in pdf["shingles"]]
+            holds = lambda i, j: alike_sets(sets[i], sets[j], similarity)
+        u, v = spans(*(pdf[c].to_numpy(np.int64) for c in ("fp", "node", "label")), tau, sig, least, holds)
         return pd.DataFrame({"a": u, "b": v})
 
     return dealt.groupBy("key", "x", "y").applyInPandas(compare, "a long, b long")
 
 
+def labelled(rows: DataFrame, labels: DataFrame) -> DataFrame:
+    """rows (node, ...) with the label of their component; a node without links is its own."""
+    return rows.join(labels, "node", "left").withColumn("label", F.coalesce("label", "node"))
+
+
 def links(prints: DataFrame, tau: int, m: int, dense: int, block: int) -> DataFrame:
     """Edges (a, b) between different nodes of prints (node, fp) that have the same components as all links of at most tau bits."""
-    met, nodes = candidates(prints, tau, m, dense)
-    return met if nodes.isEmpty() else met.unionByName(dense_links(prints, nodes, tau, m, block))
+    rows = prints.select("node", "fp", F.lit(0).cast("long").alias("table"))
+    labels = saved(components(stars(rows.withColumn("label", F.col("node")), tau, m)), "stars")
+    rows = saved(labelled(rows, labels), "labelled")
+    met, crowds = candidates(rows, tau, m, dense)
+    met = met.unionByName(labels.where("node <> label").select(F.col("label").alias("a"), F.col("node").alias("b")))
+    return met if crowds.isEmpty() else met.unionByName(dense_links(crowds, tau, m, block))
 
 
 def agreeing(pairs: DataFrame, signatures: DataFrame, least: float) -> DataFrame:
@@ -258,29 +314,53 @@ def shingle_set(words: list[bytes], k: int) -> np.ndarray:
     return np.array(sorted({xxhash.xxh64_intdigest(b" ".join(words[i:i + k]), SEED) for i in range(n)} if words else {0}), "<u8")
 
 
-def banded(signatures: DataFrame, bands: int, width: int, crowd: int) -> tuple[DataFrame, DataFrame, DataFrame]:
-    """Of signatures (node, sig), nodes that agree in all `width` places of one of `bands` bands: pairs (a, b) from groups of at most `crowd` nodes, and (node, key) and (key, n) of the larger groups."""
+def banded(signatures: DataFrame, bands: int, width: int) -> DataFrame:
+    """(key, node) of signatures (node, sig): the keys of two nodes or more, one for each of `bands` bands that agree in all `width` places."""
     keys = [F.xxhash64(F.lit(i), F.substring("sig", 1 + 2 * width * i, 2 * width)) for i in range(bands)]
     keyed = signatures.select("node", F.explode(F.array(*keys)).alias("key"))
-    sizes = saved(keyed.groupBy("key").agg(F.count("*").alias("n")).where("n > 1"), "band-sizes")
-    few = keyed.join(sizes.where(F.col("n") <= crowd), "key").groupBy("key").agg(F.sort_array(F.collect_list("node")).alias("all"))
-    pairs = F.flatten(F.transform("all", lambda x, i: F.transform(F.slice("all", i + 2, crowd), lambda y: F.struct(x.alias("a"), y.alias("b")))))
-    crowded = sizes.where(F.col("n") > crowd)
-    return few.select(pairs.alias("p")).distinct().select(F.explode("p").alias("p")).select("p.a", "p.b").distinct(), keyed.join(crowded, "key").select("node", "key"), crowded
+    return keyed.join(keyed.groupBy("key").agg(F.count("*").alias("n")).where("n > 1").select("key"), "key").select("key", "node")
+
+
+def led(shared: DataFrame, labels: DataFrame | None) -> DataFrame:
+    """(a, b): each node of a key of shared (key, node) with the key's leader, where their labels differ. The leader is the smallest node; with labels, one by a hash, so that a node meets another in each of its keys."""
+    if labels is None:
+        rows, rank = shared.withColumn("label", F.col("node")), F.col("node")
+    else:
+        rows, rank = labelled(shared, labels), F.xxhash64("key", "node")
+    lead = rows.groupBy("key").agg(F.min_by(F.struct("node", "label"), rank).alias("lead"), F.min("label").alias("low"), F.max("label").alias("high")).where("low <> high")
+    met = rows.join(lead, "key").where(F.col("label") != F.col("lead.label"))
+    return met.select(F.least("node", "lead.node").alias("a"), F.greatest("node", "lead.node").alias("b")).distinct()
 
 
 def sets_of(rows: DataFrame, nodes: DataFrame, k: int) -> DataFrame:
-    """(node, shingles) of those rows (node, text) whose node is in nodes. Which are is sent to the scan as a bit for each row, so no text is shuffled."""
-    bucket, place = F.bitmap_bucket_number("node"), F.bitmap_bit_position("node")
-    bits = nodes.groupBy(bucket.alias("bucket")).agg(F.bitmap_construct_agg(place).alias("bits"))
-    byte = F.conv(F.hex(F.substr("bits", (F.floor(place / 8) + 1).cast("int"), F.lit(1))), 16, 10).cast("int")
-    known = rows.join(F.broadcast(bits), bucket == F.col("bucket")).where(F.getbit(byte, (place % 8).cast("int")) == 1).select("node", "text")
+    """(node, shingles) of those rows (node, text) whose node is in nodes."""
+
+    path = by_scan_partition(nodes.distinct(), "chosen")
 
     def run(batches):
-        for b in batches:
+        for b in chosen_of(batches, path, 0):
             yield {"node": b.column(0), "shingles": [shingle_set(t.lower().split(), k).tobytes() for t in utf8(b.column(1))]}
 
-    return arrow_rows(known, run, "node long, shingles binary")
+    return arrow_rows(rows, run, "node long, shingles binary")
+
+
+def signatures_of(path: str, nodes: DataFrame) -> DataFrame:
+    """(node, sig) of nodes from by_scan_partition's folder of signatures; only those asked for are shuffled."""
+
+    def look_up(pdf: pd.DataFrame) -> pd.DataFrame:
+        t = of_part(path, int(pdf["part"].iloc[0]), ["node", "sig"])
+        t = t.filter(pa.array(np.isin(t["node"].to_numpy(), pdf["node"].to_numpy())))
+        return pd.DataFrame({"node": t["node"].to_numpy(), "sig": t["sig"].to_pylist()})
+
+    return nodes.distinct().withColumn("part", F.shiftright("node", 33)).groupBy("part").applyInPandas(look_up, "node long, sig binary")  # a part has the rows of a scan task at most
+
+
+def alike_sets(p: np.ndarray, q: np.ndarray, similarity: float) -> bool:
+    """Whether two sorted sets have a Jaccard coefficient of `similarity` or more."""
+    if min(len(p), len(q)) < similarity * max(len(p), len(q)) - 1e-9:
+        return False
+    both = len(np.intersect1d(p, q, assume_unique=True))
+    return both >= similarity * (len(p) + len(q) - both) - 1e-9
 
 
 def alike(pairs: DataFrame, sets: DataFrame, similarity: float) -> DataFrame:
@@ -289,26 +369,23 @@ def alike(pairs: DataFrame, sets: DataFrame, similarity: float) -> DataFrame:
 
     def run(batches):
         for x in batches:
-            keep = []
-            for i, (p, q) in enumerate(zip(x.column(2).to_pylist(), x.column(3).to_pylist())):
-                p, q = np.frombuffer(p, "<u8"), np.frombuffer(q, "<u8")
-                both = len(np.intersect1d(p, q, assume_unique=True))
-                if both >= similarity * (len(p) + len(q) - both) - 1e-9:
-                    keep.append(i)
-            keep = pa.array(keep, pa.int64())
+            pairs = zip(x.column(2).to_pylist(), x.column(3).to_pylist())
+            keep = pa.array([i for i, (p, q) in enumerate(pairs) if alike_sets(np.frombuffer(p, "<u8"), np.frombuffer(q, "<u8"), similarity)], pa.int64())
             yield {"a": x.column(0).take(keep), "b": x.column(1).take(keep)}
 
     return arrow_rows(pairs.join(side("a"), "a").join(side("b"), "b").select("a", "b", "of_a", "of_b"), run, "a long, b long")
 
 
-def one_of_each(docs: DataFrame, similarity: float = 0.8, words_per_shingle: int = 5, tables: int = 4, tau: int = 4, places: int = 256, margin: float = 0.02, dense: int = 64, block: int = 2048, id_col: str = "doc_id", text_col: str = "text", band: int = 6, crowd: int = 8, doubt: float = 0.12) -> DataFrame:
+def one_of_each(docs: DataFrame, similarity: float = 0.8, words_per_shingle: int = 5, tables: int = 2, tau: int = 4, places: int = 256, dense: int = 64, block: int = 2048, id_col: str = "doc_id", text_col: str = "text", band: int = 6, crowd: int = 32, doubt: float = 0.12) -> DataFrame:
     """docs without all but one row of each group of near copies, with the same columns.
 
-    Equal texts are one group at once. Different texts are candidates if all `band` places of one of the places // band bands of their shingle sets' min-wise hashes agree, which
-    at a Jaccard coefficient of 0.8 fails for three pairs in a million; or if one of `tables` word fingerprints, of different seeds, differs in at most tau bits, found by pigeonring filtering.
-    A candidate whose min-wise hashes agree in `similarity` - doubt of the places links if the shingle sets themselves have a coefficient of `similarity`. In groups that more than
-    `crowd` texts share a band in, or `dense` a fingerprint's key, texts link if the min-wise hashes agree in `similarity` - margin.
-    Of each component the row with the smallest id stays; of rows with that id, one. A null id is larger than any other. docs is a written table, whose scans number rows alike.
+    Equal texts are one group at once. Different texts are candidates if one of `tables` word fingerprints, of different seeds, differs in at most tau bits, found by pigeonring filtering; or if all `band` places
+    of one of the places // band bands of their shingle sets' min-wise hashes agree, which at a Jaccard coefficient of 0.8 fails for three pairs in a million.
+    A candidate whose min-wise hashes agree in `similarity` - doubt of the places links if the shingle sets themselves have a coefficient of `similarity`.
+
+    Candidates of a band are first held to one leader of each key, then to another by a hash; components over those links are computed in between, and after them only texts of different components are
+    compared: listed where at most `crowd` texts share a band, or `dense` a fingerprint's key, else in blocks, where pairs that are connected already are passed over.
+    Of each component the row with the smallest id stays; of rows with that id, one. A null id is larger than any other. docs is a written table, whose scans number rows alike; no stage shuffles its texts.
     """
     uid, digest = fresh(docs, "row", "text_digest")
     text = F.coalesce(F.col(f"`{text_col}`"), F.lit(""))
@@ -316,41 +393,55 @@ def one_of_each(docs: DataFrame, similarity: float = 0.8, words_per_shingle: int
     rank = F.struct(F.col(f"`{id_col}`").isNull().alias("none"), F.col(f"`{id_col}`").alias("id"), F.col(uid).alias("node"))
     texts = saved(rows.groupBy(F.unhex(F.sha2(text, 256)).alias(digest)).agg(F.min(rank).alias("r")).select("r.node", "r.none", "r.id"), "texts")
 
+    first = by_scan_partition(texts.select("node"), "chosen")
+
     def run(batches):
-        for b in batches:
+        for b in chosen_of(batches, first, 0):
             words = [t.lower().split() for t in utf8(b.column(1))]
             yield {"node": b.column(0), "sig": [min_hashes(w, words_per_shingle, places) for w in words]} | {f"f{i}": [word_fingerprint(w, SEED + i) for w in words] for i in range(tables)}
 
     numbered = rows.select(F.col(uid).alias("node"), text.alias("text"))
-    every = arrow_rows(numbered, run, "node long, sig binary, " + ", ".join(f"f{i} long" for i in range(tables)))
-    prints = saved(every.join(texts.select("node"), "node", "left_semi"), "word-fingerprints", compression="zstd")
-    pairs, shared, sizes = banded(prints.select("node", "sig"), places // band, band, crowd)
-    met = saved(pairs, "candidates")
-    shared = saved(shared, "crowds")
-    involved = met.select(F.explode(F.array("a", "b")).alias("node")).unionByName(shared.select("node"))
-    crowds = []
-    for i in range(tables):
-        own = prints.select("node", F.col(f"f{i}").alias("fp"))
-        pairs, nodes = candidates(own, tau, tau + 1, dense)
-        pairs = saved(pairs, "candidates")
-        crowds.append((own, nodes))
-        met = met.unionByName(pairs)
-        involved = involved.unionByName(pairs.select(F.explode(F.array("a", "b")).alias("node"))).unionByName(nodes)
-    signatures = saved(prints.select("node", "sig").join(involved.distinct(), "node", "left_semi"), "signatures", compression="zstd")
-    likely = saved(agreeing(met.distinct(), signatures, similarity - doubt), "likely")
-    sets = saved(sets_of(numbered, likely.select(F.explode(F.array("a", "b")).alias("node")), words_per_shingle), "shingles")
-    edges = alike(likely, sets, similarity)
-    if not shared.isEmpty():
-        signed = shared.join(signatures, "node").withColumn("fp", F.lit(0).cast("long"))
-        edges = edges.unionByName(in_blocks(signed, sizes, tau, block, similarity - margin, True))
-    for own, nodes in crowds:
-        if not nodes.isEmpty():
-            edges = edges.unionByName(dense_links(own, nodes, tau, tau + 1, block, signatures, similarity - margin))
+    schema = "node long, sig binary, " + ", ".join(f"f{i} long" for i in range(tables))
+    path = scratch(docs.sparkSession, "word-fingerprints")
+    every = arrow_rows(numbered, run, schema)
+    every.withColumn("part", F.shiftright("node", 33)).write.partitionBy("part").option("compression", "zstd").parquet(path)  # a scan task's rows are of one part
+    prints = docs.sparkSession.read.schema(schema + ", part long").parquet(path)
+    signatures = prints.select("node", "sig")
+    ends = lambda pairs: pairs.select(F.explode(F.array("a", "b")).alias("node"))
+
+    def linked(pairs: DataFrame) -> DataFrame:
+        """Those of the pairs (a, b) that link."""
+        pairs = saved(pairs, "pairs")
+        likely = saved(agreeing(pairs, saved(signatures_of(path, ends(pairs)), "signatures"), similarity - doubt), "likely")
+        return alike(likely, saved(sets_of(numbered, ends(likely), words_per_shingle), "shingles"), similarity)
+
+    shared = saved(banded(signatures, places // band, band), "bands")
+    labels = saved(components(linked(led(shared, None))), "labels")
+    edge = labels.where("node <> label").select(F.col("label").alias("a"), F.col("node").alias("b"))
+    labels = saved(components(edge.unionByName(linked(led(shared, labels)))), "labels")
+
+    table = F.posexplode(F.array(*[F.col(f"f{i}") for i in range(tables)])).alias("table", "fp")
+    ringed = saved(labelled(prints.select("node", table), labels).select("node", "fp", F.col("table").cast("long"), "label"), "labelled")
+    met, crowds = candidates(ringed, tau, tau + 1, dense)
+    grouped = labelled(shared, labels)
+    mixed = saved(grouped.groupBy("key").agg(F.min("label").alias("low"), F.max("label").alias("high"), F.count("*").alias("n")).where("low <> high").select("key", "n"), "mixed")
+    grouped = grouped.join(mixed, "key")
+    few = grouped.where(F.col("n") <= crowd)
+    one, two = few.select("key", F.col("node").alias("a"), F.col("label").alias("la")), few.select("key", F.col("node").alias("b"), F.col("label").alias("lb"))
+    met = met.unionByName(one.join(two, "key").where("a < b and la <> lb").select("a", "b"))
+    edges = labels.where("node <> label").select(F.col("label").alias("a"), F.col("node").alias("b"))
+    edges = edges.unionByName(linked(met.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct()))
+    many = saved(grouped.where(F.col("n") > crowd).select("key", "node", F.lit(0).cast("long").alias("fp"), "label"), "crowded-bands")
+    nodes = saved(crowds.select("node").unionByName(many.select("node")).distinct(), "crowded")
+    if not nodes.isEmpty():
+        known = saved(sets_of(numbered, nodes, words_per_shingle).join(signatures_of(path, nodes), "node"), "crowded-texts")
+        how = {"texts": known, "least": similarity - doubt, "similarity": similarity}
+        edges = edges.unionByName(dense_links(crowds, tau, tau + 1, block, **how)).unionByName(in_blocks(many, tau, block, **how))
     labels = saved(components(edges), "labels")
     best = labels.join(texts, "node").groupBy("label").agg(F.min(F.struct("none", "id", "node")).alias("r")).select(F.col("r.node").alias("node"))
     gone = labels.select("node").join(best, "node", "left_anti")
     stay = texts.select("node").join(gone, "node", "left_anti").select(F.col("node").alias(uid))
-    return rows.join(stay, uid, "left_semi").drop(uid)
+    return picked(rows, uid, stay.withColumnRenamed(uid, "node")).drop(uid)
 
 
 def query(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -53,7 +53,6 @@ def test_elias_fano_files(spark, odd, tmp_path):
     from tokenizers import Tokenizer
 
     t = Tokenizer.from_file(WORDS)
-    t.encode_special_tokens = True
     m = elias_fano.write(df, WORDS, root, files=3, block_bytes=2000)
     got = sorted((r.start, r.doc_id, np.frombuffer(r.ids, "<u4").tolist()) for r in elias_fano.read(m, root).collect())
     want, at = [], 0
@@ -81,7 +80,30 @@ def test_elias_fano_boundaries():
         c = rng.integers(0, most + 1, n)
         r = elias_fano.Reader(elias_fano.pack(c.tolist(), 2) + b"\0\0" * int(c.sum()))
         at = np.concatenate([[0], np.cumsum(c)])
-        assert (r.bounds.get_all() == at).all() and [r.bounds.get(k) for k in range(n + 1)] == at.tolist()
+        assert [r.bounds.get(k) for k in range(n + 1)] == at.tolist() and [r.name(k) for k in range(n)] == r.name_run(0, n) == list(range(n))
+        for i in range(0, n + 1, 251):
+            for j in (i, i + 1, i + 256, i + 700, n + 1):
+                assert r.bounds.run(i, j).tolist() == at[i:j].tolist()
+    names = [None, None, -(1 << 63), -5, -5, 0, 7, (1 << 63) - 1]
+    r = elias_fano.Reader(elias_fano.pack([1] * 8, 2, names) + b"\0\0" * 8)
+    assert [r.name(k) for k in range(8)] == names == r.name_run(0, 8) and r.name_run(1, 4) == names[1:4]
+    r = elias_fano.Reader(elias_fano.pack([1, 2], 4, [None, None]) + b"\0" * 12)
+    assert r.name_run(0, 2) == [None, None] and r.bounds.run(0, 3).tolist() == [0, 1, 3]
+
+
+def test_elias_fano_other_vocabulary(tmp_path):
+    """A tokenizer with other steps takes the library's way as a whole."""
+    import json
+
+    from tokenizers import Tokenizer
+
+    d = json.load(open(WORDS))
+    d["pre_tokenizer"]["pretokenizers"][0]["behavior"] = "Isolated"
+    (tmp_path / "t.json").write_text(json.dumps(d))
+    e, t = elias_fano.WordEncoder(str(tmp_path / "t.json"), 2), Tokenizer.from_file(str(tmp_path / "t.json"))
+    x = "Some words, isn't it  12 plain\n日本"
+    assert not e.by_word and np.frombuffer(e.encode(x.encode()), "<u2").tolist() == t.encode(x, add_special_tokens=False).ids
+    assert elias_fano.WordEncoder(WORDS, 2).by_word
 
 
 def test_transport_stream(spark, odd):
@@ -185,13 +207,72 @@ def test_one_of_each_finds_every_kind_of_edit(spark, crowd):
         jaccard.append(len(x & y) / len(x | y))
     df = common.saved(make(spark, [t for a, b, _ in pairs for t in (a, b)]), "test")
     left = {r.doc_id for r in simhash.one_of_each(df, crowd=crowd).collect()}
-    slack = 0.0 if crowd > 1 else 0.1  # crowds are compared by min-wise hashes
-    missed = [(k, j) for i, ((_, _, k), j) in enumerate(zip(pairs, jaccard)) if j >= 0.8 + slack and 2 * i + 1 in left]
-    wrong = [(k, j) for i, ((_, _, k), j) in enumerate(zip(pairs, jaccard)) if j < 0.8 - slack and 2 * i + 1 not in left]
+    missed = [(k, j) for i, ((_, _, k), j) in enumerate(zip(pairs, jaccard)) if j >= 0.8 and 2 * i + 1 in left]
+    wrong = [(k, j) for i, ((_, _, k), j) in enumerate(zip(pairs, jaccard)) if j < 0.8 and 2 * i + 1 not in left]
     assert not missed and not wrong
     assert {k for (_, _, k), j in zip(pairs, jaccard) if j >= 0.8} >= {*kinds} - {"cut 0.82"}
 
 
+@pytest.mark.parametrize("crowd, dense, block", [(32, 64, 2048), (2, 2, 7)])
+def test_one_of_each_of_one_large_group(spark, crowd, dense, block):
+    """Many near copies of one text, chains of them that drift away, and others: what stays is one row of each component of all pairs at 0.8."""
+    rng = random.Random(12)
+    base = words(rng, 120).split()
+    texts = [" ".join(w if rng.random() > 0.012 else "x" + str(rng.randint(0, 99)) for w in base) for _ in range(60)]
+    drift = words(rng, 100).split()
+    for i in range(12):
+        drift = drift[3:] + words(rng, 3).split()
+        texts.append(" ".join(drift))
+    texts += [words(rng, 100) for _ in range(8)] + texts[:3] + [None, "", "one two", "one two three four five six"]
+    df = common.saved(make(spark, texts), "test")
+    sets = {i: set(zip(*[(t or "").split()[k:] for k in range(5)])) if len((t or "").split()) >= 5 else {(t or "",)} for i, t in enumerate(texts)}
+    want = brute_components(sets, lambda a, b: 5 * len(sets[a] & sets[b]) >= 4 * len(sets[a] | sets[b]))
+    got = {r.doc_id for r in simhash.one_of_each(df, crowd=crowd, dense=dense, block=block).collect()}
+    assert got == set(want.values())
+
+
+def test_spans_against_all_pairs():
+    rng = np.random.default_rng(3)
+    for n in (0, 1, 5, 40, 300):
+        fp = rng.integers(0, 1 << 9, n).astype(np.int64)
+        node, label = rng.permutation(n).astype(np.int64), rng.integers(0, max(1, n // 3), n).astype(np.int64)
+        for tau in (0, 1):
+            u, v = simhash.spans(fp, node, label, tau)
+            assert not (u == v).any()
+            at = {int(x): i for i, x in enumerate(node)}
+            same = [("l", int(x)) for x in label]
+            want = brute_components({i: 0 for i in range(n)}, lambda a, b: same[a] == same[b] or int(fp[a] ^ fp[b]).bit_count() <= tau)
+            pairs = {(min(at[int(x)], at[int(y)]), max(at[int(x)], at[int(y)])) for x, y in zip(u, v)}
+            assert brute_components({i: 0 for i in range(n)}, lambda a, b: same[a] == same[b] or (a, b) in pairs) == want
+
+
+def test_warc_repeated_rows_in_many_files(spark, tmp_path):
+    """Rows with equal page id and payload are one response and revisits of it, in whatever files they lie."""
+    body, other = "é" * 600, "z" * 1500
+    rows = [(5, "u", body)] * 7 + [(2, "v", body)] * 3 + [(None, "n", body)] * 2 + [(9, "b", other), (9, "a", other), (4, "s", "small")] + [(4, "s", "small")]
+    for i, r in enumerate(rows):
+        spark.createDataFrame([r], "page_id long, url string, html string").coalesce(1).write.mode("append").parquet(f"{tmp_path}/in")
+    pages = spark.read.parquet(f"{tmp_path}/in")
+    root = f"file://{tmp_path}/w"
+    got = warc.read(warc.write(pages, root), root).collect()
+    by = {}
+    for r in got:
+        by.setdefault(r.page_id, []).append((r.record_type, r.url))
+    assert sorted(by[5]) == [("response", "u")] + [("revisit", "u")] * 6
+    assert by[2] == [("revisit", "v")] * 3 and by[None] == [("revisit", "n")] * 2
+    assert sorted(by[9]) == [("response", "a"), ("revisit", "b")] and by[4] == [("response", "s")] * 2
+    assert sorted((r.page_id or 0, r.refers_to) for r in warc.resolve(warc.read(warc.write(pages, root + "2"), root + "2")).collect() if r.record_type == "revisit") == [(0, 5)] * 2 + [(2, 5)] * 3 + [(5, 5)] * 6 + [(9, 9)]
+
+
+def test_warc_rewrites_any_bytes(spark, tmp_path):
+    raw = bytes(range(256)) * 8
+    rec = spark.createDataFrame([(1, "u", "response", "<a>", None, bytearray(raw)), (2, "v", "response", "<b>", None, bytearray(raw))], "page_id long, url string, record_type string, record_id string, refers_id string, payload binary")
+    root = f"file://{tmp_path}/w"
+    got = warc.read(warc.rewrite(rec, root), root, payloads=True).collect()
+    assert sorted((r.page_id, r.record_type, r.digest) for r in got) == [(i, k, hashlib.sha1(raw).hexdigest()) for i, k in ((1, "revisit"), (2, "response"))]
+    assert [bytes(r.payload) for r in got if r.record_type == "response"] == [raw]
+
+
 def test_warc(spark, tmp_path):
     body = "é" * 600
     pages = spark.createDataFrame([(1, "http://a", body), (2, "http://b c\n", body), (3, None, body), (4, "u", "short"), (5, "u", "short"), (6, "u", None), (3, None, body), (None, "n", body), (7, "u", "y" * 1000)], "page_id long, url string, html string")
@@ -222,7 +303,7 @@ def test_quality(spark):
     rng = random.Random(4)
     texts = [words(rng, rng.randint(40, 200)) for _ in range(300)] + [" ".join("#%$ " + w for w in words(rng, 80).split()) for _ in range(6)] + ["same line of words here\n" * 30, None, "", "few words"]
     df = make(spark, texts, langs=[None if i < 300 and i % 50 == 1 else "en" for i in range(len(texts))])
-    out = {r.doc_id: r for r in quality.judged(df, least_rows=50).collect()}
+    out = {r.doc_id: r for r in quality.judged(df).collect()}
     assert len(out) == len(texts)
     for i, t in enumerate(texts):
         w, r = (t or "").split(), out[i]
@@ -235,6 +316,87 @@ def test_quality(spark):
     assert abs(quality.chi2_cdf(quality.chi2_quantile(0.975, 6), 6) - 0.975) < 1e-9
 
 
+def test_quality_determinant_against_all_subsets(spark):
+    """The estimate taken has the least determinant of the starts, close to the least of all subsets of that size, and leaves planted outliers out."""
+    from itertools import combinations
+
+    rng = np.random.default_rng(7)
+    x = rng.normal(0, 300, (13, quality.P)) @ np.triu(np.ones((quality.P, quality.P)))
+    x[10:] += 9000
+    x = x.round().astype(int)
+    cols = ", ".join(f"{f} long" for f in quality.FEATURES)
+    rows = spark.createDataFrame([("en", "s", i % 4, *map(int, r)) for i, r in enumerate(x)], f"lang string, source string, salt int, {cols}")
+    moments, fit = quality.estimates(rows, share=10 / 13)
+    found = [r for r in fit.where("grp = '[]'").collect()]
+    taken = [r for r in found if r.taken]
+    assert len(found) == 4 and len(taken) == 1 and taken[0].logdet == min(r.logdet for r in found)
+    factor = (10 / 13) / quality.chi2_cdf(quality.chi2_quantile(10 / 13, quality.P), quality.P + 2)
+    best = min(np.linalg.slogdet(np.cov(x[list(c)].T / 1000) * factor + quality._FLOOR)[1] for c in combinations(range(13), 10))
+    assert abs(taken[0].logdet - best) < 0.05 and np.abs(np.array(taken[0].center) - x[:10].mean(axis=0) / 1000).max() < 1e-6
+    assert {r.grp: r.n for r in moments.collect()} == {g: 10 for g in ("[]", '["en"]', '["en","s"]')}
+
+
+def test_quality_of_groups_of_every_size(spark):
+    """Groups of one row, two, and more than any limit that was are judged, and a group's size alone changes no verdict of plain texts."""
+    rng = random.Random(14)
+    texts, sources = [], []
+    for k, n in (("one", 1), ("two", 2), ("dozen", 12), ("many", 230)):
+        texts += [words(rng, rng.randint(60, 150)) for _ in range(n)]
+        sources += [k] * n
+    junk = " ".join("#%$ " + w for w in words(rng, 80).split())
+    texts += [junk, junk, None, words(rng, 40_000)]
+    sources += ["dozen", "fresh", None, "two"]
+    df = make(spark, texts, ids=[None, *range(1, len(texts))], sources=sources)
+    out = {r.doc_id: r for r in quality.judged(df.unionByName(df)).collect()}
+    plain = len(texts) - 4
+    assert all(out[i].kept for i in [None, *range(1, plain)]) and not out[plain].kept and not out[plain + 1].kept and not out[plain + 2].kept
+    assert out[plain].distance2 is not None and out[plain + 1].distance2 is not None and out[plain + 3].n_words == 40_000
+    assert quality.judged(df.unionByName(df)).count() == 2 * len(texts)
+
+
+def test_brown_words_beyond_the_units():
+    """best_following against the likelihood itself, and every class's words and what follows a class sum to one."""
+    rng = np.random.default_rng(2)
+    k, n = 4, 9
+    m = rng.integers(0, 4, (k, n)).astype(float)  # how often word w follows class k
+    m[0, m.sum(0) == 0] = 1
+    of = rng.integers(0, k, n)
+    joint = lambda of: np.stack([m[:, of == c].sum(1) for c in range(k)], axis=1)
+    value = lambda j: brown_lm.xlogx(j).sum() - brown_lm.xlogx(j.sum(0)).sum()
+    w, kk = np.nonzero(m.T)
+    got = brown_lm.best_following(of, w, kk, m.T[w, kk], joint(of))
+    for i in range(n):
+        each = [value(joint(np.where(np.arange(n) == i, c, of))) for c in range(k)]
+        assert each[got[i]] >= max(each) - 1e-9
+
+
+def test_brown_model_is_a_distribution(spark):
+    rng = random.Random(15)
+    texts = [words(rng, 60) for _ in range(40)] + [None, "", "a b", "a b"]
+    df = brown_lm.with_fold(make(spark, texts, ids=[None if i == 5 else i % 41 for i in range(len(texts))]))
+    model = brown_lm.train(df.where("not held_out"), units=20, suffixes=6, head=30, classes=5)
+    c = {bytes(r.word): (r.c, r["class"]) for r in model["counts"].collect()}
+    x = model["lexicon"].value
+    for i, w in enumerate(x.words[:x.clustered]):
+        c[bytes(w)] = (int(x.counts[i]), int(model["class_of"][i]))
+    assert len(c) == model["v"] and sum(n for n, _ in c.values()) == model["n"]
+    for k in range(5):
+        of_class = [n + 1 for n, own in c.values() if own == k]
+        assert abs((sum(of_class) + 1) / 10 ** model["log_size"][k] - 1) < 1e-9 and abs(10.0 ** model["move"][k] @ np.ones(5) - 1) < 1e-9
+    tok = lambda t: [*(t or "").lower().encode().split(), b""]
+    units = {bytes(w): i for i, w in enumerate(x.words[:x.clustered])}
+    context = lambda w: int(model["class_of"][units.get(w, x.clustered + brown_lm.suffix_of(w, 6))])
+    want = []
+    for t in texts:
+        before, total = context(b""), 0.0
+        for w in tok(t):
+            n, own = c.get(w, (0, context(w)))
+            total += model["move"][before, own] + np.log10(n + 1) - model["log_size"][own]
+            before = context(w)
+        want.append(round(total, 6))
+    assert sorted(want) == sorted(round(r.score, 6) for r in brown_lm.score(df, model).collect())
+
+
 def test_brown_lm(spark):
     rng = random.Random(6)
     left, right = [words(rng, 1) for _ in range(20)], [words(rng, 1).upper() for _ in range(20)]
@@ -301,6 +463,66 @@ def test_licences_in_full(spark):
     assert [(got[i].unit, got[i].licence, got[i].dice) for i in range(len(full))] == [(0, k, 1.0) for k in full]
 
 
+def test_licences_within_longer_texts(spark):
+    """Wrapped notices, with comment signs or several paragraphs, between many other lines, as the SQL finds them."""
+    import textwrap
+
+    rng = random.Random(13)
+    full = {k: v for k, v in licences.TEMPLATES.items() if not k.endswith("-line")}
+    around = lambda: "\n".join(words(rng, 9) for _ in range(200))
+    texts = [around() + "\n\n" + "\n".join(rng.choice(["", "# ", " * "]) + x + rng.choice(["", "\n", "\n  "]) for x in textwrap.wrap(v, rng.choice([40, 72]))) + "\n\n" + around() for v in full.values()]
+    texts += [None, "", "\n\n", "the\nlicense\nthe", "Released under\nthe MIT License.", texts[0], words(rng, 30_000) + "\n" + licences.TEMPLATES["ISC"]]
+    df = make(spark, texts)
+    got = {r.doc_id: r.matches for r in licences.scanned(df).collect()}
+    for i, k in enumerate(full):
+        assert k in {m.licence for m in got[i]} and max(m.dice for m in got[i]) > 0.95
+    assert got[len(full) + 5] == got[0] and [m.licence for m in got[len(full) + 4]] == ["MIT-line", "MIT-line"]
+    con = duckdb.connect()
+    con.register("documents", df.select("doc_id", "text").toPandas())
+    want = sorted(con.sql(licences.sql()).fetchall(), key=str)
+    df.createOrReplaceTempView("licence_documents")
+    mine = sorted(((r.doc_id, r.licence, r.dice, r.n_units) for r in licences.best(licences.scanned(df)).collect()), key=str)
+    assert mine == want
+
+
+def test_shards_of_odd_arrivals(spark, tmp_path):
+    df = make(spark, [None, "", "x" * 100_000, "a", "a", "b"]).withColumn("Arrival_of_shard", F.lit(7)).withColumn("when", F.expr("case doc_id when 0 then null when 1 then -3 else 4 end").cast("int"))
+    s = shards.ShardStore(spark, f"file://{tmp_path}/store", target_bytes=60_000, fan_in=2, least_bytes=2000)
+    s.append(df.unionByName(df).coalesce(2), "when")
+    assert {r.arrival for r in s.manifest().collect()} == {None, -3, 4}
+    while s.compact() is not None:
+        pass
+    key = lambda x: sorted(map(str, x.collect()))
+    assert key(s.read()) == key(df.unionByName(df))
+
+
+def test_shards_of_two_writers(spark, tmp_path):
+    """Of writers that both saw the same version, one commits and the other hears of it; neither's rows are lost."""
+    from concurrent.futures import ThreadPoolExecutor
+
+    store = lambda: shards.ShardStore(spark, f"file://{tmp_path}/store")
+    df = make(spark, ["a", "b"]).withColumn("when", F.lit(1))
+    store().append(df, "when")
+    listed = store().manifest()
+
+    def race(_):
+        try:
+            return store().commit(listed, 1)
+        except shards.Conflict:
+            return None
+
+    with ThreadPoolExecutor(6) as pool:
+        assert sorted(map(str, pool.map(race, range(6)))) == ["2"] + ["None"] * 5
+        done = list(pool.map(lambda _: store().append(df, "when", tries=20), range(4)))
+    assert sorted(done) == [3, 4, 5, 6] and store().read().count() == 10
+    s = store()
+    ready, final = (s.path(f"{s.root}/versions/{n}") for n in ("_x", "v000000003"))
+    s.fs.create(ready, False).close()
+    none = spark.sparkContext._gateway.new_array(getattr(spark._jvm.org.apache.hadoop.fs, "Options$Rename"), 0)
+    with pytest.raises(Exception, match="AlreadyExists"):  # what other file systems are asked for
+        spark._jvm.org.apache.hadoop.fs.FileContext.getFileContext(s.fs.makeQualified(final).toUri(), spark._jsc.hadoopConfiguration()).rename(s.fs.makeQualified(ready), s.fs.makeQualified(final), none)
+
+
 def test_shards(spark, tmp_path):
     df = make(spark, [f"text {i}" for i in range(400)]).withColumn("when", (F.col("doc_id") % 10).cast("int"))
     s = shards.ShardStore(spark, f"file://{tmp_path}/store", target_bytes=60_000, fan_in=3, least_bytes=2000)
