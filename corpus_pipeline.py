@@ -23,7 +23,7 @@ def quality_rules(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFram
     (key,) = common.fresh(docs, "row")
     rows = _numbered(docs, key)
     kept = quality.judged(rows, id_col=key).where("kept").select(F.col("doc_id").alias(key))
-    return rows.join(kept, key, "left_semi").drop(key)
+    return common.picked(rows, key, kept.withColumnRenamed(key, "node")).drop(key)
 
 
 def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -33,10 +33,10 @@ def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFr
 
 def source_weights(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents by the budgets of domains, languages and sources; a document that is taken more than once is there as often."""
-    key, copies = common.fresh(docs, "row", "copies")
+    (key,) = common.fresh(docs, "row")
     rows = _numbered(docs, key)
-    taken = mixing.mixed(rows, mixing.domain_of(F.coalesce(F.col("source"), F.lit(""))), share_percent=80, epochs=1, weights=mixing.WEIGHTS, id_col=key).select(F.col("doc_id").alias(key), F.col("copies").alias(copies))
-    return rows.join(taken, key).withColumn(copies, F.explode(F.array_repeat(F.lit(1), F.col(copies)))).drop(key, copies)
+    taken = mixing.mixed(rows, mixing.domain_of(F.coalesce(F.col("source"), F.lit(""))), share_percent=80, epochs=1, weights=mixing.WEIGHTS, id_col=key).select(F.col("doc_id").alias("node"), "copies")
+    return common.picked(rows, key, taken, "copies").drop(key)
 
 
 def byte_bpe(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
