@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 from collections.abc import Callable, Iterator
+from contextlib import contextmanager
 
 import numpy as np
 import pyarrow as pa
@@ -24,10 +25,26 @@ def read_table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
+@contextmanager
+def small_batches(spark: SparkSession, rows: int = 1000) -> Iterator[None]:
+    """Within it, jobs send at most `rows` rows at a time to Python: texts are long, and a batch is held twice on either side. The session's own value holds again afterwards."""
+    name = "spark.sql.execution.arrow.maxRecordsPerBatch"
+    own = spark.conf.get(name)
+    if 0 < int(own) <= rows:
+        yield
+        return
+    spark.conf.set(name, str(rows))
+    try:
+        yield
+    finally:
+        spark.conf.set(name, own)
+
+
 def saved(df: DataFrame, what: str, **options) -> DataFrame:
     """df as a table written in the shared folder and read again: its lineage ends there, so lost executors cost nothing already written."""
     spark, path = df.sparkSession, scratch(df.sparkSession, what)
-    df.write.parquet(path, **options)
+    with small_batches(spark):
+        df.write.parquet(path, **options)
     return spark.read.schema(df.schema).parquet(path)
 
 
@@ -58,6 +75,7 @@ def arrow_rows(df: DataFrame, fn: Callable[[Iterator[pa.RecordBatch]], Iterator[
 
     def run(batches):
         for out in fn(small(batches)):
+            pa.default_memory_pool().release_unused()
             yield pa.RecordBatch.from_arrays([x if isinstance(x, pa.Array) else pa.array(x, t) for x, t in zip((out[f.name] for f in arrow), arrow.types)], schema=arrow)
 
     return df.mapInArrow(run, schema)
@@ -66,7 +84,8 @@ def arrow_rows(df: DataFrame, fn: Callable[[Iterator[pa.RecordBatch]], Iterator[
 def by_scan_partition(nodes: DataFrame, what: str, node: str = "node") -> str:
     """Writes rows whose `node` is a row number of monotonically_increasing_id as a folder for each scan partition it numbers, without a shuffle of what is numbered; returns the path. A null node is left out."""
     path = scratch(nodes.sparkSession, what)
-    nodes.where(F.col(node).isNotNull()).withColumn("part", F.shiftright(node, 33)).repartition("part").write.partitionBy("part").parquet(path)
+    with small_batches(nodes.sparkSession):
+        nodes.where(F.col(node).isNotNull()).withColumn("part", F.shiftright(node, 33)).repartition("part").write.partitionBy("part").parquet(path)
     return path
 
 

@@ -28,7 +28,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import arrow_rows, by_scan_partition, chosen_of, fresh, of_part, picked, read_table, saved, scratch, two, utf8
+from .common import arrow_rows, by_scan_partition, chosen_of, fresh, of_part, picked, read_table, saved, scratch, small_batches, two, utf8
 from .components import components
 
 BITS, SEED = 64, 42
@@ -397,14 +397,15 @@ def one_of_each(docs: DataFrame, similarity: float = 0.8, words_per_shingle: int
 
     def run(batches):
         for b in chosen_of(batches, first, 0):
-            words = [t.lower().split() for t in utf8(b.column(1))]
-            yield {"node": b.column(0), "sig": [min_hashes(w, words_per_shingle, places) for w in words]} | {f"f{i}": [word_fingerprint(w, SEED + i) for w in words] for i in range(tables)}
+            made = [(min_hashes(w, words_per_shingle, places), *(word_fingerprint(w, SEED + i) for i in range(tables))) for w in (t.lower().split() for t in utf8(b.column(1)))]
+            yield {"node": b.column(0), "sig": [m[0] for m in made]} | {f"f{i}": [m[i + 1] for m in made] for i in range(tables)}
 
     numbered = rows.select(F.col(uid).alias("node"), text.alias("text"))
     schema = "node long, sig binary, " + ", ".join(f"f{i} long" for i in range(tables))
     path = scratch(docs.sparkSession, "word-fingerprints")
     every = arrow_rows(numbered, run, schema)
-    every.withColumn("part", F.shiftright("node", 33)).write.partitionBy("part").option("compression", "zstd").parquet(path)  # a scan task's rows are of one part
+    with small_batches(docs.sparkSession):
+        every.withColumn("part", F.shiftright("node", 33)).write.partitionBy("part").option("compression", "zstd").parquet(path)  # a scan task's rows are of one part
     prints = docs.sparkSession.read.schema(schema + ", part long").parquet(path)
     signatures = prints.select("node", "sig")
     ends = lambda pairs: pairs.select(F.explode(F.array("a", "b")).alias("node"))
