@@ -1,19 +1,19 @@
 """Scores of a Brown class-based bigram model (operator 9).
 
-Words are lower-cased (A-Z); every text ends with an end token, which is also what its first word follows. Exchange clustering gives every
-training word a class, in two parts. The `units` most frequent words, and `suffixes` units that stand for all other words by their last three bytes, are
-moved between classes until a sweep gains less than `tolerance` of the likelihood. Then each of the other training words, however many there are, is moved
-to the class in which the likelihood of what follows what is largest, all else as it was. P(word | word before) = P(class | class before) * P(word | class): what a word is
+Words are lower-cased (A-Z); every text ends with an end token, which is also what its first word follows. Exchange clustering gives
+training words a class, in two parts. The `units` most frequent words, and `suffixes` units that stand for all other words by their last three bytes, are
+moved between classes until a sweep gains less than `tolerance` of the likelihood, or `rounds` half-sweeps are over. Then each of the other words among the `head` most frequent is moved
+to the class in which the likelihood of what follows what is largest, all else as it was; words beyond the head, as words never seen, keep their suffix's class. P(word | word before) = P(class | class before) * P(word | class): what a word is
 followed by depends, for words besides the units, on their suffix's class, and what it is predicted by on its own class. There is additive smoothing on
-the transitions, and one count more for each word, and for words never seen, of a class; a word never seen has its suffix's class.
+the transitions, and one count more for each word, and for words never seen, of a class.
 
 Exchange of units: the state is a class for each unit, bounded by units + suffixes. A row for each unit lists the units it
 follows and precedes with their counts over all training texts. In each round the rows are read once for the
 class-to-class counts and once to move units, every second one in turn, to the class in which the likelihood of the
 class bigrams is largest, all else as it was; a round whose moves together lower it is undone, and fewer units move at a time after it. Nothing else comes to the driver.
-Exchange of all other words: counts of (word, class before) are summed within tasks, then by word, and a word's row tells its class.
+Exchange of the head's other words: counts of (word, class before) are summed within tasks, then by word, and a word's row tells its class.
 
-Word counts are a table of any size, and so are the other words' classes. The `head` most frequent counts go to every task; counts and classes of other words of
+Word counts are a table of any size. The `head` most frequent, but for those as frequent as the first one left out, go with their classes to every task; counts of other words of
 a text are joined to it by word, so neither a frequent word makes a hot join key nor a rare one needs memory.
 
 Null texts count as empty: an end token alone. A null id is in training. Repeated rows count each.
@@ -129,8 +129,8 @@ def xlogx(x: np.ndarray) -> np.ndarray:
     return x * np.log(np.maximum(x, 1))
 
 
-def class_counts(table: DataFrame, of: np.ndarray, classes: int, below: int | None = None) -> np.ndarray:
-    """Class-to-class counts, summed within tasks; of what follows, only units under `below` where it is given."""
+def class_counts(table: DataFrame, of: np.ndarray, classes: int) -> np.ndarray:
+    """Class-to-class counts, summed within tasks."""
 
     def run(batches):
         total = np.zeros((classes, classes))
@@ -139,8 +139,6 @@ def class_counts(table: DataFrame, of: np.ndarray, classes: int, below: int | No
             for i, u in enumerate(unit):
                 if ids[i].is_valid:
                     at, c = ids[i].values.to_numpy(), n[i].values.to_numpy(zero_copy_only=False)
-                    if below is not None:
-                        at, c = at[at < below], c[at < below]
                     total[of[u]] += np.bincount(of[at], c, classes)
         yield {"row": [total.ravel().tolist()]}
 
@@ -225,51 +223,40 @@ def exchange(table: DataFrame, units: int, classes: int, rounds: int, tolerance:
     return of, joint, trace
 
 
-def contexts(train: DataFrame, lexicon, of: np.ndarray, classes: int, flush: int = 400_000) -> DataFrame:
-    """(word, ks, ns): of each training word that is no unit, how often it follows which class; at most `classes` of them."""
+def contexts(train: DataFrame, lexicon, of: np.ndarray, classes: int, flush: int = 4_000_000) -> DataFrame:
+    """(i, ks, ns): of each word of the lexicon that is no unit, by its number, how often it follows which class; at most `classes` of them."""
 
     def run(batches):
         x = lexicon.value
         number, unit = x.number(), x.unit()
         klass = of[unit] if len(unit) else np.zeros(0, np.int32)
         end_class = int(klass[number[END]]) if END in number else 0
-        count: Counter = Counter()
-        codes, held = [], 0  # of words in the lexicon
+        codes, held = [], 0
 
         def counted():
             pairs, c = np.unique(np.concatenate(codes), return_counts=True)
-            for i in range(0, len(pairs), 50_000):
-                own = pairs[i:i + 50_000]
-                yield {"word": [x.words[w] for w in (own // classes).tolist()], "k": pa.array((own % classes).astype(np.int32)), "n": pa.array(c[i:i + 50_000].astype(np.int64))}
+            return {"i": pa.array((pairs // classes).astype(np.int32)), "k": pa.array((pairs % classes).astype(np.int32)), "n": pa.array(c.astype(np.int64))}
 
         for b in batches:
             for t in utf8(b.column(1)):
                 words = t.lower().split()
-                if not words:
-                    continue
                 at = np.array([number.get(w, -1) for w in words], np.int64)
+                known = at >= x.clustered
+                if not known.any():
+                    continue
                 c = np.where(at >= 0, klass[at], 0)
-                out = np.flatnonzero(at < 0).tolist()
-                for i in out:
+                for i in np.flatnonzero((at < 0) & np.append(known[1:], False)).tolist():  # what such a word follows
                     c[i] = of[x.clustered + suffix_of(words[i], x.suffixes)]
-                before = np.concatenate([[end_class], c[:-1]])
-                known = at >= x.clustered
-                codes.append(at[known] * classes + before[known])
+                codes.append(at[known] * classes + np.concatenate([[end_class], c[:-1]])[known])
                 held += len(codes[-1])
-                count.update(zip([words[i] for i in out], before[out].tolist()))
-                if held >= 4_000_000:
-                    yield from counted()
+                if held >= flush:
+                    yield counted()
                     codes, held = [], 0
-                if len(count) >= flush:
-                    yield {"word": [w for w, _ in count], "k": [k for _, k in count], "n": list(count.values())}
-                    count = Counter()
         if codes:
-            yield from counted()
-        if count:
-            yield {"word": [w for w, _ in count], "k": [k for _, k in count], "n": list(count.values())}
+            yield counted()
 
-    rows = arrow_rows(train, run, "word binary, k int, n long").repartition("word")  # no unit, so no word is hot; both aggregations keep this partitioning
-    return rows.groupBy("word", "k").agg(F.sum("n").alias("n")).groupBy("word").agg(F.collect_list("k").alias("ks"), F.collect_list("n").alias("ns"))
+    rows = arrow_rows(train, run, "i int, k int, n long")
+    return rows.groupBy("i", "k").agg(F.sum("n").alias("n")).groupBy("i").agg(F.collect_list("k").alias("ks"), F.collect_list("n").alias("ns"))
 
 
 def best_following(own: np.ndarray, row: np.ndarray, k: np.ndarray, n: np.ndarray, joint: np.ndarray) -> np.ndarray:
@@ -288,24 +275,22 @@ def best_following(own: np.ndarray, row: np.ndarray, k: np.ndarray, n: np.ndarra
     return np.argmax(out - fall, axis=1)
 
 
-def other_classes(found: DataFrame, of: np.ndarray, clustered: int, suffixes: int, joint: np.ndarray) -> DataFrame:
-    """(word, c, class, ks, ns) of the words of contexts: their counts and classes."""
+def other_classes(found: DataFrame, own_of: np.ndarray, joint: np.ndarray) -> DataFrame:
+    """(i, old, class, ks, ns) of the words of contexts; own_of: the present class by number."""
 
     def run(batches):
         for b in batches:
-            words, ks, ns = b.column(0).to_pylist(), b.column(1), b.column(2)
-            if not words:
+            if not b.num_rows:
                 continue
-            own = np.array([of[clustered + suffix_of(w, suffixes)] for w in words])
-            row = np.repeat(np.arange(len(words)), np.diff(ks.offsets.to_numpy()))
-            k, n = ks.flatten().to_numpy(), ns.flatten().to_numpy().astype(float)
-            best = best_following(own, row, k, n, joint)
-            yield {"word": b.column(0), "c": np.add.reduceat(n, np.flatnonzero(np.diff(row, prepend=-1))).astype(np.int64).tolist(), "class": best.tolist(), "ks": ks, "ns": ns}
+            own, ks, ns = own_of[b.column(0).to_numpy()], b.column(1), b.column(2)
+            row = np.repeat(np.arange(len(own)), np.diff(ks.offsets.to_numpy()))
+            best = best_following(own, row, ks.flatten().to_numpy(), ns.flatten().to_numpy().astype(float), joint)
+            yield {"i": b.column(0), "old": own.tolist(), "class": best.tolist(), "ks": ks, "ns": ns}
 
-    return arrow_rows(found, run, "word binary, c long, class int, ks array<int>, ns array<long>")
+    return arrow_rows(found, run, "i int, old int, class int, ks array<int>, ns array<long>")
 
 
-def train(rows: DataFrame, units: int = 8192, suffixes: int = 1024, head: int = 262_144, classes: int = 48, rounds: int = 8, delta: float = 0.5, tolerance: float = 1e-3) -> dict:
+def train(rows: DataFrame, units: int = 8192, suffixes: int = 1024, head: int = 262_144, classes: int = 48, rounds: int = 6, delta: float = 0.5, tolerance: float = 1e-3) -> dict:
     """The model of training texts (doc_id, text). counts, with the classes of words that are no units, is a table; the rest is bounded by head, units, suffixes and classes."""
     spark = rows.sparkSession
     counts = saved(word_counts(rows), "word-counts")
@@ -318,22 +303,24 @@ def train(rows: DataFrame, units: int = 8192, suffixes: int = 1024, head: int =
     x = lexicon.value
     table = saved(neighbours(saved(bigrams(rows, lexicon), "bigrams")), "unit-neighbours")
     of, joint, trace = exchange(table, x.units, classes, rounds, tolerance)
-    rest = saved(other_classes(contexts(rows, lexicon, of, classes), of, x.clustered, suffixes, joint), "word-classes")
+    own = of[np.concatenate([np.arange(x.clustered), [x.clustered + suffix_of(w, suffixes) for w in words[x.clustered:]]]).astype(np.int64)] if words else of[:0]
+    rest = saved(other_classes(contexts(rows, lexicon, of, classes), own, joint), "word-classes")
+    found = rest.select("i", "class").toArrow()  # the head's words that are no units
+    own[found["i"].to_numpy()] = found["class"].to_numpy()
+    moved = rest.select("old", "class", F.explode(F.arrays_zip("ks", "ns")).alias("e")).select("old", "class", F.col("e.ks").alias("k"), F.col("e.ns").alias("n"))
+    after = joint.copy()
+    for name, sign in (("old", -1), ("class", 1)):
+        for k, c, m in moved.groupBy("k", name).agg(F.sum("n")).collect():  # classes squared
+            after[k, c] += sign * m
+    rare = counts.where((F.col("c") <= least) & (F.col("word") != F.lit(END))).select("word", "c", F.element_at(F.lit(of[x.clustered:].tolist()), (F.crc32(F.expr("substring(word, greatest(octet_length(word) - 2, 1), 3)")) % suffixes + 1).cast("int")).alias("class"))
     size, kinds = np.zeros(classes), np.zeros(classes)
-    np.add.at(size, of[:x.clustered], x.counts[:x.clustered])
-    np.add.at(kinds, of[:x.clustered], 1)
-    for k, c, m in rest.groupBy("class").agg(F.sum("c"), F.count("*")).collect():  # a row for each class
+    np.add.at(size, own, x.counts)
+    np.add.at(kinds, own, 1)
+    for k, c, m in rare.groupBy("class").agg(F.sum("c"), F.count("*")).collect():  # a row for each class
         size[k] += c
         kinds[k] += m
-    own = of[np.concatenate([np.arange(x.clustered), [x.clustered + suffix_of(w, suffixes) for w in words[x.clustered:]]]).astype(np.int64)] if words else of[:0]
-    place, found = x.number(), rest.where(F.col("c") > least).select("word", "class").toArrow()  # those of the head that are no units
-    for w, k in zip(found["word"].to_pylist(), found["class"].to_pylist()):
-        own[place[w]] = k
-    after = class_counts(table, of, classes, x.clustered)
-    for k, c, m in rest.select("class", F.explode(F.arrays_zip("ks", "ns")).alias("e")).groupBy("e.ks", "class").agg(F.sum("e.ns")).collect():  # classes squared
-        after[k, c] += m
     move = np.log10((after + delta) / (after.sum(1, keepdims=True) + delta * classes))
-    return {"counts": rest.select("word", "c", "class"), "n": int(n), "v": int(v), "lexicon": lexicon, "class_of": of, "head_class": own, "move": move, "log_size": np.log10(size + kinds + 1), "trace": trace}
+    return {"counts": rare, "n": int(n), "v": int(v), "lexicon": lexicon, "class_of": of, "head_class": own, "move": move, "log_size": np.log10(size + kinds + 1), "trace": trace}
 
 
 def score(docs: DataFrame, model: dict) -> DataFrame:

@@ -374,11 +374,11 @@ def test_brown_model_is_a_distribution(spark):
     rng = random.Random(15)
     texts = [words(rng, 60) for _ in range(40)] + [None, "", "a b", "a b"]
     df = brown_lm.with_fold(make(spark, texts, ids=[None if i == 5 else i % 41 for i in range(len(texts))]))
-    model = brown_lm.train(df.where("not held_out"), units=20, suffixes=6, head=30, classes=5)
+    model = brown_lm.train(df.where("not held_out"), units=4, suffixes=6, head=80, classes=5)
     c = {bytes(r.word): (r.c, r["class"]) for r in model["counts"].collect()}
     x = model["lexicon"].value
-    for i, w in enumerate(x.words[:x.clustered]):
-        c[bytes(w)] = (int(x.counts[i]), int(model["class_of"][i]))
+    for i, w in enumerate(x.words):
+        c[bytes(w)] = (int(x.counts[i]), int(model["head_class"][i]))
     assert len(c) == model["v"] and sum(n for n, _ in c.values()) == model["n"]
     for k in range(5):
         of_class = [n + 1 for n, own in c.values() if own == k]
