@@ -116,7 +116,7 @@ class Ring:
 def spans(fp: np.ndarray, node: np.ndarray, label: np.ndarray, tau: int, sig: np.ndarray | None = None, least: float = 0.0, holds=None) -> tuple[np.ndarray, np.ndarray]:
     """Edges (u, v) among nodes of different labels that connect what all links connect: fingerprints that differ in at most tau bits and, with signatures, agree in `least` of their places and for which holds(i, j) is true. Pairs that are connected already are not checked."""
     order = np.argsort(node, kind="stable")
-    fp, node, label = fp[order], node[order], label[order]
+    fp, node, label = fp[order].view(np.uint64), node[order], label[order]  # numpy counts the bits of absolute values
     sig = None if sig is None else sig[order]
     n = len(node)
     _, first, own = np.unique(label, return_index=True, return_inverse=True)
@@ -182,20 +182,61 @@ def stars(rows: DataFrame, tau: int, m: int) -> DataFrame:
     return homes.join(lead, "key").where((F.col("node") > F.col("a")) & (F.bit_count(F.col("fp").bitwiseXOR(F.col("fa"))) <= tau)).select("a", F.col("node").alias("b")).distinct()
 
 
-def candidates(rows: DataFrame, tau: int, m: int, dense: int) -> tuple[DataFrame, DataFrame]:
-    """Of rows (node, fp, table, label): (a, b) of different labels that differ in at most tau bits, found by chains; and the rows that meet other labels in a key of more than `dense` of them, whose pairs are not listed."""
+def candidates(rows: DataFrame, tau: int, m: int, dense: int, few: int | None = None) -> tuple[DataFrame, DataFrame, DataFrame | None]:
+    """Of rows (node, fp, table, label): (a, b) of different labels that differ in at most tau bits, found by chains; and the rows that meet other labels in a key of more than `dense` of them, whose pairs are not listed.
+
+    With few, pairs are listed only of keys that at most `few` share; of those between, the rows themselves come third: (key, node, fp, label, home), for `met_in_runs`.
+    """
     ring = Ring(tau, m)
     homes, visits = keyed(rows, ring.homes(F.col("fp"))), keyed(rows, ring.visits(F.col("fp")))
-    crowded = saved(homes.groupBy("key").agg(F.count("*").alias("n")).where(F.col("n") > dense).select("key"), "dense-keys")
+    crowded = saved(homes.groupBy("key").agg(F.count("*").alias("n")).where(F.col("n") > (dense if few is None else min(few, dense))), "dense-keys")
     sparse = homes.join(crowded, "key", "left_anti")
     right = sparse.select(F.col("node").alias("b"), F.col("fp").alias("fb"), F.col("label").alias("lb"), "key")
     left = lambda df, home: df.select(F.col("node").alias("a"), F.col("fp").alias("fa"), F.col("label").alias("la"), "key", F.lit(home).alias("home"))
     a, b = F.col("fa"), F.col("fb")
     apart = (F.col("la") != F.col("lb")) & (~F.col("home") | (F.col("a") < F.col("b")))
     met = left(sparse, True).unionByName(left(visits, False)).join(right, "key").where(apart & ring.chained(a, b) & (F.bit_count(a.bitwiseXOR(b)) <= tau)).select("a", "b").distinct()
-    every = homes.unionByName(visits).join(crowded, "key", "left_semi")
+    every = homes.withColumn("home", F.lit(True)).unionByName(visits.withColumn("home", F.lit(False))).join(crowded, "key")
     mixed = every.groupBy("key").agg(F.min("label").alias("low"), F.max("label").alias("high")).where("low <> high").select("key")
-    return met, saved(every.join(mixed, "key", "left_semi").select("node", "fp", "table", "label").distinct(), "dense-rows")
+    every = every.join(mixed, "key", "left_semi")
+    crowds = saved(every.where(F.col("n") > dense).select("node", "fp", "table", "label").distinct(), "dense-rows")
+    return met, crowds, None if few is None else saved(every.where(F.col("n") <= dense).select("key", "node", "fp", "label", "home"), "run-rows")
+
+
+def met_in_runs(rows: DataFrame, signatures: DataFrame, tau: int, least: float) -> DataFrame:
+    """(a, b) of rows (key, node, fp, label, home): each with the homes of its key that have another label, differ in at most tau bits and agree in `least` of the signatures' (node, sig) places. Pairs that do not agree never leave their task, which holds one batch and one key's homes."""
+
+    def run(batches):
+        kept = None
+        for b in batches:
+            now = [b.column(i).to_numpy(zero_copy_only=False) for i in range(5)] + [np.frombuffer(b"".join(b.column(5).to_pylist()), "<u2").reshape(b.num_rows, -1)]
+            old = 0 if kept is None else len(kept[0])
+            if old:
+                now = [np.concatenate(x) for x in zip(kept, now)]
+            key, node, fp, label, home, sig = now
+            fp = fp.view(np.uint64)
+            first = np.flatnonzero(np.r_[True, key[1:] != key[:-1]])
+            found = [np.zeros((0, 2), np.int64)]
+            for i, j in zip(first.tolist(), [*first[1:].tolist(), len(key)]):
+                h, at = i + int(home[i:j].sum()), max(i, old)  # a key's homes come first
+                for k in range(at, j, 4096):
+                    e = min(k + 4096, j)
+                    near = (np.bitwise_count(fp[k:e, None] ^ fp[None, i:h]) <= tau) & (label[k:e, None] != label[None, i:h])
+                    p, q = np.nonzero(near)
+                    p, q = p + k, q + i
+                    once = ~home[p] | (p > q)
+                    p, q = p[once], q[once]
+                    for c in range(0, len(p), 16384):
+                        u, v = p[c:c + 16384], q[c:c + 16384]
+                        same = (sig[u] == sig[v]).mean(axis=1) >= least
+                        found.append(np.stack([node[u[same]], node[v[same]]], axis=1))
+            last = slice(first[-1], first[-1] + int(home[first[-1]:].sum())) if len(key) else slice(0, 0)
+            kept = [x[last].copy() for x in now]
+            pairs = np.concatenate(found)
+            yield {"a": pa.array(pairs.min(axis=1, initial=np.iinfo(np.int64).max)), "b": pa.array(pairs.max(axis=1, initial=np.iinfo(np.int64).min))}
+
+    dealt = rows.join(signatures, "node").select("key", "node", "fp", "label", "home", "sig").repartition("key").sortWithinPartitions("key", F.desc("home"))
+    return arrow_rows(dealt, run, "a long, b long").distinct()
 
 
 def dense_links(rows: DataFrame, tau: int, m: int, block: int, **checked) -> DataFrame:
@@ -244,7 +285,7 @@ def links(prints: DataFrame, tau: int, m: int, dense: int, block: int) -> DataFr
     rows = prints.select("node", "fp", F.lit(0).cast("long").alias("table"))
     labels = saved(components(stars(rows.withColumn("label", F.col("node")), tau, m)), "stars")
     rows = saved(labelled(rows, labels), "labelled")
-    met, crowds = candidates(rows, tau, m, dense)
+    met, crowds, _ = candidates(rows, tau, m, dense)
     met = met.unionByName(labels.where("node <> label").select(F.col("label").alias("a"), F.col("node").alias("b")))
     return met if crowds.isEmpty() else met.unionByName(dense_links(crowds, tau, m, block))
 
@@ -376,7 +417,7 @@ def alike(pairs: DataFrame, sets: DataFrame, similarity: float) -> DataFrame:
     return arrow_rows(pairs.join(side("a"), "a").join(side("b"), "b").select("a", "b", "of_a", "of_b"), run, "a long, b long")
 
 
-def one_of_each(docs: DataFrame, similarity: float = 0.8, words_per_shingle: int = 5, tables: int = 2, tau: int = 4, places: int = 256, dense: int = 64, block: int = 2048, id_col: str = "doc_id", text_col: str = "text", band: int = 6, crowd: int = 32, doubt: float = 0.12) -> DataFrame:
+def one_of_each(docs: DataFrame, similarity: float = 0.8, words_per_shingle: int = 5, tables: int = 2, tau: int = 4, places: int = 256, dense: int = 64, block: int = 2048, id_col: str = "doc_id", text_col: str = "text", band: int = 6, crowd: int = 32, doubt: float = 0.12, few: int = 8) -> DataFrame:
     """docs without all but one row of each group of near copies, with the same columns.
 
     Equal texts are one group at once. Different texts are candidates if one of `tables` word fingerprints, of different seeds, differs in at most tau bits, found by pigeonring filtering; or if all `band` places
@@ -384,7 +425,7 @@ def one_of_each(docs: DataFrame, similarity: float = 0.8, words_per_shingle: int
     A candidate whose min-wise hashes agree in `similarity` - doubt of the places links if the shingle sets themselves have a coefficient of `similarity`.
 
     Candidates of a band are first held to one leader of each key, then to another by a hash; components over those links are computed in between, and after them only texts of different components are
-    compared: listed where at most `crowd` texts share a band, or `dense` a fingerprint's key, else in blocks, where pairs that are connected already are passed over.
+    compared: listed where at most `crowd` texts share a band, or `few` a fingerprint's key; up to `dense` in runs of a key, of which only pairs whose min-wise hashes agree are listed; else in blocks, where pairs that are connected already are passed over.
     Of each component the row with the smallest id stays; of rows with that id, one. A null id is larger than any other. docs is a written table, whose scans number rows alike; no stage shuffles its texts.
     """
     uid, digest = fresh(docs, "row", "text_digest")
@@ -410,10 +451,11 @@ def one_of_each(docs: DataFrame, similarity: float = 0.8, words_per_shingle: int
     signatures = prints.select("node", "sig")
     ends = lambda pairs: pairs.select(F.explode(F.array("a", "b")).alias("node"))
 
-    def linked(pairs: DataFrame) -> DataFrame:
-        """Those of the pairs (a, b) that link."""
+    def linked(pairs: DataFrame, more: DataFrame | None = None) -> DataFrame:
+        """Those of the pairs (a, b), and of more whose min-wise hashes agree, that link."""
         pairs = saved(pairs, "pairs")
-        likely = saved(agreeing(pairs, saved(signatures_of(path, ends(pairs)), "signatures"), similarity - doubt), "likely")
+        likely = agreeing(pairs, saved(signatures_of(path, ends(pairs)), "signatures"), similarity - doubt)
+        likely = saved(likely if more is None else likely.unionByName(more).distinct(), "likely")
         return alike(likely, saved(sets_of(numbered, ends(likely), words_per_shingle), "shingles"), similarity)
 
     shared = saved(banded(signatures, places // band, band), "bands")
@@ -423,7 +465,8 @@ def one_of_each(docs: DataFrame, similarity: float = 0.8, words_per_shingle: int
 
     table = F.posexplode(F.array(*[F.col(f"f{i}") for i in range(tables)])).alias("table", "fp")
     ringed = saved(labelled(prints.select("node", table), labels).select("node", "fp", F.col("table").cast("long"), "label"), "labelled")
-    met, crowds = candidates(ringed, tau, tau + 1, dense)
+    met, crowds, runs = candidates(ringed, tau, tau + 1, dense, few)
+    runs = met_in_runs(runs, saved(signatures_of(path, runs.select("node")), "signatures"), tau, similarity - doubt)
     grouped = labelled(shared, labels)
     mixed = saved(grouped.groupBy("key").agg(F.min("label").alias("low"), F.max("label").alias("high"), F.count("*").alias("n")).where("low <> high").select("key", "n"), "mixed")
     grouped = grouped.join(mixed, "key")
@@ -431,7 +474,7 @@ def one_of_each(docs: DataFrame, similarity: float = 0.8, words_per_shingle: int
     one, two = few.select("key", F.col("node").alias("a"), F.col("label").alias("la")), few.select("key", F.col("node").alias("b"), F.col("label").alias("lb"))
     met = met.unionByName(one.join(two, "key").where("a < b and la <> lb").select("a", "b"))
     edges = labels.where("node <> label").select(F.col("label").alias("a"), F.col("node").alias("b"))
-    edges = edges.unionByName(linked(met.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct()))
+    edges = edges.unionByName(linked(met.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct(), runs))
     many = saved(grouped.where(F.col("n") > crowd).select("key", "node", F.lit(0).cast("long").alias("fp"), "label"), "crowded-bands")
     nodes = saved(crowds.select("node").unionByName(many.select("node")).distinct(), "crowded")
     if not nodes.isEmpty():

@@ -3,11 +3,12 @@
 import hashlib
 import random
 
+import numpy as np
 import pytest
 from pyspark.sql import functions as F
 
 import corpus_pipeline
-from kindgraph.llm import common
+from kindgraph.llm import common, simhash
 
 from test_operators import words
 
@@ -70,3 +71,42 @@ def test_picked_rows(spark, odd):
     assert sorted(r._n for r in common.picked(rows, "_n", chosen, "copies").collect()) == want
     assert sorted(r._n for r in common.picked(rows, "_n", chosen).collect()) == sorted(set(want))
     assert common.picked(rows, "_n", chosen.limit(0)).count() == 0
+
+
+def test_texts_of_the_same_words_list_few_pairs(spark, monkeypatch):
+    """Sixty orders of the same words have equal fingerprints and no shingle set alike: they are compared within tasks, not listed as 1,770 pairs of which none agree; the near copy among them is found."""
+    rng = random.Random(5)
+    own = [f"w{i}" for i in range(120)]
+    texts = [" ".join(rng.sample(own, len(own))) for _ in range(60)]
+    texts.append(texts[7] + " w0 w1")
+    listed, agreeing = [], simhash.agreeing
+
+    def counted(pairs, *rest):
+        listed.append(pairs.count())
+        return agreeing(pairs, *rest)
+
+    monkeypatch.setattr(simhash, "agreeing", counted)
+    docs = common.saved(spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string"), "same-words")
+    assert sorted(r.doc_id for r in simhash.one_of_each(docs).collect()) == list(range(60))
+    assert sum(listed) <= 2 * 8 * len(texts)
+
+
+def test_spans_count_the_sign_bit():
+    """Fingerprints that differ in the top bit and another are two bits apart, not 63."""
+    fp = np.array([0, 1 - 2**63], np.int64)
+    assert [x.tolist() for x in simhash.spans(fp, np.array([3, 4]), np.array([3, 4]), 4)] == [[4], [3]]
+
+
+@pytest.mark.parametrize("batch", [3, 10_000])
+def test_runs_of_a_key_meet_over_batches(spark, batch):
+    """Every pair with a home of the key is found once, whatever batches a key is cut into."""
+    rng = random.Random(8)
+    rows = [(k, 100 * k + i, rng.getrandbits(3) - (2**63 if i % 2 else 0), 100 * k + i, i < 9, bytes(512)) for k in range(3) for i in range(25)]
+    df = spark.createDataFrame(rows, "key long, node long, fp long, label long, home boolean, sig binary")
+    spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", batch)
+    try:
+        got = simhash.met_in_runs(df.drop("sig"), df.select("node", "sig"), 2, 0.68).collect()
+    finally:
+        spark.conf.unset("spark.sql.execution.arrow.maxRecordsPerBatch")
+    true = {(x[1], y[1]) for x in rows for y in rows if x[0] == y[0] and x[1] < y[1] and x[4] and ((x[2] ^ y[2]) & (2**64 - 1)).bit_count() <= 2}
+    assert len(got) == len(true) and {(r.a, r.b) for r in got} == true
