@@ -28,7 +28,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import arrow_rows, by_scan_partition, chosen_of, fresh, of_part, picked, read_table, saved, scratch, small_batches, two, utf8
+from .common import arrow_rows, by_scan_partition, chosen_of, fresh, give_back, of_part, picked, read_table, saved, scratch, small_batches, two, utf8
 from .components import components
 
 BITS, SEED = 64, 42
@@ -270,6 +270,7 @@ def in_blocks(rows: DataFrame, tau: int, block: int, texts: DataFrame | None = N
             sets = [np.frombuffer(x, "<u8") for x in pdf["shingles"]]
             holds = lambda i, j: alike_sets(sets[i], sets[j], similarity)
         u, v = spans(*(pdf[c].to_numpy(np.int64) for c in ("fp", "node", "label")), tau, sig, least, holds)
+        give_back()
         return pd.DataFrame({"a": u, "b": v})
 
     return dealt.groupBy("key", "x", "y").applyInPandas(compare, "a long, b long")
@@ -391,6 +392,7 @@ def signatures_of(path: str, nodes: DataFrame) -> DataFrame:
     def look_up(pdf: pd.DataFrame) -> pd.DataFrame:
         t = of_part(path, int(pdf["part"].iloc[0]), ["node", "sig"])
         t = t.filter(pa.array(np.isin(t["node"].to_numpy(), pdf["node"].to_numpy())))
+        give_back()
         return pd.DataFrame({"node": t["node"].to_numpy(), "sig": t["sig"].to_pylist()})
 
     return nodes.distinct().withColumn("part", F.shiftright("node", 33)).groupBy("part").applyInPandas(look_up, "node long, sig binary")  # a part has the rows of a scan task at most

@@ -1,6 +1,7 @@
 """The corpus pipeline's stages on odd inputs, and the joins by scan partition they share."""
 
 import hashlib
+import os
 import random
 
 import numpy as np
@@ -110,3 +111,24 @@ def test_runs_of_a_key_meet_over_batches(spark, batch):
         spark.conf.unset("spark.sql.execution.arrow.maxRecordsPerBatch")
     true = {(x[1], y[1]) for x in rows for y in rows if x[0] == y[0] and x[1] < y[1] and x[4] and ((x[2] ^ y[2]) & (2**64 - 1)).bit_count() <= 2}
     assert len(got) == len(true) and {(r.a, r.b) for r in got} == true
+
+
+def test_freed_memory_goes_back():
+    """A Python worker lives on from stage to stage: what it has freed below memory still in use is given back, too."""
+    import subprocess
+    import sys
+
+    code = """
+import os
+from kindgraph.llm.common import give_back
+size = lambda: int(open("/proc/self/statm").read().split()[1]) * os.sysconf("SC_PAGE_SIZE") >> 20
+start = size()
+texts = [bytes(b"x" * 100_000) for _ in range(2000)]
+last = texts[-1]
+del texts
+held = size() - start
+give_back()
+print(held, size() - start)
+"""
+    out = subprocess.run([sys.executable, "-c", code], capture_output=True, text=True, cwd=os.path.dirname(os.path.dirname(os.path.dirname(os.path.abspath(__file__)))), check=True).stdout.split()
+    assert int(out[1]) < 50, out
