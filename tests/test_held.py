@@ -7,7 +7,7 @@ from kindgraph.graph import held
 from kindgraph.operators import lift, partition
 from kindgraph.plans import experiments
 from kindgraph.plans import workloads as W
-from kindgraph.sources import tables, triples
+from kindgraph.sources import tables, trees, triples
 
 D = "/root/testdata/sf0.001"
 
@@ -74,3 +74,25 @@ def test_label_sets_without_a_join(spark):
     e = spark.createDataFrame([("e", "a", "b", ["R"], {"k": "2"})], "id string, src string, dst string, labels array<string>, props map<string,string>")
     g = triples.from_property_graph(v, e)  # a vertex without a label has its clique
     assert {r.node_id: r.coll for r in partition.by_label_set(g).collect()} == {"v:a": "X", "v:b": "out:k/in:", "e:e": "R"}
+
+
+@pytest.mark.parametrize("name", ["order documents", "conversations", "events", "keyed documents", "pages"])
+def test_trees_are_lifted_without_a_join(spark, name):
+    g, m = experiments.DATASETS[name](spark, D)
+    plain = m.select("node_id", "coll")
+    key = lambda df: sorted(map(str, df.collect()))
+    assert (h := lift.tree_statistics(g, m)) is not None
+    assert key(h) == key(lift.statistics(g, *lift.lifted(g, plain)).select(h.columns))
+    nodes, edges = lift.lifted(g, m)
+    assert "SortMergeJoin" not in plan(nodes) + plan(edges)
+    for x, y in zip((nodes, edges), lift.lifted(g, plain)):
+        assert key(x) == key(y.select(x.columns))
+
+
+def test_odd_trees(spark):
+    """Mixed arrays, an empty key, a key that is a value here and a map there, no JSON, and paths that are one class."""
+    docs = ['{"a": {"x": 1}, "b": [{"x": 2}, [1, 2], {"x": null}], "": {"y": 3}}', '{"a": 5, "b": []}', "[1, [2], {}]", "7", "no json", None]
+    g = trees.from_json(spark.createDataFrame(list(enumerate(docs)), "k int, doc string"), "k", "doc")
+    for m in (partition.by_path(g), partition.by_path_fused(g), partition.by_relation(g)):
+        h = lift.tree_statistics(g, m)
+        assert sorted(map(str, h.collect())) == sorted(map(str, joined(g, m).select(h.columns).collect()))
