@@ -30,3 +30,16 @@ def test_classes_of_nodes_without_those_of_literals(spark):
     g = triples.from_triples(spark.createDataFrame(t, "s string, p string, o string, o_kind string"))
     both = [{r.node_id: r.coll for r in partition.typed_cliques(g, literals=x).collect()} for x in (True, False)]
     assert {k: v for k, v in both[0].items() if k.startswith("r:")} == both[1] and len(both[1]) == 3
+
+
+def test_pairs_of_names_are_not_shuffled(spark):
+    from kindgraph.functions import similarity
+
+    v = spark.createDataFrame([("x", [3.0, 4.0]), ("y", [4.0, 3.0]), ("zero", [0.0, 0.0])], "word string, vector array<float>")
+    a = spark.createDataFrame([("a", ["x", "y"]), ("b", ["zero", "unknown"]), ("c", [])], "name string, words array<string>")
+    b = spark.createDataFrame([("d", ["x"]), ("e", ["zero", "y"]), ("f", ["unknown"])], "name string, words array<string>")
+    found = similarity.words(a, b, v)
+    assert {(r.a, r.b): round(r.sim, 6) for r in found.collect()} == {("a", "d"): 1.96, ("a", "e"): 1.96, ("a", "f"): 0.0, ("b", "d"): 0.0, ("b", "e"): 1.0, ("b", "f"): 1.0}
+    assert {(r.a, r.b): round(r.sim, 6) for r in similarity.words(a, b, v, "mean", False).collect()}["a", "e"] == 0.49
+    text = found._jdf.queryExecution().optimizedPlan().toString()
+    assert text.index("Join Cross") < text.index("Aggregate") if "Join Cross" in text else text.index("Join Inner") < text.index("Aggregate")
