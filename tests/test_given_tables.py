@@ -43,3 +43,12 @@ def test_pairs_of_names_are_not_shuffled(spark):
     assert {(r.a, r.b): round(r.sim, 6) for r in similarity.words(a, b, v, "mean", False).collect()}["a", "e"] == 0.49
     text = found._jdf.queryExecution().optimizedPlan().toString()
     assert text.index("Join Cross") < text.index("Aggregate") if "Join Cross" in text else text.index("Join Inner") < text.index("Aggregate")
+
+
+def test_harvest_groups_once(spark):
+    from kindgraph.operators import semantics
+
+    t = spark.createDataFrame([("a", "rdf:type", "A"), ("a", "p", "1"), ("a", "p", "2"), ("b", "rdf:type", "B"), ("b", "q", "a")], "s string, p string, o string")
+    found = semantics.harvest(t)
+    assert sorted(map(tuple, found.collect())) == [("A", "p"), ("B", "q")]
+    assert found._jdf.queryExecution().optimizedPlan().toString().count("Aggregate") == 1
