@@ -419,7 +419,7 @@ def alike(pairs: DataFrame, sets: DataFrame, similarity: float) -> DataFrame:
     return arrow_rows(pairs.join(side("a"), "a").join(side("b"), "b").select("a", "b", "of_a", "of_b"), run, "a long, b long")
 
 
-def one_of_each(docs: DataFrame, similarity: float = 0.8, words_per_shingle: int = 5, tables: int = 2, tau: int = 4, places: int = 256, dense: int = 64, block: int = 2048, id_col: str = "doc_id", text_col: str = "text", band: int = 6, crowd: int = 32, doubt: float = 0.12, few: int = 8) -> DataFrame:
+def one_of_each(docs: DataFrame, similarity: float = 0.8, words_per_shingle: int = 5, tables: int = 2, tau: int = 4, places: int = 256, dense: int = 64, block: int = 2048, id_col: str = "doc_id", text_col: str = "text", band: int = 6, crowd: int = 8, doubt: float = 0.12, few: int = 4) -> DataFrame:
     """docs without all but one row of each group of near copies, with the same columns.
 
     Equal texts are one group at once. Different texts are candidates if one of `tables` word fingerprints, of different seeds, differs in at most tau bits, found by pigeonring filtering; or if all `band` places
@@ -427,7 +427,7 @@ def one_of_each(docs: DataFrame, similarity: float = 0.8, words_per_shingle: int
     A candidate whose min-wise hashes agree in `similarity` - doubt of the places links if the shingle sets themselves have a coefficient of `similarity`.
 
     Candidates of a band are first held to one leader of each key, then to another by a hash; components over those links are computed in between, and after them only texts of different components are
-    compared: listed where at most `crowd` texts share a band, or `few` a fingerprint's key; up to `dense` in runs of a key, of which only pairs whose min-wise hashes agree are listed; else in blocks, where pairs that are connected already are passed over.
+    compared: listed where at most `crowd` texts share a band, or `few` a fingerprint's key; else in blocks, by the shingle sets at once, where no pair is listed and those that are connected already are passed over. Up to `dense` fingerprints meet in blocks of their key, more in those of whole segments.
     Of each component the row with the smallest id stays; of rows with that id, one. A null id is larger than any other. docs is a written table, whose scans number rows alike; no stage shuffles its texts.
     """
     uid, digest = fresh(docs, "row", "text_digest")
@@ -468,7 +468,6 @@ def one_of_each(docs: DataFrame, similarity: float = 0.8, words_per_shingle: int
     table = F.posexplode(F.array(*[F.col(f"f{i}") for i in range(tables)])).alias("table", "fp")
     ringed = saved(labelled(prints.select("node", table), labels).select("node", "fp", F.col("table").cast("long"), "label"), "labelled")
     met, crowds, runs = candidates(ringed, tau, tau + 1, dense, few)
-    runs = met_in_runs(runs, saved(signatures_of(path, runs.select("node")), "signatures"), tau, similarity - doubt)
     grouped = labelled(shared, labels)
     mixed = saved(grouped.groupBy("key").agg(F.min("label").alias("low"), F.max("label").alias("high"), F.count("*").alias("n")).where("low <> high").select("key", "n"), "mixed")
     grouped = grouped.join(mixed, "key")
@@ -476,13 +475,13 @@ def one_of_each(docs: DataFrame, similarity: float = 0.8, words_per_shingle: int
     one, two = few.select("key", F.col("node").alias("a"), F.col("label").alias("la")), few.select("key", F.col("node").alias("b"), F.col("label").alias("lb"))
     met = met.unionByName(one.join(two, "key").where("a < b and la <> lb").select("a", "b"))
     edges = labels.where("node <> label").select(F.col("label").alias("a"), F.col("node").alias("b"))
-    edges = edges.unionByName(linked(met.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct(), runs))
+    edges = edges.unionByName(linked(met.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct()))
     many = saved(grouped.where(F.col("n") > crowd).select("key", "node", F.lit(0).cast("long").alias("fp"), "label"), "crowded-bands")
-    nodes = saved(crowds.select("node").unionByName(many.select("node")).distinct(), "crowded")
+    nodes = saved(crowds.select("node").unionByName(runs.select("node")).unionByName(many.select("node")).distinct(), "crowded")
     if not nodes.isEmpty():
         known = saved(sets_of(numbered, nodes, words_per_shingle).join(signatures_of(path, nodes), "node"), "crowded-texts")
         how = {"texts": known, "least": similarity - doubt, "similarity": similarity}
-        edges = edges.unionByName(dense_links(crowds, tau, tau + 1, block, **how)).unionByName(in_blocks(many, tau, block, **how))
+        edges = edges.unionByName(dense_links(crowds, tau, tau + 1, block, **how)).unionByName(in_blocks(many.unionByName(runs.drop("home")), tau, block, **how))
     labels = saved(components(edges), "labels")
     best = labels.join(texts, "node").groupBy("label").agg(F.min(F.struct("none", "id", "node")).alias("r")).select(F.col("r.node").alias("node"))
     gone = labels.select("node").join(best, "node", "left_anti")

@@ -92,6 +92,31 @@ def test_texts_of_the_same_words_list_few_pairs(spark, monkeypatch):
     assert sum(listed) <= 2 * 8 * len(texts)
 
 
+def test_near_copies_that_do_not_link_list_few_pairs(spark, monkeypatch):
+    """Sixty edits of one text share bands by about 22 but no two have a coefficient of 0.8: pairs are compared within tasks where many share a band, not listed as most of 1,770; the copy of one with two more words is found."""
+    rng = random.Random(6)
+    base = [f"w{rng.randrange(10_000)}" for _ in range(600)]
+    texts = []
+    for i in range(60):
+        own = list(base)
+        for at in rng.sample(range(2, 600, 5), 10):
+            own[at] = f"x{i}y{at}"
+        texts.append(" ".join(own))
+    sets = [simhash.shingle_set(t.encode().split(), 5) for t in texts]
+    assert not any(simhash.alike_sets(p, q, 0.8) for i, p in enumerate(sets) for q in sets[:i])
+    texts.append(texts[7] + " z0 z1")
+    listed, agreeing = [], simhash.agreeing
+
+    def counted(pairs, *rest):
+        listed.append(pairs.count())
+        return agreeing(pairs, *rest)
+
+    monkeypatch.setattr(simhash, "agreeing", counted)
+    docs = common.saved(spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string"), "edits")
+    assert sorted(r.doc_id for r in simhash.one_of_each(docs).collect()) == list(range(60))
+    assert listed[2] <= 15 * len(texts), listed
+
+
 def test_spans_count_the_sign_bit():
     """Fingerprints that differ in the top bit and another are two bits apart, not 63."""
     fp = np.array([0, 1 - 2**63], np.int64)
