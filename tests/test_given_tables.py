@@ -52,3 +52,24 @@ def test_harvest_groups_once(spark):
     found = semantics.harvest(t)
     assert sorted(map(tuple, found.collect())) == [("A", "p"), ("B", "q")]
     assert found._jdf.queryExecution().optimizedPlan().toString().count("Aggregate") == 1
+
+
+def agrees(spark, folder, name, tables):
+    """The rows of a query, which are those of its SQL over the folder's tables."""
+    df = entry.queries()[name](spark, str(folder))
+    con = duckdb.connect()
+    for t in tables:
+        con.execute(f"CREATE VIEW {t} AS SELECT * FROM '{folder}/{t}.parquet'")
+    rel = con.sql(entry.oracle_sql()[name])
+    assert sorted(rel.columns) == sorted(df.columns)
+    found = df.select(*rel.columns).collect()
+    assert sorted(map(tuple, found)) == sorted(rel.fetchall())
+    return found
+
+
+def test_a_profile_counts_the_mentions_of_its_texts(spark, tmp_path):
+    duckdb.sql("SELECT * FROM (VALUES (0, 'write a@b.org or c@d.net', 0), (1, 'on 2024-01-31', 0), (2, NULL, 1), (3, 'plain', 1)) v(n_nationkey, n_name, n_regionkey)").write_parquet(str(tmp_path / "nation.parquet"))
+    found = {(r.n_regionkey, r.etype): (r.n, r["len"], r.length) for r in agrees(spark, tmp_path, "x2_profile", ["nation"])}
+    assert found[0, "Email"] == (2, 14, 37) and found[0, "Date"] == (1, 10, 37) and found[1, "Email"] == (0, 0, 5)
+    assert len(found) == 10
+    assert len(agrees(spark, D, "x2_profile", ["nation"])) == 25
