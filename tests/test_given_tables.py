@@ -73,3 +73,11 @@ def test_a_profile_counts_the_mentions_of_its_texts(spark, tmp_path):
     assert found[0, "Email"] == (2, 14, 37) and found[0, "Date"] == (1, 10, 37) and found[1, "Email"] == (0, 0, 5)
     assert len(found) == 10
     assert len(agrees(spark, D, "x2_profile", ["nation"])) == 25
+
+
+def test_all_words_are_compared(spark, tmp_path, monkeypatch):
+    from kindgraph.functions import similarity
+
+    monkeypatch.setattr(similarity, "BLOCK", 7)
+    duckdb.sql("SELECT i AS vec_id, [sin(i), cos(3 * i), (i % 5)::DOUBLE]::FLOAT[] AS embedding FROM range(1, 33) r(i)").write_parquet(str(tmp_path / "embeddings.parquet"))
+    assert len(agrees(spark, tmp_path, "x5_word_similarity", ["embeddings"])) == 32 * 32
